@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, language, mixing, tokens
+from . import decontaminate, language, mixing, substring_index, substring_trees, tokens
 from .shared import table_path
 
 
@@ -19,10 +19,18 @@ def op1_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op2_substring_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_index.digest(table(spark, sf_dir, "documents"))
+
+
 def op4_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.identify(table(spark, sf_dir, "documents"))
 
 
+def op6_substring_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_trees.digest(table(spark, sf_dir, "documents"))
+
+
 def op7_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     from relinfer import _tokenizer_assets
 
@@ -37,7 +45,14 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_decontaminate": op1_decontaminate, "op4_language": op4_language, "op7_token_files": op7_token_files, "op9_mixing": op9_mixing}
+    return {
+        "op1_decontaminate": op1_decontaminate,
+        "op2_substring_index": op2_substring_index,
+        "op4_language": op4_language,
+        "op6_substring_trees": op6_substring_trees,
+        "op7_token_files": op7_token_files,
+        "op9_mixing": op9_mixing,
+    }
 
 
 def oracle_sql() -> dict[str, str]:

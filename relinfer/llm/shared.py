@@ -35,18 +35,19 @@ def table_path(spark: SparkSession, name: str) -> str:
     return path
 
 
-def cut(df: DataFrame, name: str, codec: str = "zstd") -> DataFrame:
-    """Writes df to the shared folder and reads it back: lineage ends here and no executor's loss can undo it."""
+def cut(df: DataFrame, name: str, codec: str = "zstd", gc: bool = False) -> DataFrame:
+    """Writes df to the shared folder and reads it back: lineage ends here and no executor's loss can undo it.
+
+    gc: lets the driver forget the shuffle files of the finished job at once, which frees the executors' disks.
+    """
     spark = df.sparkSession
     path = table_path(spark, name)
     df.write.option("compression", codec).parquet(path)
+    if gc:
+        spark.sparkContext._jvm.System.gc()
     return spark.read.schema(df.schema).parquet(path)
 
 
-def spread(df: DataFrame, by: str, bytes_per_row_hint: int = 0) -> DataFrame:
-    return df.repartition(by)
-
-
 # ---------------------------------------------------------------------------------------------
 # Arrow text columns as flat byte buffers
 
