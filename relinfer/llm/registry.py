@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, language, mixing, substring_index, substring_trees, tokens
+from . import decontaminate, language, mixing, near_duplicates, substring_index, substring_trees, tokens
 from .shared import table_path
 
 
@@ -23,6 +23,10 @@ def op2_substring_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_index.digest(table(spark, sf_dir, "documents"))
 
 
+def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates.groups(table(spark, sf_dir, "documents"))
+
+
 def op4_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.identify(table(spark, sf_dir, "documents"))
 
@@ -48,6 +52,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_decontaminate": op1_decontaminate,
         "op2_substring_index": op2_substring_index,
+        "op3_near_duplicates": op3_near_duplicates,
         "op4_language": op4_language,
         "op6_substring_trees": op6_substring_trees,
         "op7_token_files": op7_token_files,

@@ -69,8 +69,8 @@ class Texts:
         return self.buf[self.off[i] : self.off[i + 1]].tobytes()
 
 
-def text_runs(column: pa.Array, limit: int = STEP_BYTES) -> Iterator[Texts]:
-    """Splits a string or binary column into runs of about `limit` bytes; null counts as empty."""
+def text_runs(column: pa.Array, limit: int = STEP_BYTES, rows: int = 1 << 20) -> Iterator[Texts]:
+    """Splits a string or binary column into runs of about `limit` bytes and at most `rows` rows; null counts as empty."""
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
     if column.null_count:
@@ -85,7 +85,7 @@ def text_runs(column: pa.Array, limit: int = STEP_BYTES) -> Iterator[Texts]:
     lo = 0
     while lo < n:
         hi = max(lo + 1, int(np.searchsorted(off, off[lo] + limit, side="right")) - 1)
-        hi = min(hi, n)
+        hi = min(hi, n, lo + rows)
         yield Texts(buf[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], lo, hi)
         lo = hi
 
