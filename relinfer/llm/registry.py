@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, language, mixing, near_duplicates, substring_index, substring_trees, tokens
+from . import decontaminate, embedding_duplicates, language, mixing, near_duplicates, substring_index, substring_trees, tokens
 from .shared import table_path
 
 
@@ -43,6 +43,10 @@ def op7_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.read(spark, path, of_rank)
 
 
+def op8_embedding_graphs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_duplicates.duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = mixing.mix(table(spark, sf_dir, "documents"))
     return mixed.select("doc_id", "size", "source_size", "target", "taken")
@@ -56,6 +60,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_language": op4_language,
         "op6_substring_trees": op6_substring_trees,
         "op7_token_files": op7_token_files,
+        "op8_embedding_graphs": op8_embedding_graphs,
         "op9_mixing": op9_mixing,
     }
 
