@@ -97,22 +97,27 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (3, 1, 2), share: float =
 def apply_mix(docs: DataFrame, decisions: DataFrame) -> DataFrame:
     """The mixed corpus: every document as often as its words were taken, the last time only as many words as are left.
 
-    Columns are those of docs. Rows that repeat an id pair up with their decisions in the order of their sizes.
+    Columns are those of docs; n_chars, if there, follows the text. Rows that repeat an id pair up with their decisions in
+    the order of their sizes.
     """
-    nth = F.row_number().over(Window.partitionBy("doc_id").orderBy("size")).alias("nth")
-    d = docs.withColumn("size", word_count(F.col("text"))).select(*[docs[c] for c in docs.columns], "size")
-    d = d.select("*", nth)
-    w = decisions.select("doc_id", "size", "taken").select(F.col("doc_id").alias("w_id"), "taken", nth.alias("w_nth"))
-    both = d.join(w, F.col("doc_id").eqNullSafe(F.col("w_id")) & (F.col("nth") == F.col("w_nth")))
-    full = F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size"))).otherwise(F.lit(0)).cast("int")
-    rest = (F.col("taken") - full * F.col("size")).cast("int")
-    # stretches of (white space, word) up to the last word that is left
-    head = F.regexp_extract(
-        F.col("text"), F.concat(F.lit("^((?:[\\x20\\x09-\\x0D]*+[^\\x20\\x09-\\x0D]++){"), rest.cast("string"), F.lit("})")), F.lit(1)
-    )
-    text = F.when(F.col("piece") < full, F.col("text")).otherwise(head)
-    pieces = F.when(F.col("taken") > 0, F.sequence(F.lit(0), full + F.when(rest > 0, 0).otherwise(-1)))
-    return both.withColumn("piece", F.explode(pieces)).withColumn("text", text).select(*docs.columns)
+    # a list for each id, almost always of one; the join then needs the id alone, as the numbering does
+    lists = decisions.groupBy(F.col("doc_id").alias("w_id")).agg(F.sort_array(F.collect_list(F.struct("size", "taken"))).alias("w"))
+    nth = F.row_number().over(Window.partitionBy("doc_id").orderBy("w_size"))
+    numbered = docs.withColumn("w_size", word_count(F.col("text"))).withColumn("w_nth", nth)
+    both = numbered.join(lists, F.col("doc_id").eqNullSafe(F.col("w_id"))).withColumn("w_taken", F.element_at("w", F.col("w_nth"))["taken"])
+    full = F.when(F.col("w_size") > 0, F.floor(F.col("w_taken") / F.col("w_size"))).otherwise(F.lit(0)).cast("int")
+    rest = (F.col("w_taken") - full * F.col("w_size")).cast("int")
+    pieces = F.explode(F.sequence(F.lit(0), full + F.when(rest > 0, 0).otherwise(-1)))
+    cut_text = head_words(F.col("text"), rest)
+    out = both.where("w_taken > 0").withColumn("w_piece", pieces).withColumn("text", F.when(F.col("w_piece") < full, F.col("text")).otherwise(cut_text))
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
+    return out.select(*docs.columns)
+
+
+def head_words(text: Column, n: Column) -> Column:
+    """The first n words of a text, joined by blanks."""
+    return F.array_join(F.slice(F.regexp_extract_all(text, F.lit("([^\\x20\\x09-\\x0D]+)"), F.lit(1)), F.lit(1), n), " ")
 
 
 SQL = r"""

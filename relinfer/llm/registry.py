@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, embedding_duplicates, language, mixing, near_duplicates, substring_index, substring_trees, tokens
+from . import decontaminate, embedding_duplicates, language, licences, mixing, near_duplicates, revisits, substring_index, substring_trees, tokens
 from .shared import table_path
 
 
@@ -31,6 +31,11 @@ def op4_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.identify(table(spark, sf_dir, "documents"))
 
 
+def op5_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    # a page that carries a notice speaks for the directory it is in
+    return licences.scan(licences.of_pages(table(spark, sf_dir, "pages")), declares=F.lit(True)).withColumnRenamed("file_id", "page_id")
+
+
 def op6_substring_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_trees.digest(table(spark, sf_dir, "documents"))
 
@@ -52,18 +57,25 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op10_revisits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = revisits.resolve(revisits.captures(table(spark, sf_dir, "pages")))
+    return out.withColumn("headers", revisits.headers_text(F.col("headers")))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_decontaminate": op1_decontaminate,
         "op2_substring_index": op2_substring_index,
         "op3_near_duplicates": op3_near_duplicates,
         "op4_language": op4_language,
+        "op5_licences": op5_licences,
         "op6_substring_trees": op6_substring_trees,
         "op7_token_files": op7_token_files,
         "op8_embedding_graphs": op8_embedding_graphs,
         "op9_mixing": op9_mixing,
+        "op10_revisits": op10_revisits,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_decontaminate": decontaminate.SQL, "op9_mixing": mixing.SQL}
+    return {"op1_decontaminate": decontaminate.SQL, "op9_mixing": mixing.SQL, "op10_revisits": revisits.SQL}
