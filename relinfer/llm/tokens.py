@@ -11,7 +11,9 @@ Blocks travel in Parquet files, so every store that Spark writes to holds them a
 
 from __future__ import annotations
 
+import json
 import os
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -25,7 +27,9 @@ from .shared import cut, text_runs
 #: End-of-document id.
 END = 1
 #: Entries that a worker's memory of encoded stretches holds before it starts afresh.
-MEMO = 300_000
+MEMO = 500_000
+#: Text bytes that are encoded at once.
+RUN_BYTES = 6 << 20
 #: Ids in a block, about.
 BLOCK_IDS = 1 << 20
 
@@ -66,10 +70,43 @@ def unpack(block: bytes) -> tuple[np.ndarray, np.ndarray]:
     return out, lengths
 
 
+#: A stretch of these characters only is cut into pieces here exactly as the tokenizer cuts it: Latin letters in runs, digits
+#: one by one, other signs in runs, contractions first. All are in normal form, and each has one small letter.
+_LATIN = re.compile("[\x21-\x7e\u00c0-\u012f\u0131-\u017f]+")
+_PIECE = re.compile("'s|'t|'re|'ve|'m|'ll|'d|[a-z\u00df-\u00f6\u00f8-\u017f]+|[0-9]|[^a-z0-9\u00df-\u00f6\u00f8-\u017f]+")
+
+
+class Memo:
+    """A dictionary of bounded size: what was not used for `size` additions is forgotten."""
+
+    def __init__(self, size: int):
+        self.size, self.young, self.old = size, {}, {}
+
+    def missing(self, keys: set, renew: bool = False) -> list:
+        """Keys that are not known; the known ones are in `young` afterwards. renew: a full memory may start afresh now."""
+        if renew and len(self.young) > self.size:
+            self.old, self.young = self.young, {}
+        out = []
+        for k in keys.difference(self.young):
+            v = self.old.get(k)
+            if v is None:
+                out.append(k)
+            else:
+                self.young[k] = v
+        return out
+
+
+#: A full stop or comma between a letter and white space is a piece of its own.
+_STOP = re.compile(rb"(?<=[a-z])([.,])(?=[ \n])")
+
+
 class Encoder:
     """A tokenizer behind a memory of stretches between ASCII white space.
 
-    The tokenizer drops white space and never joins across it, so a text's ids are those of its stretches in turn.
+    The tokenizer drops white space and never joins across it, so a text's ids are those of its stretches in turn. It also
+    ignores the case of ASCII letters and parts letters from other signs, so texts are lowered and common stops are moved off
+    their words first, which leaves fewer stretches to know. New Latin stretches are cut into pieces that are encoded many at
+    a time, parted by blanks: a piece's last id is the next one that ends a word. Any other goes to the tokenizer as it is.
     """
 
     def __init__(self, path: str):
@@ -77,18 +114,63 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
-        self.known: dict[bytes, bytes] = {}
+        form = json.loads(self.model.to_str())
+        steps = [x["type"] for x in (form["normalizer"] or {}).get("normalizers", [])]
+        split = str((form["pre_tokenizer"] or {}).get("pretokenizers", [{}])[0].get("pattern"))
+        #: Whether this is the tokenizer whose cuts _PIECE repeats; for any other, stretches are not cut.
+        self.cuts = steps == ["NFC", "Replace", "Lowercase"] and r"[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+" in split.replace("\\\\", "\\")
+        ends = form["model"].get("end_of_word_suffix") or ""
+        self.ends_word = np.zeros(self.model.get_vocab_size(), bool)
+        if ends:
+            for token, i in self.model.get_vocab(with_added_tokens=True).items():
+                self.ends_word[i] = token.endswith(ends)
+        self.known = Memo(MEMO)
+
+    def _encode_pieces(self, pieces: list[bytes]) -> None:
+        known = self.known.young
+        for lo in range(0, len(pieces), 4096):
+            some = pieces[lo : lo + 4096]
+            ids = np.array(self.model.encode(b" ".join(some).decode(), add_special_tokens=False).ids, "<u4")
+            stops = np.flatnonzero(self.ends_word[ids]) + 1
+            if len(stops) != len(some):
+                raise RuntimeError("the tokenizer does not end each piece with a word end")
+            raw, at = ids.tobytes(), 0
+            for p, stop in zip(some, (4 * stops).tolist(), strict=True):
+                known[p] = raw[at:stop]
+                at = stop
+
+    def _learn(self, new: list[bytes]) -> None:
+        single: list[bytes] = []
+        several: list[tuple[bytes, list[bytes]]] = []
+        whole: list[bytes] = []
+        for w in new:
+            s = w.decode()
+            if self.cuts and _LATIN.fullmatch(s) and "<|" not in s:
+                pieces = _PIECE.findall(s.lower())
+                if len(pieces) == 1 and pieces[0] == s:
+                    single.append(w)
+                else:
+                    several.append((w, [p.encode() for p in pieces]))
+            else:
+                whole.append(w)
+        self._encode_pieces(single)
+        self._encode_pieces(self.known.missing({p for _, ps in several for p in ps}))
+        known = self.known.young
+        for w, ps in several:
+            known[w] = b"".join([known[p] for p in ps])
+        if whole:
+            got = self.model.encode_batch_fast([w.decode() for w in whole], add_special_tokens=False)
+            known.update(zip(whole, (np.array(e.ids, "<u4").tobytes() for e in got), strict=True))
 
     def encode(self, texts: list[bytes]) -> list[bytes]:
         """Ids of each text as little-endian 32-bit integers."""
-        if len(self.known) > MEMO:
-            self.known = {}
+        if self.cuts:
+            texts = [t if b"<|" in t else _STOP.sub(rb" \1", t.lower()) for t in texts]
         split = [t.split() for t in texts]
-        new = list({w for s in split for w in s}.difference(self.known))
+        new = self.known.missing({w for s in split for w in s}, renew=True)
         if new:
-            got = self.model.encode_batch_fast([w.decode() for w in new], add_special_tokens=False)
-            self.known.update(zip(new, (np.array(e.ids, "<u4").tobytes() for e in got), strict=True))
-        known = self.known
+            self._learn(new)
+        known = self.known.young
         return [b"".join([known[w] for w in s]) for s in split]
 
 
@@ -101,28 +183,48 @@ def encoder(path: str) -> Encoder:
     return _encoders[path]
 
 
+#: What a row of encoded output is: a document, or a task's counts of ids.
+DOCUMENT, COUNTS = 0, 1
+
+
 def encoded(docs: DataFrame, tokenizer_path: str, end: int = END) -> DataFrame:
-    """doc_id, n_tokens and ids (binary, 16-bit little-endian where all fit, else 32-bit; wide tells which). Null text: the end id alone."""
+    """Rows of two kinds. DOCUMENT: doc_id, n_tokens and ids (binary, little-endian, 16 bits where all fit, else 32; wide tells which).
+    COUNTS: once a task, ids holds how often each id occurred in the task's documents (64 bits each). Null text: the end id alone."""
     tail = np.array([end], "<u4").tobytes()
+    names = ["kind", "doc_id", "n_tokens", "wide", "ids"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(tokenizer_path)
+        total = np.zeros(0, np.int64)
         for b in batches:
             ids = b.column("doc_id")
-            for t in text_runs(b.column("text")):
-                full = [np.frombuffer(x + tail, "<u4") for x in enc.encode([t.raw(i) for i in range(t.hi - t.lo)])]
-                wide = [bool((x > 0xFFFF).any()) for x in full]
+            for t in text_runs(b.column("text"), limit=RUN_BYTES):
+                raw = [x + tail for x in enc.encode([t.raw(i) for i in range(t.hi - t.lo)])]
+                flat = np.frombuffer(b"".join(raw), "<u4")
+                c = np.bincount(flat)
+                if len(c) > len(total):
+                    total, c = c, total
+                total[: len(c)] += c
+                n = len(raw)
+                size = np.fromiter(map(len, raw), np.int64, n)
+                wide = len(c) > 0x10000 or len(total) > 0x10000 and bool((flat > 0xFFFF).any())
+                if not wide:
+                    flat, size = flat.astype("<u2"), size // 2
+                offsets = np.zeros(n + 1, np.int32)
+                np.cumsum(size, out=offsets[1:])
                 yield pa.RecordBatch.from_arrays(
                     [
-                        ids.slice(t.lo, t.hi - t.lo),
-                        pa.array([len(x) for x in full], pa.int64()),
-                        pa.array(wide, pa.bool_()),
-                        pa.array([(x if w else x.astype("<u2")).tobytes() for x, w in zip(full, wide, strict=True)], pa.binary()),
+                        pa.array(np.full(n, DOCUMENT, np.int32)),
+                        ids.slice(t.lo, n),
+                        pa.array(size // (4 if wide else 2)),
+                        pa.array(np.full(n, wide)),
+                        pa.Array.from_buffers(pa.binary(), n, [None, pa.py_buffer(offsets), pa.py_buffer(flat)]),
                     ],
-                    names=["doc_id", "n_tokens", "wide", "ids"],
+                    names=names,
                 )
+        yield pa.RecordBatch.from_arrays([pa.array([COUNTS], pa.int32()), pa.array([None], pa.int64()), pa.array([0], pa.int64()), pa.array([True]), pa.array([total.astype("<i8").tobytes()], pa.binary())], names=names)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_tokens long, wide boolean, ids binary")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "kind int, doc_id long, n_tokens long, wide boolean, ids binary")
 
 
 def _ids(ids: bytes, wide: bool) -> np.ndarray:
@@ -130,20 +232,20 @@ def _ids(ids: bytes, wide: bool) -> np.ndarray:
 
 
 def id_counts(tokens: DataFrame) -> DataFrame:
-    """(id, n) over all documents: each task counts its own, then counts are added up."""
+    """(id, n) over all documents, from the counts that the encoding tasks have left."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(0, np.int64)
         for b in batches:
-            for ids, wide in zip(b.column("ids").to_pylist(), b.column("wide").to_pylist(), strict=True):
-                c = np.bincount(_ids(ids, wide))
+            for ids in b.column("ids").to_pylist():
+                c = np.frombuffer(ids, "<i8")
                 if len(c) > len(total):
-                    total, c = c.astype(np.int64), total
+                    total, c = c.copy(), total
                 total[: len(c)] += c
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(total[at], pa.int64())], names=["id", "n"])
 
-    return tokens.select("ids", "wide").mapInArrow(run, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
+    return tokens.where(F.col("kind") == COUNTS).select("ids").mapInArrow(run, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
 
 
 def write(docs: DataFrame, tokenizer_path: str, path: str, end: int = END, parts: int | None = None) -> np.ndarray:
@@ -190,7 +292,7 @@ def write(docs: DataFrame, tokenizer_path: str, path: str, end: int = END, parts
             yield block()
 
     n = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    ordered = tokens.repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id")
+    ordered = tokens.where(F.col("kind") == DOCUMENT).select("doc_id", "wide", "ids").repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id")
     blocks = ordered.mapInArrow(run, "block int, start long, doc_ids array<long>, n_tokens long, data binary")
     # doc_ids of parts do not overlap, so a block's first id orders the blocks of all parts
     blocks.withColumn("first_id", F.element_at("doc_ids", 1)).withColumn("part", F.spark_partition_id()).write.parquet(path)
