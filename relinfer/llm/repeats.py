@@ -24,9 +24,13 @@ from .shared import U64, Rolling, cut, mix, text_runs
 
 #: Text bytes in a group that one task indexes at a time.
 GROUP_BYTES = 1 << 20
+#: Text bytes that are cut into segments at a time; some twenty arrays of eight bytes a symbol live meanwhile.
+RUN_BYTES = 1 << 19
 _PLACE_BITS = 28
 _PLACE = U64((1 << _PLACE_BITS) - 1)
 _NO_ID = -(1 << 63)
+#: Hash values of documents that screen those which a join concerns: the most rows that such a screen broadcasts.
+SCREEN_ROWS = 1 << 19
 
 
 def sliding_min(x: np.ndarray, width: int) -> np.ndarray:
@@ -49,8 +53,12 @@ class Segments:
     content: np.ndarray
 
 
-def segments(symbols: np.ndarray, first: np.ndarray, window: int, gram: int) -> Segments:
-    """Segments of texts that stand one after another: text r has the symbols first[r] to first[r + 1]."""
+def segments(symbols: np.ndarray, first: np.ndarray, window: int, gram: int, sides: bool) -> Segments:
+    """Segments of texts that stand one after another: text r has the symbols first[r] to first[r + 1].
+
+    sides: a segment's windows are parted into those with half a window or more before the gram and the others, which have
+    as much behind it; the gram and that half are the anchor. A longer anchor repeats less often by chance.
+    """
     count = len(symbols) - window + 1
     if count <= 0:
         z = np.zeros(0, np.int64)
@@ -70,14 +78,23 @@ def segments(symbols: np.ndarray, first: np.ndarray, window: int, gram: int) ->
     stops = valid.copy()
     stops[:-1] &= change[1:] | ~valid[1:]
     s, e = np.flatnonzero(begins), np.flatnonzero(stops) + 1
+    if not sides:
+        anchor = grams[at[s]]
+    else:
+        a, half = at[s], (window - gram) // 2
+        left = np.clip(a - s - half + 1, 0, e - s)
+        i, j = np.flatnonzero(left), np.flatnonzero(left < e - s)
+        anchor = np.concatenate((rolled.at(a[i] - half, a[i] + gram), rolled.at(a[j], a[j] + window - half)))
+        s, e = np.concatenate((s[i], (s + left)[j])), np.concatenate(((s + left)[i], e[j]))
     row = np.searchsorted(first, s, side="right") - 1
-    return Segments(row, s - first[row], e - s, grams[at[s]].view(np.int64), rolled.at(s, e - 1 + window).view(np.int64))
+    return Segments(row, s - first[row], e - s, anchor.view(np.int64), rolled.at(s, e - 1 + window).view(np.int64))
 
 
 @dataclass
 class Unit:
     """What a window is made of. symbols: codes of a run's symbols and where each text begins; pieces: the bytes of stretches
-    of one text's symbols; symbol_bytes: a symbol's usual size."""
+    of one text's symbols; symbol_bytes: a symbol's usual size; sides: see
+    `segments`."""
 
     name: str
     window: int
@@ -85,13 +102,19 @@ class Unit:
     symbols: Callable
     pieces: Callable
     symbol_bytes: int
+    sides: bool
 
 
 def keyed(docs: DataFrame) -> DataFrame:
     """Documents under a key of id and text hash: rows with one id and different texts are different documents."""
     return docs.select(
         F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)).alias("k"), F.hash("text").alias("tag"), "text"
-    )
+    ).withColumn("screen", F.pmod(F.xxhash64("k", "tag"), F.lit(SCREEN_ROWS)))
+
+
+def screen(keys: DataFrame) -> DataFrame:
+    """Hash values of the (k, tag) in keys, at most SCREEN_ROWS, to broadcast. A document whose value is not there has no row in keys."""
+    return F.broadcast(keys.select(F.pmod(F.xxhash64("k", "tag"), F.lit(SCREEN_ROWS)).alias("screen")).distinct())
 
 
 _SEG = "anchor long, content long, k long, tag int, start int, n int"
@@ -101,8 +124,8 @@ def segment_rows(docs: DataFrame, unit: Unit) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             ids, tags = b.column("k").to_numpy(), b.column("tag").to_numpy()
-            for t in text_runs(b.column("text")):
-                s = segments(*unit.symbols(t), unit.window, unit.gram)
+            for t in text_runs(b.column("text"), limit=RUN_BYTES):
+                s = segments(*unit.symbols(t), unit.window, unit.gram, unit.sides)
                 row = s.row + t.lo
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(s.anchor), pa.array(s.content), pa.array(ids[row]), pa.array(tags[row]), pa.array(s.start.astype(np.int32)), pa.array(s.n.astype(np.int32))],
@@ -148,7 +171,8 @@ def marks(docs: DataFrame, unit: Unit, index: Callable, keep_first: bool) -> Dat
 
     def fetched(which: DataFrame) -> DataFrame:
         wanted = which.groupBy("k", "tag").agg(F.collect_list(F.struct("anchor", "start", "n", "judged")).alias("wanted"))  # within one document
-        return docs.join(wanted, ["k", "tag"]).select("k", "tag", "text", "wanted")
+        concerned = docs.join(screen(which), "screen", "left_semi")  # before their text is shuffled
+        return concerned.join(wanted, ["k", "tag"]).select("k", "tag", "text", "wanted")
 
     window = unit.window
 
@@ -224,6 +248,18 @@ def per_document(found: DataFrame) -> DataFrame:
     return found.groupBy("k", "tag").agg(F.collect_list("start").alias("starts"), F.collect_list("n").alias("ns"))  # within one document
 
 
+def removals(docs: DataFrame, unit: Unit, index: Callable, keep_first: bool) -> DataFrame:
+    """Every document with its text and the runs of windows to remove (starts, ns); null lists if there are none.
+
+    Only documents that have something to remove, by a screen of their hashes, take part in the shuffle.
+    """
+    named = keyed(docs)
+    found = cut(per_document(marks(named, unit, index, keep_first)), f"{unit.name}-found", gc=True)
+    concerned = named.join(screen(found), "screen", "left_semi").join(found, ["k", "tag"], "left").select("doc_id", "text", "starts", "ns")
+    free = named.join(screen(found), "screen", "left_anti").select("doc_id", "text", F.lit(None).cast("array<int>").alias("starts"), F.lit(None).cast("array<int>").alias("ns"))
+    return concerned.unionAll(free)
+
+
 def cover(starts: np.ndarray, ns: np.ndarray, window: int) -> list[tuple[int, int]]:
     """Maximal runs of symbols that the windows cover."""
     out: list[list[int]] = []
@@ -247,14 +283,21 @@ def sort_suffixes(symbols: np.ndarray, depth: int | None = None) -> tuple[np.nda
     Each round sorts only suffixes that still have an equal. symbols: non-negative integers below 2^32.
     """
     n = len(symbols)
-    order = np.argsort(symbols, kind="stable")
-    s = symbols[order]
+    bits = max(1, int(symbols.max(initial=0) + 1).bit_length())
+    # the first round takes as many symbols as fit one integer; 0 stands for the end
+    d = max(1, min(63 // bits, 4, depth or 4))
+    key = np.zeros(n, np.int64)
+    for k in range(d):
+        key <<= bits
+        key[: n - k] |= symbols[k:] + 1
+    order = np.argsort(key)
+    s = key[order]
     rank = np.zeros(n + 1, np.int64)
     new = np.empty(n, bool)
     new[:1] = True
     new[1:] = s[1:] != s[:-1]
     rank[order] = np.maximum.accumulate(np.where(new, np.arange(n), 0)) + 1  # 0 is the end
-    levels, d = [(1, rank.copy())], 1
+    levels = [(1, np.append(symbols, -1)), (d, rank.copy())]
     while depth is None or d < depth:
         step = d if depth is None else min(d, depth - d)
         sizes = np.bincount(rank[:n], minlength=n + 2)

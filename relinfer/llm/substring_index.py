@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .repeats import Unit, cover, joined, keyed, marks, per_document, runs_of, sort_suffixes
+from .repeats import Unit, cover, joined, removals, runs_of, sort_suffixes
 from .shared import BYTE_CODES, Texts
 
 #: Bytes of a window.
@@ -100,13 +100,7 @@ def _pieces(text: bytes, spans: list[tuple[int, int]]) -> list[bytes]:
     return [text[a:b] for a, b in spans]
 
 
-BYTES = Unit("bytes", WINDOW, GRAM, _symbols, _pieces, 1)
-
-
-def removals(docs: DataFrame, unit: Unit = BYTES) -> DataFrame:
-    """Every document with its text and the runs of windows (starts, ns) that occur elsewhere; null lists if there are none."""
-    named = keyed(docs)
-    return named.join(per_document(marks(named, unit, _index, keep_first=False)), ["k", "tag"], "left").select("doc_id", "text", "starts", "ns")
+BYTES = Unit("bytes", WINDOW, GRAM, _symbols, _pieces, 1, True)
 
 
 def digest(docs: DataFrame, unit: Unit = BYTES) -> DataFrame:
@@ -135,7 +129,7 @@ def digest(docs: DataFrame, unit: Unit = BYTES) -> DataFrame:
                 [b.column("doc_id"), *(pa.array(c, pa.int64()) for c in cols[:3]), pa.array(cols[3], pa.string())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
             )
 
-    return removals(docs, unit).mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return removals(docs, unit, _index, keep_first=False).mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def clean(docs: DataFrame, unit: Unit = BYTES) -> DataFrame:
@@ -152,4 +146,4 @@ def clean(docs: DataFrame, unit: Unit = BYTES) -> DataFrame:
             at = y
         return b"".join([*kept, raw[at:]]).decode("utf-8", "ignore")
 
-    return removals(docs, unit).select("doc_id", left("text", "starts", "ns").alias("text"))
+    return removals(docs, unit, _index, keep_first=False).select("doc_id", left("text", "starts", "ns").alias("text"))

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .repeats import Unit, cover, joined, keyed, marks, per_document, runs_of, sort_suffixes
+from .repeats import Unit, cover, joined, removals, runs_of, sort_suffixes
 from .shared import BYTE_CODES, SPACED_WORDS, U64, Rolling, Texts, word_bounds
 
 #: Words of a window.
@@ -67,13 +67,7 @@ def _pieces(text: bytes, spans: list[tuple[int, int]]) -> list[bytes]:
     return [b" ".join(words[a:b]) for a, b in spans]
 
 
-WORDS = Unit("words", WINDOW, GRAM, _symbols, _pieces, 8)
-
-
-def removals(docs: DataFrame, unit: Unit = WORDS) -> DataFrame:
-    """Every document with its text and the runs of windows (starts, ns, in words) that occur earlier; null lists if there are none."""
-    named = keyed(docs)
-    return named.join(per_document(marks(named, unit, _index, keep_first=True)), ["k", "tag"], "left").select("doc_id", "text", "starts", "ns")
+WORDS = Unit("words", WINDOW, GRAM, _symbols, _pieces, 8, False)
 
 
 def digest(docs: DataFrame, unit: Unit = WORDS) -> DataFrame:
@@ -98,7 +92,7 @@ def digest(docs: DataFrame, unit: Unit = WORDS) -> DataFrame:
             cols = list(zip(*out, strict=True)) or [[], [], []]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), *(pa.array(c, pa.int64()) for c in cols[:2]), pa.array(cols[2], pa.string())], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
 
-    return removals(docs, unit).mapInArrow(run, "doc_id long, n_words long, n_removed long, kept_sha256 string")
+    return removals(docs, unit, _index, keep_first=True).mapInArrow(run, "doc_id long, n_words long, n_removed long, kept_sha256 string")
 
 
 def clean(docs: DataFrame, unit: Unit = WORDS) -> DataFrame:
@@ -114,4 +108,4 @@ def clean(docs: DataFrame, unit: Unit = WORDS) -> DataFrame:
             del words[x:y]
         return b" ".join(words).decode()
 
-    return removals(docs, unit).select("doc_id", left("text", "starts", "ns").alias("text"))
+    return removals(docs, unit, _index, keep_first=True).select("doc_id", left("text", "starts", "ns").alias("text"))
