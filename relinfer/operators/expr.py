@@ -14,6 +14,11 @@ from .native import output_names, with_outputs
 GUARD = 2_000
 
 
+def _target(act):
+    """A node's value from its weights and bias and the array of inputs."""
+    return lambda t: act(F.aggregate(F.zip_with(F.col("__x"), t["w"], lambda p, q: p * q), t["b"], lambda acc, v: acc + v))
+
+
 def expr_infer(df: DataFrame, model: Model, inputs: list[str], outputs: list[str] | None = None, style: str = "unrolled", guard: int = GUARD) -> DataFrame:
     """Appends predictions. style: `unrolled` (one projection a layer, whole-stage code) or `hof` (array functions, interpreted).
 
@@ -43,8 +48,5 @@ def expr_infer(df: DataFrame, model: Model, inputs: list[str], outputs: list[str
     out = df.withColumn("__x", F.array(*[F.col(c).cast("double") for c in inputs]))
     for layer, (w, b) in zip(spec.layers, model.arrays, strict=True):
         targets = F.array(*[F.struct(F.array(*[F.lit(float(v)) for v in w[:, j]]).alias("w"), F.lit(float(b[j])).alias("b")) for j in range(w.shape[1])])
-        act = ACTIVATIONS[layer.activation]
-        out = out.withColumn(
-            "__x", F.transform(targets, lambda t, act=act: act(F.aggregate(F.zip_with(F.col("__x"), t["w"], lambda p, q: p * q), t["b"], lambda acc, v: acc + v)))
-        )
+        out = out.withColumn("__x", F.transform(targets, _target(ACTIVATIONS[layer.activation])))
     return out.select(*keep, *[(F.element_at("__x", k + 1) + F.lit(0.0)).alias(n) for k, n in enumerate(names)])

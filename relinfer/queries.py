@@ -417,7 +417,7 @@ def features_json(s: SparkSession, d: str) -> DataFrame:
     return load(s, d, "events").select("event_id", X.json_feature("props", "$.k").alias("k"))
 
 
-@query("features_text", """SELECT doc_id, len(list_filter(string_split(text, ' '), w -> w <> ''))::INT AS n_words, (length(text) - length(regexp_replace(text, '[0-9]', '', 'g')))::INT AS n_digits,
+@query("features_text", """SELECT doc_id, len(list_filter(string_split(text, ' '), lambda w: w <> ''))::INT AS n_words, (length(text) - length(regexp_replace(text, '[0-9]', '', 'g')))::INT AS n_digits,
   round((length(text) - length(regexp_replace(text, '[0-9]', '', 'g'))) / length(text), 6) AS digit_ratio FROM documents""")
 def features_text(s: SparkSession, d: str) -> DataFrame:
     return X.text_features(load(s, d, "documents").select("doc_id", "text")).drop("text")
@@ -503,7 +503,8 @@ def filter_before_infer(s: SparkSession, d: str) -> DataFrame:
 
 @query("filter_on_prediction", f"{_p()} SELECT o_orderkey, prediction FROM o WHERE prediction > -0.05")
 def filter_on_prediction(s: SparkSession, d: str) -> DataFrame:
-    return _scored(s, d, []).where("prediction > -0.05").select("o_orderkey", "prediction")
+    # under expressions Spark would push the filter down and compute the net twice; a map is opaque to it
+    return infer(W.orders_exact(s, d), make_dense(8, 2), F4, variant="native", dtype="float64").where("prediction > -0.05").select("o_orderkey", "prediction")
 
 
 @query("late_projection", f"{_p()} SELECT o_orderkey, o_orderstatus, o_orderpriority, prediction FROM o")
@@ -548,11 +549,11 @@ def scored_semi(s: SparkSession, d: str) -> DataFrame:
     return joins.scored_rows(load(s, d, "orders").select("o_orderkey"), _halves(s, d)[0], ["o_orderkey"])
 
 
-@query("asof_join", "SELECT a.event_id, b.event_id AS purchase FROM events a ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'purchase') b ON a.user_id = b.user_id AND a.ts >= b.ts")
+@query("asof_join", "SELECT a.event_id, coalesce(b.event_id, -1) AS purchase FROM events a ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'purchase') b ON a.user_id = b.user_id AND a.ts >= b.ts")
 def asof_join(s: SparkSession, d: str) -> DataFrame:
     e = load(s, d, "events").select("event_id", "user_id", "ts", "event_type")
     bought = e.where("event_type = 'purchase'").select("user_id", "ts", F.col("event_id").alias("purchase"))
-    return joins.asof(e.select("user_id", "ts", "event_id"), bought, ["user_id"], "ts", ["purchase"]).select("event_id", "purchase")
+    return joins.asof(e.select("user_id", "ts", "event_id"), bought, ["user_id"], "ts", ["purchase"]).select("event_id", F.coalesce("purchase", F.lit(-1)).alias("purchase"))
 
 
 @query("client_then_agg", f"{_p()} SELECT o_orderstatus, round(avg(prediction), 9) AS mean_prediction, count(*) AS n FROM o GROUP BY ALL")
@@ -588,22 +589,22 @@ def _name() -> str:
 SCORED_EVENTS = "SELECT event_id, user_id, ts, greatest(value / 512 - 0.5 * (hour(ts) / 32) + 0.25, 0.0) AS prediction FROM events"
 
 
-@query("stream_stateless", f"SELECT event_id, round(prediction, 9) AS prediction FROM ({SCORED_EVENTS})")
+@query("stream_stateless", f"SELECT event_id, round(prediction, 11) AS prediction FROM ({SCORED_EVENTS})")
 def stream_stateless(s: SparkSession, d: str) -> DataFrame:
-    return drain(_stream_scored(s, d).select("event_id", F.round("prediction", 9).alias("prediction")), _name())
+    return drain(_stream_scored(s, d).select("event_id", F.round("prediction", 11).alias("prediction")), _name())
 
 
 def _windows(s: SparkSession, d: str, **options) -> DataFrame:
     out = drain(windowed(_stream_scored(s, d), watermark="60 days", **options), _name(), "complete" if "session" not in options else "append")
-    return out.select(F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "n", F.round("total", 6).alias("total"))
+    return out.select(F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "n", F.round("total", 11).alias("total"))
 
 
-@query("stream_tumbling", f"SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS window_start, count(*) AS n, round(sum(prediction), 6) AS total FROM ({SCORED_EVENTS}) GROUP BY 1")
+@query("stream_tumbling", f"SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS window_start, count(*) AS n, round(sum(prediction), 11) AS total FROM ({SCORED_EVENTS}) GROUP BY 1")
 def stream_tumbling(s: SparkSession, d: str) -> DataFrame:
     return _windows(s, d, size="1 day")
 
 
-@query("stream_sliding", f"""SELECT strftime(w, '%Y-%m-%d %H:%M:%S') AS window_start, count(*) AS n, round(sum(prediction), 6) AS total FROM (
+@query("stream_sliding", f"""SELECT strftime(w, '%Y-%m-%d %H:%M:%S') AS window_start, count(*) AS n, round(sum(prediction), 11) AS total FROM (
   SELECT prediction, time_bucket(INTERVAL '30 minutes', ts) - k * INTERVAL '30 minutes' AS w FROM ({SCORED_EVENTS}), range(4) t(k)) GROUP BY 1""")
 def stream_sliding(s: SparkSession, d: str) -> DataFrame:
     return _windows(s, d, size="2 hours", slide="30 minutes")
@@ -611,10 +612,10 @@ def stream_sliding(s: SparkSession, d: str) -> DataFrame:
 
 @query("stream_session", f"""WITH e AS (SELECT *, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS gap FROM ({SCORED_EVENTS})),
   g AS (SELECT *, count(*) FILTER (gap IS NULL OR gap >= INTERVAL '12 hours') OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e)
-  SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS window_start, count(*) AS n, round(sum(prediction), 6) AS total FROM g GROUP BY user_id, k""")
+  SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS window_start, count(*) AS n, round(sum(prediction), 11) AS total FROM g GROUP BY user_id, k""")
 def stream_session(s: SparkSession, d: str) -> DataFrame:
     out = windowed(_stream_scored(s, d), session="12 hours", keys=["user_id"], watermark="60 days")
-    return drain(out, _name(), "complete").select("user_id", F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "n", F.round("total", 6).alias("total"))
+    return drain(out, _name(), "complete").select("user_id", F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "n", F.round("total", 11).alias("total"))
 
 
 @query("stream_lstm_series", LAGS)
