@@ -16,6 +16,7 @@ import os
 import re
 import zlib
 from collections.abc import Iterator
+from operator import itemgetter
 
 import numpy as np
 import pyarrow as pa
@@ -41,11 +42,18 @@ def pack(ranks: np.ndarray, lengths: np.ndarray) -> bytes:
     n = len(ranks)
     r = np.zeros(-(-n // 4) * 4, np.uint32)
     r[:n] = ranks
-    size = (r > 0xFF).astype(np.uint8) + (r > 0xFFFF) + (r > 0xFFFFFF)
+    widest = max(2, (int(r.max(initial=0)).bit_length() + 7) // 8)
+    size = (r > 0xFF).astype(np.uint8)
+    for k in range(2, widest):
+        size += r > (1 << 8 * k) - 1
     quad = size.reshape(-1, 4)
     control = quad[:, 0] | quad[:, 1] << 2 | quad[:, 2] << 4 | quad[:, 3] << 6
-    used = np.arange(4, dtype=np.uint8)[None, :] <= size[:n, None]
-    data = r[:n].astype("<u4").view(np.uint8).reshape(-1, 4)[used]
+    cells = r[:n].astype("<u2" if widest == 2 else "<u4").view(np.uint8).reshape(n, 2 if widest == 2 else 4)
+    used = np.empty(cells.shape, bool)
+    used[:, 0] = True
+    for k in range(1, cells.shape[1]):
+        np.greater_equal(size[:n], k, out=used[:, k])
+    data = cells[used]
     head = np.array([len(lengths), n, len(data)], "<u4")
     return b"".join(x.tobytes() for x in (head, np.asarray(lengths, "<u4"), control.astype(np.uint8), data))
 
@@ -120,6 +128,9 @@ class Encoder:
         #: Whether this is the tokenizer whose cuts _PIECE repeats; for any other, stretches are not cut.
         self.cuts = steps == ["NFC", "Replace", "Lowercase"] and r"[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+" in split.replace("\\\\", "\\")
         ends = form["model"].get("end_of_word_suffix") or ""
+        # pieces are normal and cut already: the same merges without normalizer and patterns
+        lean = form | {"normalizer": None, "added_tokens": [], "pre_tokenizer": {"type": "Sequence", "pretokenizers": [{"type": "WhitespaceSplit"}, form["pre_tokenizer"]["pretokenizers"][1]]}} if self.cuts else form
+        self.merges = Tokenizer.from_str(json.dumps(lean))
         self.ends_word = np.zeros(self.model.get_vocab_size(), bool)
         if ends:
             for token, i in self.model.get_vocab(with_added_tokens=True).items():
@@ -130,7 +141,7 @@ class Encoder:
         known = self.known.young
         for lo in range(0, len(pieces), 4096):
             some = pieces[lo : lo + 4096]
-            ids = np.array(self.model.encode(b" ".join(some).decode(), add_special_tokens=False).ids, "<u4")
+            ids = np.array(self.merges.encode(b" ".join(some).decode(), add_special_tokens=False).ids, "<u4")
             stops = np.flatnonzero(self.ends_word[ids]) + 1
             if len(stops) != len(some):
                 raise RuntimeError("the tokenizer does not end each piece with a word end")
@@ -167,11 +178,11 @@ class Encoder:
         if self.cuts:
             texts = [t if b"<|" in t else _STOP.sub(rb" \1", t.lower()) for t in texts]
         split = [t.split() for t in texts]
-        new = self.known.missing({w for s in split for w in s}, renew=True)
+        new = self.known.missing(set().union(*split), renew=True)
         if new:
             self._learn(new)
         known = self.known.young
-        return [b"".join([known[w] for w in s]) for s in split]
+        return [b"".join(itemgetter(*s)(known)) if len(s) > 1 else b"".join([known[w] for w in s]) for s in split]
 
 
 _encoders: dict[str, Encoder] = {}
@@ -255,7 +266,7 @@ def write(docs: DataFrame, tokenizer_path: str, path: str, end: int = END, parts
     one after another. An empty table gives no block.
     """
     spark = docs.sparkSession
-    tokens = cut(encoded(docs, tokenizer_path, end), "token-ids")
+    tokens = cut(encoded(docs, tokenizer_path, end), "token-ids", codec="lz4")
     counts = id_counts(tokens).collect()  # one row for each id in use, at most the vocabulary
     of_rank = np.array([r["id"] for r in sorted(counts, key=lambda r: (-r["n"], r["id"]))], np.uint32)
     rank_of = np.zeros(int(of_rank.max()) + 1 if len(of_rank) else 1, np.uint32)
