@@ -59,7 +59,8 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op10_revisits(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = revisits.resolve(revisits.captures(table(spark, sf_dir, "pages")))
-    return out.withColumn("headers", revisits.headers_text(F.col("headers")))
+    none = F.lit(-1).cast("long")
+    return out.withColumns({"headers": F.coalesce(revisits.headers_text(F.col("headers")), F.lit("")), "source_id": F.coalesce("source_id", none), "n_bytes": F.coalesce("n_bytes", none), "digest": F.coalesce("digest", F.lit(""))})
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

@@ -128,9 +128,9 @@ r AS (SELECT *, page_id * 100 + 50 AS ts, CASE WHEN page_id % 7 = 0 THEN '"other
 f AS (SELECT page_id * 2 AS source_id, canonical, page_id * 100 AS ts, digest, n_bytes FROM url WHERE n_bytes > 0),
 j AS (SELECT r.page_id, r.canonical, r.ts, r.tag, f.source_id, f.digest, f.n_bytes FROM r ASOF LEFT JOIN f ON r.canonical = f.canonical AND r.ts >= f.ts),
 o AS (SELECT *, CASE WHEN source_id IS NULL THEN 'no_earlier' WHEN tag = '"' || digest || '"' THEN 'resolved' ELSE 'mismatch' END AS outcome FROM j)
-SELECT page_id * 2 + 1 AS record_id, canonical, outcome, source_id,
-       CASE WHEN outcome = 'resolved' THEN digest END AS digest, CASE WHEN outcome = 'resolved' THEN n_bytes END AS n_bytes,
+SELECT page_id * 2 + 1 AS record_id, canonical, outcome, coalesce(source_id, -1) AS source_id,
+       CASE WHEN outcome = 'resolved' THEN digest ELSE '' END AS digest, CASE WHEN outcome = 'resolved' THEN n_bytes ELSE -1 END AS n_bytes,
        CASE WHEN outcome = 'resolved' THEN 'cache-control: max-age=60' || chr(10) || 'content-length: ' || n_bytes || chr(10) || 'content-type: text/html'
-            || chr(10) || 'date: ' || ts || chr(10) || 'etag: W/' || tag END AS headers
+            || chr(10) || 'date: ' || ts || chr(10) || 'etag: W/' || tag ELSE '' END AS headers
 FROM o
 """
