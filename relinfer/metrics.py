@@ -89,7 +89,7 @@ def agreement(a: DataFrame, b: DataFrame, ids: list[str], column: str = "predict
     d = F.abs(F.col("x") - F.col("y"))
     beyond = (d > tolerance) | (F.col("x").isNull() != F.col("y").isNull())
     return j.agg(
-        F.count("*").alias("rows"), F.max(d).alias("max_abs"), F.max(d / F.greatest(F.abs("x"), F.abs("y"))).alias("max_rel"),
+        F.count("*").alias("rows"), F.max(d).alias("max_abs"), F.max(F.try_divide(d, F.greatest(F.abs("x"), F.abs("y")))).alias("max_rel"),
         F.sum(F.coalesce(beyond, F.lit(False)).cast("long")).alias("beyond"), F.sum((F.col("in_a").isNull() | F.col("in_b").isNull()).cast("long")).alias("lacking"),
     )
 
