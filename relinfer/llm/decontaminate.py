@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import BYTE_CODES, U64, Rolling, cut, text_runs, word_bounds
+from .shared import BYTE_CODES, U64, Rolling, cut, text_runs, without, word_bounds
 
 #: Words in a window.
 WINDOW = 13
@@ -215,10 +215,10 @@ def report(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_by
 def clean(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
     """docs without the contaminated ones; all its columns are kept.
 
-    Bad documents are few, so their ids alone are written and joined back; text moves only in that join.
+    Bad documents' ids are written and taken out again; only text of documents that a screen of ids tells moves.
     """
     bad = cut(report(docs, benchmark, window).where("contaminated").select(F.col("doc_id").alias("bad_id")), "contaminated")
-    return docs.join(bad, F.col("doc_id") == F.col("bad_id"), "left_anti")
+    return without(docs, "doc_id", bad)
 
 
 SQL = r"""

@@ -67,7 +67,7 @@ def notices(files: DataFrame, threshold: float = THRESHOLD, templates: dict[str,
     words = np.unique(h)
     # one row a word of the templates, one column a template: as small as the templates
     matrix = np.zeros((len(words), len(names)))
-    matrix[np.searchsorted(words, h), row] = w / length[row]
+    matrix[np.searchsorted(words, h), row] = w / np.maximum(length[row], 1e-9)
     shared = files.sparkSession.sparkContext.broadcast((idf, words, matrix))
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -6,8 +6,10 @@
 3. Documents with equal weighted shingles form a class; from here on one row stands for a class, however large.
 4. Candidates: in each band's bucket all classes are compared with the lowest one first. What links falls into components;
    then only pairs of a bucket in different components are left to compare. A group of copies so costs its size, no square.
-5. A candidate pair that agrees in too few samples is left out (at similarity 0.8 that is five standard deviations off);
-   every other is verified from the texts by exact weighted Jaccard. Verified links give the components.
+5. A first pair that agrees in too few samples is left out (at similarity 0.8 that is five standard deviations off). The pairs
+   across components are screened by total weights, which bound the similarity, and by the 256 lowest ranked elements of either
+   set (exponential ranks by weight), whose estimate is four standard deviations off. Every other pair is verified from the
+   texts by exact weighted Jaccard. Verified links give the components.
 """
 
 from __future__ import annotations
@@ -22,7 +24,7 @@ from pyspark.sql import functions as F
 
 from .components import components
 from .decontaminate import SMALL_CODES, WORD_BYTES
-from .shared import U64, Rolling, Texts, codes, cut, mix, text_runs, word_bounds
+from .shared import U64, Rolling, Texts, codes, concerned, cut, mix, text_runs, without, word_bounds
 
 SHINGLE = 5
 THRESHOLD = 0.8
@@ -30,6 +32,11 @@ BANDS, BAND_ROWS = 14, 4
 SAMPLES = BANDS * BAND_ROWS
 #: Samples in which a pair must agree to be verified.
 AGREE = 30
+#: The same across components, lowest ranked elements that are compared, and the least similarity that they
+#: may suggest: by estimate, and where they are all elements, so that only weights are rounded.
+AGREE_ACROSS, HEAD, HEAD_LEAST, WHOLE_LEAST = 33, 256, 0.68, 0.73
+#: Weights in steps, from the lightest.
+LIGHTEST, STEP = 0.06, 1.1
 #: Bits of the table of hashed document frequencies.
 DF_BITS = 20
 #: Counters in one piece of that table, as it travels.
@@ -124,7 +131,7 @@ def weighted_samples(h: np.ndarray, w: np.ndarray, begin: np.ndarray) -> np.ndar
     return out
 
 
-_SKETCH = "doc_id long, sig1 long, sig2 long, bands array<long>, samples array<int>, bits long"
+_SKETCH = "doc_id long, sig1 long, sig2 long, bands array<long>, samples array<int>, bits long, total double"
 
 
 def sketches(docs: DataFrame, idf: np.ndarray, shingle: int = SHINGLE) -> DataFrame:
@@ -138,7 +145,8 @@ def sketches(docs: DataFrame, idf: np.ndarray, shingle: int = SHINGLE) -> DataFr
                 if not len(row):
                     continue
                 begin = np.flatnonzero(np.append(True, row[1:] != row[:-1]))
-                s = weighted_samples(h, weights(h, times, shared.value), begin)
+                w = weights(h, times, shared.value)
+                s = weighted_samples(h, w, begin)
                 element = mix(h * U64(0x9E3779B97F4A7C15) + times.astype(U64))
                 sig1, sig2 = np.add.reduceat(element, begin), np.add.reduceat(mix(element ^ U64(0xA5A5A5A5A5A5A5A5)), begin)
                 bands = np.stack([Rolling(s[:, i : i + BAND_ROWS].reshape(-1)).every(BAND_ROWS)[::BAND_ROWS] for i in range(0, SAMPLES, BAND_ROWS)], axis=1)
@@ -152,13 +160,50 @@ def sketches(docs: DataFrame, idf: np.ndarray, shingle: int = SHINGLE) -> DataFr
                         pa.ListArray.from_arrays(pa.array(np.arange(0, n * BANDS + 1, BANDS, dtype=np.int32)), pa.array(np.ascontiguousarray(bands).view(np.int64).reshape(-1))),
                         pa.ListArray.from_arrays(pa.array(np.arange(0, n * SAMPLES + 1, SAMPLES, dtype=np.int32)), pa.array((s.reshape(-1) & U64(0xFFFFFFFF)).astype(np.uint32).view(np.int32))),
                         pa.array(bit.view(np.int64)),
+                        pa.array(np.add.reduceat(w.astype(np.float64), begin)),
                     ],
-                    names=["doc_id", "sig1", "sig2", "bands", "samples", "bits"],
+                    names=["doc_id", "sig1", "sig2", "bands", "samples", "bits", "total"],
                 )
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where(F.col("text").isNotNull() & F.col("doc_id").isNotNull()).mapInArrow(run, _SKETCH)
 
 
+def heads(docs: DataFrame, idf: np.ndarray, shingle: int = SHINGLE, k: int = HEAD) -> DataFrame:
+    """rep, ids, top, mass: of each text's elements (a shingle that occurs n times is n elements of its idf's weight) the k with the lowest ranks
+    -ln(u) / weight, where u is the element's hash as a number from 0 to 1; top is the highest rank, or infinity if these are
+    all; mass is what these estimate of the text's total weight. An id is 26 bits of hash over 6 bits that tell the weight in steps of a tenth."""
+    shared = docs.sparkSession.sparkContext.broadcast(idf)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for t in text_runs(b.column("text"), limit=1 << 19, rows=_ROWS):
+                row, h, times = shingles(t, shingle)
+                if not len(row):
+                    continue
+                at = np.repeat(np.arange(len(h)), times)
+                w = weights(h, np.ones(len(h)), shared.value).astype(np.float64)[at]
+                nth = np.arange(len(at)) - np.repeat(np.cumsum(times) - times, times)
+                e = mix(h[at] * U64(0x9E3779B97F4A7C15) + nth.astype(U64))
+                rank = -np.log(((e >> U64(11)).astype(np.float64) + 1) / (1 << 53)) / w
+                o = np.lexsort((rank, row[at]))
+                r = row[at][o]
+                begin = np.flatnonzero(np.append(True, r[1:] != r[:-1]))
+                full = np.diff(np.append(begin, len(r)))
+                keep = o[np.arange(len(r)) - np.repeat(begin, full) < k]
+                edge = np.append(0, np.cumsum(np.minimum(full, k))).astype(np.int32)
+                step = np.clip(np.rint(np.log(w[keep] / LIGHTEST) / np.log(STEP)), 0, 63).astype(np.uint32)
+                ids = ((e[keep] >> U64(38)).astype(np.uint32) << np.uint32(6) | step).view(np.int32)
+                top = np.where(full <= k, np.inf, rank[keep][edge[1:] - 1])
+                rounded = LIGHTEST * STEP ** step.astype(np.float64)
+                mass = np.add.reduceat(rounded / -np.expm1(-rounded * np.repeat(top, np.diff(edge))), edge[:-1])
+                yield pa.RecordBatch.from_arrays(
+                    [b.column("rep").take(pa.array(r[begin] + t.lo)), pa.ListArray.from_arrays(pa.array(edge), pa.array(ids)), pa.array(top), pa.array(mass)],
+                    names=["rep", "ids", "top", "mass"],
+                )
+
+    return docs.select(F.col("doc_id").cast("long").alias("rep"), "text").where(F.col("text").isNotNull()).mapInArrow(run, "rep long, ids array<int>, top double, mass double")
+
+
 def weighted_jaccard(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> float:
     """Sum of lesser over sum of greater weights; each side is (sorted hashes, weights)."""
     common, i, j = np.intersect1d(a[0], b[0], assume_unique=True, return_indices=True)
@@ -184,7 +229,8 @@ def verified(docs: DataFrame, pairs: DataFrame, idf: np.ndarray, threshold: floa
     stars = pairs.groupBy("a").agg((F.floor(F.count("*") / _STAR) + 1).alias("parts"))
     dealt = pairs.join(stars, "a").withColumn("part", F.pmod(F.xxhash64("b"), F.col("parts"))).select("a", "part", F.col("b").alias("id"))
     sides = dealt.withColumn("member", F.lit(True)).unionAll(dealt.select("a", "part", F.col("a").alias("id")).distinct().withColumn("member", F.lit(False)))
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(sides, "id")
+    sides = cut(sides, "near-sides")
+    texts = concerned(docs.select(F.col("doc_id").cast("long").alias("id"), "text"), [F.col("id")], sides, ["id"]).join(sides, "id")
     dealt_out = texts.repartition("a", "part").sortWithinPartitions("a", "part", "member", "id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -205,11 +251,32 @@ def verified(docs: DataFrame, pairs: DataFrame, idf: np.ndarray, threshold: floa
     return dealt_out.select("a", "part", "id", "member", "text").mapInArrow(run, "a long, b long, similarity double")
 
 
-def _agree(x: str, y: str) -> F.Column:
+def _agree(x: str, y: str, least: int = AGREE) -> F.Column:
     same = F.size(F.filter(F.zip_with(f"{x}samples", f"{y}samples", lambda p, q: p == q), lambda z: z))
     apart = F.bit_count(F.col(f"{x}bits").bitwiseXOR(F.col(f"{y}bits")))
-    # AGREE of SAMPLES agree whole; the rest agree in one bit by half, give or take
-    return (apart <= SAMPLES - AGREE) & (same >= AGREE)
+    # samples that agree do so in every bit
+    return (apart <= SAMPLES - least) & (same >= least)
+
+
+def _near(x: str, y: str) -> F.Column:
+    """Whether a pair, met in the first band that it shares, may reach the threshold: by bits, by total weights, by samples, and last by the
+    weight of what both share among their lowest ranked elements.
+
+    An element of weight w is among the lowest ranked of both with probability 1 - exp(-w * top), the lesser top. Its share in
+    the elements of the side with that top estimates the share in that side's total.
+    """
+    c = lambda side, name: F.col(f"{side}{name}")
+    earlier = F.exists(F.slice(F.zip_with(c(x, "bands"), c(y, "bands"), lambda p, q: p == q), F.lit(1), F.col("band")), lambda same: same)
+    light = F.least(c(x, "total"), c(y, "total")) >= F.greatest(c(x, "total"), c(y, "total")) * (THRESHOLD - 1e-6)
+    top = F.least(c(x, "top"), c(y, "top"))
+    weight = lambda v: F.exp(v.bitwiseAND(F.lit(63)) * float(np.log(STEP))) * LIGHTEST
+    common = F.array_intersect(c(x, "ids"), c(y, "ids"))
+    plain = F.aggregate(common, F.lit(0.0), lambda sum_, v: sum_ + weight(v))
+    scaled = F.aggregate(common, F.lit(0.0), lambda sum_, v: sum_ + weight(v) / (1.0 - F.exp(-weight(v) * top)))
+    lead = lambda name: F.when(c(x, "top") <= c(y, "top"), c(x, name)).otherwise(c(y, name))
+    both = F.when(top == float("inf"), plain).otherwise(scaled) / lead("mass") * lead("total")
+    least = F.when(top == float("inf"), WHOLE_LEAST).otherwise(HEAD_LEAST)
+    return ~earlier & light & _agree(x, y, AGREE_ACROSS) & (both >= (c(x, "total") + c(y, "total") - both) * least)
 
 
 def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE) -> DataFrame:
@@ -223,7 +290,7 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     idf = idf_table(document_frequencies(docs, shingle=shingle), n)
     sketch = cut(sketches(docs, idf, shingle), "near-sketches", gc=True)
     classes = cut(
-        sketch.groupBy("sig1", "sig2").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("samples").alias("samples"), F.first("bits").alias("bits")),
+        sketch.groupBy("sig1", "sig2").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("samples").alias("samples"), F.first("bits").alias("bits"), F.first("total").alias("total")),
         "near-classes",
     )
     of = sketch.select("doc_id", "sig1", "sig2").join(classes.select("sig1", "sig2", "rep"), ["sig1", "sig2"]).groupBy("doc_id").agg(F.min("rep").alias("class_id"))
@@ -239,10 +306,13 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     label = cut(components(links), "near-labels")
     named = members.join(label.select(F.col("id").alias("rep"), "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
     mixed = named.groupBy("band", "value").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("band", "value")
-    left = cut(named.join(mixed, ["band", "value"]).join(small, "rep").select("band", "value", "rep", "component", "samples", "bits"), "near-left")
-    x = left.select("band", "value", *[F.col(c).alias(f"x{c}") for c in ("rep", "component", "samples", "bits")])
-    y = left.select("band", "value", *[F.col(c).alias(f"y{c}") for c in ("rep", "component", "samples", "bits")])
-    across = x.join(y, ["band", "value"]).where((F.col("xcomponent") < F.col("ycomponent")) & _agree("x", "y"))
+    left = cut(named.join(mixed, ["band", "value"]).select("band", "value", "rep", "component"), "near-left")
+    fine = cut(heads(concerned(docs, [F.col("doc_id").cast("long")], left, ["rep"]), idf, shingle), "near-heads")
+    detail = left.join(fine, "rep").join(classes.select("rep", "bands", "samples", "bits", "total"), "rep")
+    columns = ("rep", "component", "bands", "samples", "bits", "total", "ids", "top", "mass")
+    x = detail.select("band", "value", *[F.col(c).alias(f"x{c}") for c in columns])
+    y = detail.select("band", "value", *[F.col(c).alias(f"y{c}") for c in columns])
+    across = x.join(y, ["band", "value"]).where((F.col("xcomponent") < F.col("ycomponent")) & _near("x", "y"))
     second = across.select(F.least("xrep", "yrep").alias("a"), F.greatest("xrep", "yrep").alias("b")).distinct()
     second = cut(second.join(first.select("a", "b"), ["a", "b"], "left_anti"), "near-across")
     if not second.isEmpty():
@@ -264,4 +334,4 @@ def _screened(pairs: DataFrame, small: DataFrame) -> DataFrame:
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """docs with one document of each near-duplicate group, the one of the lowest id; all columns stay. Of rows that repeat an id all stay or go."""
     gone = groups(docs, threshold).where(~F.col("kept")).select(F.col("doc_id").alias("gone_id"))
-    return docs.join(gone, F.col("doc_id") == F.col("gone_id"), "left_anti")
+    return without(docs, "doc_id", cut(gone, "near-gone"))

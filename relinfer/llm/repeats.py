@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import U64, Rolling, cut, mix, text_runs
+from .shared import U64, Rolling, concerned, cut, mix, text_runs
 
 #: Text bytes in a group that one task indexes at a time.
 GROUP_BYTES = 1 << 20
@@ -29,8 +29,6 @@ RUN_BYTES = 1 << 19
 _PLACE_BITS = 28
 _PLACE = U64((1 << _PLACE_BITS) - 1)
 _NO_ID = -(1 << 63)
-#: Hash values of documents that screen those which a join concerns: the most rows that such a screen broadcasts.
-SCREEN_ROWS = 1 << 19
 
 
 def sliding_min(x: np.ndarray, width: int) -> np.ndarray:
@@ -109,12 +107,7 @@ def keyed(docs: DataFrame) -> DataFrame:
     """Documents under a key of id and text hash: rows with one id and different texts are different documents."""
     return docs.select(
         F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)).alias("k"), F.hash("text").alias("tag"), "text"
-    ).withColumn("screen", F.pmod(F.xxhash64("k", "tag"), F.lit(SCREEN_ROWS)))
-
-
-def screen(keys: DataFrame) -> DataFrame:
-    """Hash values of the (k, tag) in keys, at most SCREEN_ROWS, to broadcast. A document whose value is not there has no row in keys."""
-    return F.broadcast(keys.select(F.pmod(F.xxhash64("k", "tag"), F.lit(SCREEN_ROWS)).alias("screen")).distinct())
+    )
 
 
 _SEG = "anchor long, content long, k long, tag int, start int, n int"
@@ -171,8 +164,8 @@ def marks(docs: DataFrame, unit: Unit, index: Callable, keep_first: bool) -> Dat
 
     def fetched(which: DataFrame) -> DataFrame:
         wanted = which.groupBy("k", "tag").agg(F.collect_list(F.struct("anchor", "start", "n", "judged")).alias("wanted"))  # within one document
-        concerned = docs.join(screen(which), "screen", "left_semi")  # before their text is shuffled
-        return concerned.join(wanted, ["k", "tag"]).select("k", "tag", "text", "wanted")
+        # documents are told apart before their text is shuffled
+        return concerned(docs, [F.col("k"), F.col("tag")], which, ["k", "tag"]).join(wanted, ["k", "tag"]).select("k", "tag", "text", "wanted")
 
     window = unit.window
 
@@ -255,9 +248,10 @@ def removals(docs: DataFrame, unit: Unit, index: Callable, keep_first: bool) ->
     """
     named = keyed(docs)
     found = cut(per_document(marks(named, unit, index, keep_first)), f"{unit.name}-found", gc=True)
-    concerned = named.join(screen(found), "screen", "left_semi").join(found, ["k", "tag"], "left").select("doc_id", "text", "starts", "ns")
-    free = named.join(screen(found), "screen", "left_anti").select("doc_id", "text", F.lit(None).cast("array<int>").alias("starts"), F.lit(None).cast("array<int>").alias("ns"))
-    return concerned.unionAll(free)
+    on, keys = [F.col("k"), F.col("tag")], ["k", "tag"]
+    some = concerned(named, on, found, keys).join(found, keys, "left").select("doc_id", "text", "starts", "ns")
+    free = concerned(named, on, found, keys, anti=True).select("doc_id", "text", F.lit(None).cast("array<int>").alias("starts"), F.lit(None).cast("array<int>").alias("ns"))
+    return some.unionAll(free)
 
 
 def cover(starts: np.ndarray, ns: np.ndarray, window: int) -> list[tuple[int, int]]:

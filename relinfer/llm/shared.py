@@ -11,7 +11,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 U64 = np.uint64
 #: Bytes of text that one vectorised step handles; a longer document is a step of its own.
@@ -42,12 +43,39 @@ def cut(df: DataFrame, name: str, codec: str = "zstd", gc: bool = False) -> Data
     """
     spark = df.sparkSession
     path = table_path(spark, name)
-    df.write.option("compression", codec).parquet(path)
+    writer = df.write.option("compression", codec)
+    if codec == "zstd":
+        writer = writer.option("parquet.compression.codec.zstd.level", "1")  # read once or twice, soon
+    writer.parquet(path)
     if gc:
         spark.sparkContext._jvm.System.gc()
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Hash values of keys that screen the rows which a join concerns: the most rows that such a screen broadcasts.
+SCREEN_ROWS = 1 << 19
+
+
+def screen_value(*keys: Column) -> Column:
+    return F.pmod(F.xxhash64(*keys), F.lit(SCREEN_ROWS))
+
+
+def concerned(df: DataFrame, on: list[Column], keys: DataFrame, columns: list[str], anti: bool = False) -> DataFrame:
+    """Rows of df whose key may be in keys (anti: the others), told by hash values alone; df does not move.
+
+    At most SCREEN_ROWS hash values are broadcast, whatever the size of keys. A row without a value there is not in keys.
+    """
+    values = F.broadcast(keys.select(screen_value(*[F.col(c) for c in columns]).alias("screen")).distinct())
+    return df.join(values, screen_value(*on) == values["screen"], "left_anti" if anti else "left_semi")
+
+
+def without(df: DataFrame, key: str, gone: DataFrame) -> DataFrame:
+    """Rows of df whose key is not in gone (one column, written already); only those that the screen tells are shuffled."""
+    c = gone.columns[0]
+    some = concerned(df, [F.col(key)], gone, [c])
+    return concerned(df, [F.col(key)], gone, [c], anti=True).unionByName(some.join(gone, some[key] == gone[c], "left_anti"))
+
+
 # ---------------------------------------------------------------------------------------------
 # Arrow text columns as flat byte buffers
 
