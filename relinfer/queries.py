@@ -26,7 +26,7 @@ from .plans.spec import edge_count, param_count
 from .plans.sqlgen import generate_sql
 from .sources.edges import ModelTable, check_edges, edge_arrays, of_model, prune_columns, to_edges
 from .sources.facts import load, replicate, with_row_id
-from .streaming.scoring import drain, stream_events, stream_infer, stream_series, windowed
+from .streaming.scoring import drain, stream_events, stream_infer, stream_relational, stream_series, windowed
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -556,6 +556,19 @@ def asof_join(s: SparkSession, d: str) -> DataFrame:
     return joins.asof(e.select("user_id", "ts", "event_id"), bought, ["user_id"], "ts", ["purchase"]).select("event_id", F.coalesce("purchase", F.lit(-1)).alias("purchase"))
 
 
+@query("infer_quantile", f"{_p()} SELECT o_orderstatus, round(quantile_cont(prediction, 0.5), 9) AS median FROM o GROUP BY ALL")
+def infer_quantile(s: SparkSession, d: str) -> DataFrame:
+    register_functions(s, {})
+    view = f"scored_{uuid.uuid4().hex}"
+    _scored(s, d, ["o_orderstatus"]).createOrReplaceTempView(view)
+    return s.sql(f"SELECT o_orderstatus, round(prediction_quantile(prediction, CAST(0.5 AS DOUBLE)), 9) AS median FROM {view} GROUP BY o_orderstatus")
+
+
+@query("infer_quantile_builtin", f"{_p()} SELECT o_orderstatus, round(quantile_cont(prediction, 0.5), 9) AS median FROM o GROUP BY ALL")
+def infer_quantile_builtin(s: SparkSession, d: str) -> DataFrame:
+    return _scored(s, d, ["o_orderstatus"]).groupBy("o_orderstatus").agg(F.round(F.percentile("prediction", 0.5), 9).alias("median"))
+
+
 @query("client_then_agg", f"{_p()} SELECT o_orderstatus, round(avg(prediction), 9) AS mean_prediction, count(*) AS n FROM o GROUP BY ALL")
 def client_then_agg(s: SparkSession, d: str) -> DataFrame:
     from .operators.client import client_pipeline
@@ -618,6 +631,22 @@ def stream_session(s: SparkSession, d: str) -> DataFrame:
     return drain(out, _name(), "complete").select("user_id", F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "n", F.round("total", 11).alias("total"))
 
 
+@query("stream_relational", f"SELECT event_id, round(prediction, 11) AS prediction FROM ({SCORED_EVENTS})")
+def stream_by_batches(s: SparkSession, d: str) -> DataFrame:
+    m = from_layer_weights([np.array(STREAM_NET), np.array([0.25])], ["relu"])
+    out = tempfile.mkdtemp(prefix="scored-")
+    sink = lambda df, epoch: df.select("event_id", F.round("prediction", 11).alias("prediction")).write.mode("overwrite").parquet(f"{out}/batch={epoch}")
+    stream_relational(_stream(s, d), m, ["x0", "x1"], ["event_id"], sink).trigger(availableNow=True).start().awaitTermination()
+    return s.read.parquet(out).select("event_id", "prediction")
+
+
+@query("stream_dedup", f"SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS window_start, count(*) AS n, round(sum(prediction), 11) AS total FROM ({SCORED_EVENTS}) GROUP BY 1")
+def stream_dedup(s: SparkSession, d: str) -> DataFrame:
+    twice = _stream_scored(s, d).withColumn("r", F.explode(F.array(F.lit(0), F.lit(1)))).drop("r")
+    out = drain(windowed(twice, "1 day", watermark="60 days", dedup="event_id"), _name(), "complete")
+    return out.select(F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "n", F.round("total", 11).alias("total"))
+
+
 @query("stream_lstm_series", LAGS)
 def stream_lstm_series(s: SparkSession, d: str) -> DataFrame:
     folder = tempfile.mkdtemp(prefix="events-")
