@@ -9,6 +9,7 @@ import time
 
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 
+import numpy as np  # noqa: E402, F401  before the thread setting below
 from pyspark.sql import SparkSession  # noqa: E402
 from pyspark.sql import functions as F  # noqa: E402
 
@@ -28,6 +29,7 @@ SERIES = ["s0", "s1", "s2"]
 
 
 def main() -> None:
+    os.environ.setdefault("OMP_NUM_THREADS", "1")  # for the workers: tasks fill the cores already; this process has its threads
     spark = (
         SparkSession.builder.master(f"local[{CPUS}]")
         .config("spark.driver.memory", "16g")
