@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from .components import components
 from .decontaminate import SMALL_CODES, WORD_BYTES
-from .shared import U64, Rolling, Texts, codes, concerned, cut, mix, text_runs, without, word_bounds
+from .shared import U64, Rolling, Texts, bounded_batches, codes, concerned, cut, mix, text_runs, without, word_bounds
 
 SHINGLE = 5
 THRESHOLD = 0.8
@@ -32,9 +32,9 @@ BANDS, BAND_ROWS = 14, 4
 SAMPLES = BANDS * BAND_ROWS
 #: Samples in which a pair must agree to be verified.
 AGREE = 30
-#: The same across components, lowest ranked elements that are compared, and the least similarity that they
+#: The same across components, one bit of each sample that may differ (at similarity 0.8 fewer than a tenth do), lowest ranked elements that are compared, and the least similarity that they
 #: may suggest: by estimate, and where they are all elements, so that only weights are rounded.
-AGREE_ACROSS, HEAD, HEAD_LEAST, WHOLE_LEAST = 33, 256, 0.68, 0.73
+AGREE_ACROSS, APART, HEAD, HEAD_LEAST, WHOLE_LEAST = 33, 15, 256, 0.68, 0.73
 #: Weights in steps, from the lightest.
 LIGHTEST, STEP = 0.06, 1.1
 #: Bits of the table of hashed document frequencies.
@@ -92,6 +92,7 @@ def document_frequencies(docs: DataFrame, bits: int = DF_BITS, shingle: int = SH
                 sums[i] = sums[i] + c if i in sums else c
         yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([zlib.compress(v.tobytes(), 1) for v in sums.values()], pa.binary())], names=["piece", "counts"])
 
+    bounded_batches(docs.sparkSession)
     kind = "piece int, counts binary"
     got = docs.select("text").mapInArrow(run, kind).repartition("piece").mapInArrow(add, kind).collect()  # at most 2^bits counters
     out = np.zeros((max(1, (1 << bits) // _PIECE), min(_PIECE, 1 << bits)), np.int64)
@@ -266,6 +267,7 @@ def _near(x: str, y: str) -> F.Column:
     the elements of the side with that top estimates the share in that side's total.
     """
     c = lambda side, name: F.col(f"{side}{name}")
+    apart = F.bit_count(c(x, "bits").bitwiseXOR(c(y, "bits")))
     earlier = F.exists(F.slice(F.zip_with(c(x, "bands"), c(y, "bands"), lambda p, q: p == q), F.lit(1), F.col("band")), lambda same: same)
     light = F.least(c(x, "total"), c(y, "total")) >= F.greatest(c(x, "total"), c(y, "total")) * (THRESHOLD - 1e-6)
     top = F.least(c(x, "top"), c(y, "top"))
@@ -276,7 +278,8 @@ def _near(x: str, y: str) -> F.Column:
     lead = lambda name: F.when(c(x, "top") <= c(y, "top"), c(x, name)).otherwise(c(y, name))
     both = F.when(top == float("inf"), plain).otherwise(scaled) / lead("mass") * lead("total")
     least = F.when(top == float("inf"), WHOLE_LEAST).otherwise(HEAD_LEAST)
-    return ~earlier & light & _agree(x, y, AGREE_ACROSS) & (both >= (c(x, "total") + c(y, "total") - both) * least)
+    # the cheapest first: most pairs end before arrays are looked at
+    return light & (apart <= APART) & ~earlier & _agree(x, y, AGREE_ACROSS) & (both >= (c(x, "total") + c(y, "total") - both) * least)
 
 
 def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE) -> DataFrame:
