@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import BYTE_CODES, U64, Rolling, cut, text_runs, without, word_bounds
+from .shared import BYTE_CODES, U64, Rolling, bounded_batches, cut, text_runs, without, word_bounds
 
 #: Words in a window.
 WINDOW = 13
@@ -153,6 +153,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_b
     repeat a doc_id stay rows of their own while one block of items suffices; they are merged by id beyond it.
     """
     spark = docs.sparkSession
+    bounded_batches(spark)
     tests = benchmark.select(F.col("item_id").cast("string").alias("item_id"), F.col("text"))
     total = tests.agg(F.sum(F.octet_length("text")).alias("n")).first()["n"] or 0
     blocks = max(1, -(-int(total) // block_bytes))

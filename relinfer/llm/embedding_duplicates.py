@@ -223,7 +223,7 @@ def duplicates(embeddings: DataFrame, threshold: float = THRESHOLD, shard: int =
     """
     spark = embeddings.sparkSession
     linkable = cut(points(embeddings), "vec-points")
-    alike = cut(linkable.groupBy("label", "vector").agg(F.min("vec_id").alias("rep"), F.count("*").alias("times")), "vec-classes", gc=True)
+    alike = cut(linkable.groupBy("label", "vector").agg(F.min("vec_id").alias("rep"), F.count("*").alias("times")), "vec-classes", clean=True)
     per_label = alike.withColumn("dim", F.octet_length("vector")).groupBy("label", "dim").count()
     sized = alike.withColumn("dim", F.octet_length("vector")).join(per_label, ["label", "dim"])
     dealt = sized.select(
@@ -264,7 +264,7 @@ def duplicates(embeddings: DataFrame, threshold: float = THRESHOLD, shard: int =
                     names=["rep", "links", "with"],
                 )
 
-    found = cut(visits.mapInArrow(run, "rep long, links long, with long"), "vec-found", gc=True)
+    found = cut(visits.mapInArrow(run, "rep long, links long, with long"), "vec-found", clean=True)
     label = components(found.where("`with` is not null").select(F.col("rep").alias("a"), F.col("with").alias("b")))
     counts = found.where("links is not null").groupBy("rep").agg(F.sum("links").alias("links"))
     by_class = alike.join(counts, "rep", "left").join(label.withColumnRenamed("id", "rep"), "rep", "left")

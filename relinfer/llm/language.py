@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .decontaminate import SMALL_CODES, WORD_BYTES
-from .shared import Rolling, Texts, U64, text_runs, word_bounds
+from .shared import U64, Rolling, Texts, bounded_batches, text_runs, tidy, word_bounds
 
 #: Families of closely related languages; a language that none lists is a family of its own.
 FAMILIES = {
@@ -31,6 +31,8 @@ SAMPLE_PER_LANGUAGE = 400
 BITS = 12
 DIM = 2 << BITS
 UNKNOWN = "und"
+#: Texts whose features are held at once (8192 numbers each, some times over).
+RUN_ROWS = 192
 
 
 def features(t: Texts) -> np.ndarray:
@@ -159,6 +161,7 @@ def fit(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE, families: dict
 
     The sample is those rows whose id hashes lowest among a share of the table that holds twice as many rows on average.
     """
+    bounded_batches(docs.sparkSession)
     labelled = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
     counts = labelled.groupBy("lang").count().collect()  # a row for each language
     if not counts:
@@ -171,7 +174,7 @@ def fit(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE, families: dict
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for t in text_runs(b.column("text")):
+            for t in text_runs(b.column("text"), rows=RUN_ROWS):
                 x = features(t).astype(np.float16)
                 part = b.slice(t.lo, t.hi - t.lo)
                 yield pa.RecordBatch.from_arrays([part.column("lang"), part.column("chance"), pa.array([v.tobytes() for v in x], pa.binary())], names=["lang", "chance", "x"])
@@ -195,7 +198,7 @@ def predict(docs: DataFrame, model: Model | None) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for t in text_runs(b.column("text")):
+            for t in text_runs(b.column("text"), rows=RUN_ROWS):
                 n = t.hi - t.lo
                 lang, score = np.full(n, UNKNOWN, dtype=object), np.zeros(n)
                 if shared.value is not None and len(at := np.flatnonzero(has_letter(t))):
@@ -223,10 +226,11 @@ def accepted(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE) -> DataFr
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for t in text_runs(b.column("text")):
+            for t in text_runs(b.column("text"), rows=RUN_ROWS):
                 lang, _ = shared.value.predict(features(t))
                 ok = has_letter(t) & (lang != UNKNOWN)
                 yield pa.RecordBatch.from_arrays(b.slice(t.lo, t.hi - t.lo).filter(pa.array(ok)).columns, names=names)
+        tidy()
 
     shared = docs.sparkSession.sparkContext.broadcast(model)
     return docs.mapInArrow(run, schema)

@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from .components import components
 from .decontaminate import SMALL_CODES, WORD_BYTES
-from .shared import U64, Rolling, Texts, bounded_batches, codes, concerned, cut, mix, text_runs, without, word_bounds
+from .shared import U64, Rolling, Texts, bounded_batches, codes, concerned, cut, mix, text_runs, tidy, without, word_bounds
 
 SHINGLE = 5
 THRESHOLD = 0.8
@@ -165,6 +165,7 @@ def sketches(docs: DataFrame, idf: np.ndarray, shingle: int = SHINGLE) -> DataFr
                     ],
                     names=["doc_id", "sig1", "sig2", "bands", "samples", "bits", "total"],
                 )
+        tidy()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where(F.col("text").isNotNull() & F.col("doc_id").isNotNull()).mapInArrow(run, _SKETCH)
 
@@ -291,7 +292,7 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     spark: SparkSession = docs.sparkSession
     n = docs.count()
     idf = idf_table(document_frequencies(docs, shingle=shingle), n)
-    sketch = cut(sketches(docs, idf, shingle), "near-sketches", gc=True)
+    sketch = cut(sketches(docs, idf, shingle), "near-sketches", clean=True)
     classes = cut(
         sketch.groupBy("sig1", "sig2").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("samples").alias("samples"), F.first("bits").alias("bits"), F.first("total").alias("total")),
         "near-classes",
@@ -304,7 +305,7 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     members = cut(placed.join(buckets.drop("size"), ["band", "value"]), "near-buckets")
     stars = members.where("rep <> centre").select(F.col("centre").alias("a"), F.col("rep").alias("b")).distinct()
     first = cut(_screened(stars, small), "near-stars")
-    links = cut(verified(docs, first, idf, threshold, shingle).select("a", "b"), "near-links", gc=True)
+    links = cut(verified(docs, first, idf, threshold, shingle).select("a", "b"), "near-links", clean=True)
 
     label = cut(components(links), "near-labels")
     named = members.join(label.select(F.col("id").alias("rep"), "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
@@ -319,7 +320,7 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     second = across.select(F.least("xrep", "yrep").alias("a"), F.greatest("xrep", "yrep").alias("b")).distinct()
     second = cut(second.join(first.select("a", "b"), ["a", "b"], "left_anti"), "near-across")
     if not second.isEmpty():
-        links = cut(links.unionAll(verified(docs, second, idf, threshold, shingle).select("a", "b")), "near-links", gc=True)
+        links = cut(links.unionAll(verified(docs, second, idf, threshold, shingle).select("a", "b")), "near-links", clean=True)
         label = cut(components(links), "near-labels")
 
     everyone = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where("doc_id is not null").distinct()

@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from .shared import U64, Rolling, concerned, cut, mix, text_runs
 
 #: Text bytes in a group that one task indexes at a time.
-GROUP_BYTES = 1 << 20
+GROUP_BYTES = 1 << 19
 #: Text bytes that are cut into segments at a time; some twenty arrays of eight bytes a symbol live meanwhile.
 RUN_BYTES = 1 << 19
 _PLACE_BITS = 28
@@ -140,7 +140,7 @@ def marks(docs: DataFrame, unit: Unit, index: Callable, keep_first: bool) -> Dat
     """
     rows = segment_rows(docs, unit)
     repeated = rows.groupBy("anchor").agg(F.count("*").alias("times")).where("times > 1").select("anchor")
-    live = cut(rows.join(repeated, "anchor"), f"{unit.name}-live", gc=True)
+    live = cut(rows.join(repeated, "anchor"), f"{unit.name}-live", clean=True)
 
     kinds = live.groupBy("anchor", "content").agg(F.count("*").alias("times"), F.min(F.struct("k", "tag", "start")).alias("first"), F.max("n").alias("n"))
     kinds = cut(kinds, f"{unit.name}-kinds")
@@ -211,7 +211,7 @@ def marks(docs: DataFrame, unit: Unit, index: Callable, keep_first: bool) -> Dat
 
     got = fetched(open_.where(~F.col("hot"))).mapInArrow(pieces, piece_type)
     near = got.withColumn("grp", F.pmod(F.xxhash64("anchor"), F.lit(groups))).groupBy("grp").applyInArrow(grouped, "k long, tag int, start int, n int")
-    near = cut(near, f"{unit.name}-near", gc=True)
+    near = cut(near, f"{unit.name}-near", clean=True)
     out = whole.unionAll(near)
     if sums["hot"]:
 
@@ -247,7 +247,7 @@ def removals(docs: DataFrame, unit: Unit, index: Callable, keep_first: bool) ->
     Only documents that have something to remove, by a screen of their hashes, take part in the shuffle.
     """
     named = keyed(docs)
-    found = cut(per_document(marks(named, unit, index, keep_first)), f"{unit.name}-found", gc=True)
+    found = cut(per_document(marks(named, unit, index, keep_first)), f"{unit.name}-found", clean=True)
     on, keys = [F.col("k"), F.col("tag")], ["k", "tag"]
     some = concerned(named, on, found, keys).join(found, keys, "left").select("doc_id", "text", "starts", "ns")
     free = concerned(named, on, found, keys, anti=True).select("doc_id", "text", F.lit(None).cast("array<int>").alias("starts"), F.lit(None).cast("array<int>").alias("ns"))

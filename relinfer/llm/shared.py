@@ -5,6 +5,9 @@ Nothing outside this subpackage imports it.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -16,11 +19,20 @@ from pyspark.sql import functions as F
 
 U64 = np.uint64
 #: Bytes of text that one vectorised step handles; a longer document is a step of its own.
-STEP_BYTES = 1 << 20
+STEP_BYTES = 1 << 19
+
+
+#: Bytes of a batch between the JVM and Python workers: rows can be long, so a limit of rows alone bounds no memory.
+BATCH_BYTES = 4 << 20
+
+
+def bounded_batches(spark: SparkSession) -> None:
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
 
 
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share. A temporary one is made only where none is configured (tests)."""
+    bounded_batches(spark)
     at = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not at:
         at = getattr(spark.sparkContext, "_llm_shared", None) or f"file://{tempfile.mkdtemp(prefix='llm-')}"
@@ -36,10 +48,10 @@ def table_path(spark: SparkSession, name: str) -> str:
     return path
 
 
-def cut(df: DataFrame, name: str, codec: str = "zstd", gc: bool = False) -> DataFrame:
+def cut(df: DataFrame, name: str, codec: str = "zstd", clean: bool = False) -> DataFrame:
     """Writes df to the shared folder and reads it back: lineage ends here and no executor's loss can undo it.
 
-    gc: lets the driver forget the shuffle files of the finished job at once, which frees the executors' disks.
+    clean: lets the driver forget the shuffle files of the finished job at once, which frees the executors' disks.
     """
     spark = df.sparkSession
     path = table_path(spark, name)
@@ -47,7 +59,7 @@ def cut(df: DataFrame, name: str, codec: str = "zstd", gc: bool = False) -> Data
     if codec == "zstd":
         writer = writer.option("parquet.compression.codec.zstd.level", "1")  # read once or twice, soon
     writer.parquet(path)
-    if gc:
+    if clean:
         spark.sparkContext._jvm.System.gc()
     return spark.read.schema(df.schema).parquet(path)
 
@@ -76,6 +88,14 @@ def without(df: DataFrame, key: str, gone: DataFrame) -> DataFrame:
     return concerned(df, [F.col(key)], gone, [c], anti=True).unionByName(some.join(gone, some[key] == gone[c], "left_anti"))
 
 
+def tidy() -> None:
+    """Gives memory that a worker has freed back to the machine: workers live on between tasks."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such call
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
 # ---------------------------------------------------------------------------------------------
 # Arrow text columns as flat byte buffers
 

@@ -23,14 +23,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .shared import cut, text_runs
+from .shared import cut, text_runs, tidy
 
 #: End-of-document id.
 END = 1
 #: Entries that a worker's memory of encoded stretches holds before it starts afresh.
-MEMO = 500_000
+MEMO = 600_000
 #: Text bytes that are encoded at once.
-RUN_BYTES = 6 << 20
+RUN_BYTES = 4 << 20
 #: Ids in a block, about.
 BLOCK_IDS = 1 << 20
 
@@ -117,7 +117,7 @@ class Encoder:
     a time, parted by blanks: a piece's last id is the next one that ends a word. Any other goes to the tokenizer as it is.
     """
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, memo: int = MEMO):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # tasks fill the cores already
         from tokenizers import Tokenizer
 
@@ -135,7 +135,7 @@ class Encoder:
         if ends:
             for token, i in self.model.get_vocab(with_added_tokens=True).items():
                 self.ends_word[i] = token.endswith(ends)
-        self.known = Memo(MEMO)
+        self.known = Memo(memo)
 
     def _encode_pieces(self, pieces: list[bytes]) -> None:
         known = self.known.young
@@ -185,27 +185,31 @@ class Encoder:
         return [b"".join(itemgetter(*s)(known)) if len(s) > 1 else b"".join([known[w] for w in s]) for s in split]
 
 
-_encoders: dict[str, Encoder] = {}
+_encoders: dict[tuple[str, int], Encoder] = {}
 
 
-def encoder(path: str) -> Encoder:
-    if path not in _encoders:
-        _encoders[path] = Encoder(path)
-    return _encoders[path]
+def encoder(path: str, memo: int = MEMO) -> Encoder:
+    if (path, memo) not in _encoders:
+        _encoders.clear()
+        _encoders[path, memo] = Encoder(path, memo)
+    return _encoders[path, memo]
 
 
 #: What a row of encoded output is: a document, or a task's counts of ids.
 DOCUMENT, COUNTS = 0, 1
 
 
-def encoded(docs: DataFrame, tokenizer_path: str, end: int = END) -> DataFrame:
+def encoded(docs: DataFrame, tokenizer_path: str, end: int = END, memo: int = MEMO, keep: bool = True) -> DataFrame:
     """Rows of two kinds. DOCUMENT: doc_id, n_tokens and ids (binary, little-endian, 16 bits where all fit, else 32; wide tells which).
-    COUNTS: once a task, ids holds how often each id occurred in the task's documents (64 bits each). Null text: the end id alone."""
+    COUNTS: once a task, ids holds how often each id occurred in the task's documents (64 bits each). Null text: the end id alone.
+
+    memo: stretches that a worker remembers. keep: whether it does so beyond a task, for the next one.
+    """
     tail = np.array([end], "<u4").tobytes()
     names = ["kind", "doc_id", "n_tokens", "wide", "ids"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = encoder(tokenizer_path)
+        enc = encoder(tokenizer_path, memo)
         total = np.zeros(0, np.int64)
         for b in batches:
             ids = b.column("doc_id")
@@ -234,6 +238,10 @@ def encoded(docs: DataFrame, tokenizer_path: str, end: int = END) -> DataFrame:
                     names=names,
                 )
         yield pa.RecordBatch.from_arrays([pa.array([COUNTS], pa.int32()), pa.array([None], pa.int64()), pa.array([0], pa.int64()), pa.array([True]), pa.array([total.astype("<i8").tobytes()], pa.binary())], names=names)
+        if not keep:
+            del enc
+            _encoders.clear()
+            tidy()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "kind int, doc_id long, n_tokens long, wide boolean, ids binary")
 
@@ -259,14 +267,14 @@ def id_counts(tokens: DataFrame) -> DataFrame:
     return tokens.where(F.col("kind") == COUNTS).select("ids").mapInArrow(run, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
 
 
-def write(docs: DataFrame, tokenizer_path: str, path: str, end: int = END, parts: int | None = None) -> np.ndarray:
+def write(docs: DataFrame, tokenizer_path: str, path: str, end: int = END, parts: int | None = None, memo: int = MEMO, keep: bool = True) -> np.ndarray:
     """Encodes docs into the binary format under path; returns the id of each rank (bounded by the vocabulary).
 
     Blocks are in ascending doc_id order: part by part, and within a part by block number. Rows that repeat a doc_id stand
     one after another. An empty table gives no block.
     """
     spark = docs.sparkSession
-    tokens = cut(encoded(docs, tokenizer_path, end), "token-ids", codec="lz4")
+    tokens = cut(encoded(docs, tokenizer_path, end, memo, keep), "token-ids")
     counts = id_counts(tokens).collect()  # one row for each id in use, at most the vocabulary
     of_rank = np.array([r["id"] for r in sorted(counts, key=lambda r: (-r["n"], r["id"]))], np.uint32)
     rank_of = np.zeros(int(of_rank.max()) + 1 if len(of_rank) else 1, np.uint32)
