@@ -15,7 +15,7 @@ from __future__ import annotations
 import hashlib
 import re
 from bisect import bisect_left
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -74,6 +74,9 @@ class Tests:
         return cls(items, screens)
 
 
+_OUT = "doc_id long, n_words long, items array<string>, starts array<int>, lengths array<int>"
+
+
 class SuffixArray:
     """Sorted word suffixes of one shard, for search of test suffixes.
 
@@ -143,12 +146,11 @@ def _scan(batch: pa.RecordBatch, tests: Tests, window: int) -> Iterator[tuple[in
             yield run.lo + r, int(first[r + 1] - first[r]), hits.get(r, [])
 
 
-_OUT = "doc_id long, n_words long, items array<string>, starts array<int>, lengths array<int>"
-
-
-def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES, finish: Callable | None = None, schema: str = _OUT) -> DataFrame:
     """Per document: doc_id, n_words and the windows of test items that occur in it (items, starts, lengths), side by side.
 
+    finish: makes other rows, of this schema, from batches of those; it runs in the scan itself if there is one block.
+
     Null text has no words, null or wordless items never match, an empty table on either side gives no match. Rows that
     repeat a doc_id stay rows of their own while one block of items suffices; they are merged by id beyond it.
     """
@@ -179,11 +181,17 @@ def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_b
                     names=["doc_id", "n_words", "items", "starts", "lengths"],
                 )
 
-        got = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(scan, _OUT)
+        if finish is not None and blocks == 1:
+            step = lambda batches, scan=scan: finish(scan(batches))
+        else:
+            step = scan
+        got = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(step, schema if step is not scan else _OUT)
         found = got if found is None else found.unionAll(got)
     if blocks > 1:
         flat = lambda c: F.flatten(F.collect_list(c)).alias(c)  # noqa: E731  bounded by one document's matches
         found = found.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), flat("items"), flat("starts"), flat("lengths"))
+        if finish is not None:
+            found = found.mapInArrow(finish, schema)
     return found
 
 
@@ -208,8 +216,8 @@ def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def report(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """Per document: doc_id, n_words, n_hit, n_items, items_sha256, contaminated (a twentieth of its words or more are hit)."""
-    return matches(docs, benchmark, window, block_bytes).mapInArrow(
-        _digest, "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"
+    return matches(
+        docs, benchmark, window, block_bytes, _digest, "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"
     )
 
 

@@ -55,7 +55,8 @@ def cut(df: DataFrame, name: str, codec: str = "zstd", clean: bool = False) -> D
     """
     spark = df.sparkSession
     path = table_path(spark, name)
-    writer = df.write.option("compression", codec)
+    # small row groups: a writer holds one in memory
+    writer = df.write.option("compression", codec).option("parquet.block.size", str(16 << 20))
     if codec == "zstd":
         writer = writer.option("parquet.compression.codec.zstd.level", "1")  # read once or twice, soon
     writer.parquet(path)
