@@ -12,6 +12,10 @@ from relinfer.llm import decontaminate, language, mixing, near_duplicates, token
 from relinfer.llm.shared import table_path
 
 
+#: Stretches that a worker of the last stage remembers; workers are shared with the other stages, and forget at a task's end.
+MEMO = 100_000
+
+
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a language (no text or no letter) go."""
     return language.accepted(docs)
@@ -37,7 +41,7 @@ def token_output(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
     from relinfer import _tokenizer_assets
 
     path = table_path(spark, "pipeline-tokens")
-    of_rank = tokens.write(docs, str(_tokenizer_assets.path("word_bpe_49k.json")), path)
+    of_rank = tokens.write(docs, str(_tokenizer_assets.path("word_bpe_49k.json")), path, memo=MEMO, keep=False)
     return tokens.read(spark, path, of_rank)
 
 
