@@ -21,10 +21,10 @@ from .operators.relational import Relation, relational_infer
 from .operators.sqlext import sql_infer
 from .operators.udfs import register_functions
 from .plans.cost import VARIANTS, choose_variant, estimate_cost, qualitative_matrix, relational_rows
-from .plans.models import Model, bias, from_layer_weights, make_dense, make_lstm, perceptron, weight, xor
+from .plans.models import Model, from_layer_weights, make_dense, make_lstm, perceptron, xor
 from .plans.spec import edge_count, param_count
 from .plans.sqlgen import generate_sql
-from .sources.edges import ModelTable, check_edges, edge_arrays, of_model, prune_columns, to_edges
+from .sources.edges import ModelTable, check_edges, of_model, to_edges
 from .sources.facts import load, replicate, with_row_id
 from .streaming.scoring import drain, stream_events, stream_infer, stream_relational, stream_series, windowed
 
@@ -682,6 +682,3 @@ def variant_choice(s: SparkSession, d: str) -> DataFrame:
 @query("qualitative_matrix")
 def qualitative(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame(qualitative_matrix(), "criterion string, variant string, grade string")
-
-
-__all__ = ["QUERIES", "ORACLES", "bias", "weight", "edge_arrays", "prune_columns"]
