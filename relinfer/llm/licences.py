@@ -12,10 +12,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .near_duplicates import _KEEP, _ROWS, document_frequencies, idf_table, shingles, weights
+from .near_duplicates import _ROWS, document_frequencies, idf_table, shingles, weights
 from .shared import cut, text_runs
 
 #: Notices of common licences, as fixed values.
