@@ -2,7 +2,8 @@
 
 Every document gets a key that its id's hash fixes. Within a source the documents stand in key order, and the mix takes
 whole rounds over the source (epochs) and then, from the start of that order, what is left of the source's target; the
-document at the cut gives only the words up to it. Reruns agree because keys depend on nothing but ids.
+document at the cut gives only the words up to it. Reruns agree because keys depend on nothing but ids; documents without
+an id stand behind the others of their source, in the order of their texts' hashes.
 
 A running sum over a whole source would put it all into one task. Keys are spread evenly over 64 bits, so each source is
 ranged into slices of equal key width instead; slice totals are summed first (small), then each slice sums its own rows.
@@ -24,6 +25,11 @@ def word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit("[^\\x20\\x09-\\x0D]+")), F.lit(0)).cast("long")
 
 
+def _text_key(doc_id: Column, text: Column) -> Column:
+    """What tells rows without an id apart; null for those with one."""
+    return F.when(doc_id.isNull(), F.md5(F.coalesce(text, F.lit("")).cast("binary")))
+
+
 def _named(source: Column) -> Column:
     """A source's key for equi-joins, distinct for null."""
     return F.coalesce(F.concat(F.lit("="), source), F.lit("-"))
@@ -61,50 +67,63 @@ def source_targets(totals: DataFrame, weights: tuple[float, ...], share: float,
 
 
 def mix(docs: DataFrame, weights: tuple[float, ...] = (3, 1, 2), share: float = 1.5, most: float = 2.0) -> DataFrame:
-    """One row per document: doc_id, source, size, source_size, target, taken.
+    """One row per document: doc_id, text_key, source, size, source_size, target, taken.
 
     Null text has size 0; null source is a source of its own, the last. Rows that repeat an id are rows of their own
-    (their order among each other follows size). An empty table gives no rows. Other columns are ignored.
+    (their order among each other follows size), and so are rows without an id: text_key, a hash of the text, tells these
+    apart and is null for all others. An empty table gives no rows. Other columns are ignored.
     """
-    base = cut(docs.select("doc_id", "source", word_count(F.col("text")).alias("size")), "mix-sizes")
-    by_source = base.groupBy("source").agg(F.sum("size").cast("long").alias("source_size"), F.count("*").alias("n"))
+    sizes = docs.select("doc_id", _text_key(F.col("doc_id"), F.col("text")).alias("text_key"), "source", word_count(F.col("text")).alias("size"))
+    # rows alike in all of these are one row until the end: however many there are, no slice grows by them
+    base = cut(sizes.groupBy("doc_id", "text_key", "source", "size").agg(F.count("*").alias("copies")), "mix-sizes")
+    words = F.col("size") * F.col("copies")
+    by_source = base.groupBy("source").agg(F.sum(words).cast("long").alias("source_size"), F.count("*").alias("n"))
     targets = source_targets(by_source, weights, share, most)
     # one row a source; Spark broadcasts it only if the written table's size allows
     facts = cut(targets.select(_named(F.col("source")).alias("s"), "source_size", "target", "slices"), "mix-targets")
 
-    digest = F.md5(F.col("doc_id").cast("string"))
+    behind = F.when(F.col("doc_id").isNull(), F.col("slices")).otherwise(F.lit(0))
     keyed = (
         base.withColumn("s", _named(F.col("source")))
         .join(facts, "s")
-        .withColumn("key", digest)
+        .withColumn("key", F.coalesce(F.md5(F.col("doc_id").cast("string")), F.col("text_key")))
         # 32 leading bits of the key times the number of slices, shifted down: slices of equal width, in key order
-        .withColumn("slice", F.shiftright(F.conv(F.substring("key", 1, 8), 16, 10).cast("long") * F.col("slices"), 32))
+        .withColumn("slice", behind + F.shiftright(F.conv(F.substring("key", 1, 8), 16, 10).cast("long") * F.col("slices"), 32))
     )
-    sums = keyed.groupBy("s", "slice").agg(F.sum("size").alias("slice_size"))
+    sums = keyed.groupBy("s", "slice").agg(F.sum(words).alias("slice_size"))
     upto = Window.partitionBy("s").orderBy("slice").rowsBetween(Window.unboundedPreceding, -1)
     begins = sums.select("s", "slice", F.coalesce(F.sum("slice_size").over(upto), F.lit(0)).alias("slice_begin"))
     inside = Window.partitionBy("s", "slice").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
-    placed = keyed.withColumn("in_slice", F.coalesce(F.sum("size").over(inside), F.lit(0))).join(begins, ["s", "slice"])
+    placed = keyed.withColumn("in_slice", F.coalesce(F.sum(words).over(inside), F.lit(0))).join(begins, ["s", "slice"])
+    # every copy again, in two steps so that no list is long
+    hundreds = placed.withColumn("hundred", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("copies") - 1) / 100))))
+    last = F.least(F.col("copies") - 1, F.col("hundred") * 100 + 99)
+    every = hundreds.withColumn("nth", F.explode(F.sequence(F.col("hundred") * 100, last)))
     goal = F.floor("target")
     rounds = F.when(F.col("source_size") > 0, F.floor(goal / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
     rest = goal - rounds * F.col("source_size")
-    part = F.greatest(F.lit(0), F.least(F.col("size"), rest - F.col("slice_begin") - F.col("in_slice")))
-    return placed.select(
-        "doc_id", "source", "size", "source_size", "target", (rounds * F.col("size") + part).cast("long").alias("taken")
+    begin = F.col("slice_begin") + F.col("in_slice") + F.col("nth") * F.col("size")
+    part = F.greatest(F.lit(0), F.least(F.col("size"), rest - begin))
+    return every.select(
+        "doc_id", "text_key", "source", "size", "source_size", "target", (rounds * F.col("size") + part).cast("long").alias("taken")
     )
 
 
 def apply_mix(docs: DataFrame, decisions: DataFrame) -> DataFrame:
     """The mixed corpus: every document as often as its words were taken, the last time only as many words as are left.
 
-    Columns are those of docs; n_chars, if there, follows the text. Rows that repeat an id pair up with their decisions in
-    the order of their sizes.
+    Columns are those of docs; n_chars, if there, follows the text. Rows of a source that repeat an id pair up with their
+    decisions in the order of their sizes; rows without an id pair up by source and text.
     """
-    # a list for each id, almost always of one; the join then needs the id alone, as the numbering does
-    lists = decisions.groupBy(F.col("doc_id").alias("w_id")).agg(F.sort_array(F.collect_list(F.struct("size", "taken"))).alias("w"))
-    nth = F.row_number().over(Window.partitionBy("doc_id").orderBy("w_size"))
-    numbered = docs.withColumn("w_size", word_count(F.col("text"))).withColumn("w_nth", nth)
-    both = numbered.join(lists, F.col("doc_id").eqNullSafe(F.col("w_id"))).withColumn("w_taken", F.element_at("w", F.col("w_nth"))["taken"])
+    # told apart by two columns without nulls; the numbering and the join then deal rows out alike
+    who = lambda key: (F.coalesce(F.concat(F.lit("="), F.col("doc_id").cast("string")), F.concat(F.lit("-"), key)), _named(F.col("source")))
+    w_id, w_source = who(F.col("text_key"))
+    # a list for each, almost always of one
+    lists = decisions.where("size > 0").groupBy(w_id.alias("w_id"), w_source.alias("w_source")).agg(F.sort_array(F.collect_list(F.struct("size", "taken"))).alias("w"))
+    nth = F.row_number().over(Window.partitionBy("w_id", "w_source").orderBy("w_size"))
+    w_id, w_source = who(_text_key(F.col("doc_id"), F.col("text")))
+    numbered = docs.withColumns({"w_size": word_count(F.col("text")), "w_id": w_id, "w_source": w_source}).where("w_size > 0").withColumn("w_nth", nth)
+    both = numbered.join(lists, ["w_id", "w_source"]).withColumn("w_taken", F.element_at("w", F.col("w_nth"))["taken"])
     full = F.when(F.col("w_size") > 0, F.floor(F.col("w_taken") / F.col("w_size"))).otherwise(F.lit(0)).cast("int")
     rest = (F.col("w_taken") - full * F.col("w_size")).cast("int")
     pieces = F.explode(F.sequence(F.lit(0), full + F.when(rest > 0, 0).otherwise(-1)))

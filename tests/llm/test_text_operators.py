@@ -1,6 +1,7 @@
 import hashlib
 import random
 import zlib
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -222,6 +223,22 @@ def test_mixing(spark):
     assert mixing.mix(df.limit(0)).count() == 0
 
 
+def test_mixing_without_ids(spark):
+    rng = random.Random(9)
+    rows = [(None if k % 3 == 0 else k, words(rng, rng.randrange(1, 40)), None, rng.choice(["a", "b", None]), 1, "x") for k in range(240)]
+    rows += [(None, "one text many times", None, s, 1, "x") for s in ("a", "b", None) for _ in range(130)] + [(None, None, None, "a", 0, "x"), (None, "", None, "a", 0, "x")]
+    df = spark.createDataFrame(rows, DOC)
+    got = mixing.mix(df).collect()
+    assert Counter((r.doc_id, r.source, r.size) for r in got) == Counter((r[0], r[3], len((r[1] or "").split())) for r in rows)
+    taken, target = Counter(), {r.source: r.target for r in got}
+    for r in got:
+        taken[r.source] += r.taken
+    assert all(abs(taken[s] - target[s]) <= 1 for s in target)
+    mixed = mixing.apply_mix(df, mixing.mix(df.repartition(5)))
+    sums = {r.source: r.n for r in mixed.groupBy("source").agg(F.sum(mixing.word_count(F.col("text"))).alias("n")).collect()}
+    assert sums == taken
+
+
 # ---- tokens
 
 
