@@ -144,6 +144,38 @@ def test_licence_cosine_is_exact(spark):
         assert got[k] == pytest.approx((x[1][i] * t[1][j]).sum() / np.linalg.norm(x[1]) / np.linalg.norm(t[1]), rel=1e-5)
 
 
+def test_licences_in_full_texts_and_headers(spark):
+    full = {p.stem: p.read_text() for p in licences.TEXTS.glob("*.txt")}
+    rng, files, want = random.Random(12), [], []
+
+    def add(name, text):
+        files.append((len(files), f"r{len(files)}/x", text))
+        want.append(name)
+
+    for name, text in full.items():
+        add(name, "Copyright 2020 Someone and others\n\n" + text)
+    for name, text in licences.HEADERS:
+        w = text.split()
+        add(name, words(rng, 60, 3000) + "\n" + "".join(f"# {' '.join(w[k : k + 9])}\n" for k in range(0, len(w), 9)) + words(rng, 300, 3000))
+    for name, text in licences.TEMPLATES.items():
+        add(name, f"Copyright 2020 X. {text} " + words(rng, 200, 3000))
+    for _ in range(150):
+        add(None, words(rng, 120, 3000))
+    df = spark.createDataFrame(files, "file_id long, path string, text string")
+    got = {r.file_id: r.own_licence for r in licences.notices(df).collect()}
+    assert [got[k] for k in range(len(files))] == want
+
+
+def test_best_stretch_equals_brute_force():
+    rng = np.random.default_rng(6)
+    for n, length in ((40, 7), (5, 9), (1, 1), (30, 30)):
+        h = rng.integers(0, 9, n).astype(np.uint64)
+        idf, t = rng.uniform(1, 3, 9), rng.uniform(0, 1, 9) * (np.arange(9) % 2)
+        stretches = [np.bincount(h[k : k + length].astype(int), minlength=9) * idf for k in range(max(1, n - length + 1))]
+        want = max((v * t).sum() / np.linalg.norm(v) for v in stretches)
+        assert licences.best_stretch(h, idf[h.astype(int)], t[h.astype(int)], length) == pytest.approx(want)
+
+
 def test_pages_text(spark):
     html = "<html><head><title>T</title><script>var t='</p>';</script></head><body><p>Released under<b> the</b> MIT License.</p><!-- x --><li>a</li></body>"
     df = spark.createDataFrame([(1, "HTTPS://Host.Example/en/5/?q=1#f", html), (2, None, None)], "page_id long, url string, html string")
