@@ -1,6 +1,8 @@
 """Near-duplicate documents: consistent weighted sampling over TF-IDF word shingles, banded, verified by weighted Jaccard.
 
-1. Document frequencies of all shingles of the corpus are counted in 2^20 hashed counters, a table of a fixed size.
+1. Document frequencies are counted for every shingle hash by itself. Texts are packed into blocks; each block sends its
+   distinct shingle hashes, with their counts, to ranges of the hash space (about 4 million entries each, so their number grows with
+   the corpus), and gets back how many documents of the corpus have them. No table of all shingles is held anywhere.
 2. Each document's shingles get the weight tf * idf; 56 improved consistent weighted samples (Ioffe) of them are drawn from
    fixed tables of random variates, and 14 bands of 4 samples are the keys of its candidates.
 3. Documents with equal weighted shingles form a class; from here on one row stands for a class, however large.
@@ -8,12 +10,13 @@
    then only pairs of a bucket in different components are left to compare. A group of copies so costs its size, no square.
 5. A first pair that agrees in too few samples is left out (at similarity 0.8 that is five standard deviations off). The pairs
    across components are screened by total weights, which bound the similarity, and by the 256 lowest ranked elements of either
-   set (exponential ranks by weight), whose estimate is four standard deviations off. Every other pair is verified from the
-   texts by exact weighted Jaccard. Verified links give the components.
+   set (exponential ranks by weight), whose estimate is four standard deviations off. Every other pair is verified from all
+   shingles by exact weighted Jaccard. Verified links give the components.
 """
 
 from __future__ import annotations
 
+import uuid
 import zlib
 from collections.abc import Iterator
 
@@ -24,7 +27,7 @@ from pyspark.sql import functions as F
 
 from .components import components
 from .decontaminate import SMALL_CODES, WORD_BYTES
-from .shared import U64, Rolling, Texts, bounded_batches, codes, concerned, cut, mix, text_runs, tidy, without, word_bounds
+from .shared import U64, Rolling, Texts, bounded_batches, codes, concerned, cut, mix, table_path, text_runs, tidy, without, word_bounds
 
 SHINGLE = 5
 THRESHOLD = 0.8
@@ -37,8 +40,10 @@ AGREE = 30
 AGREE_ACROSS, APART, HEAD, HEAD_LEAST, WHOLE_LEAST = 33, 15, 256, 0.68, 0.73
 #: Weights in steps, from the lightest.
 LIGHTEST, STEP = 0.06, 1.1
-#: Bits of the table of hashed document frequencies.
+#: Bits of a table of hashed document frequencies, for small vocabularies.
 DF_BITS = 20
+#: Bytes of text in one block, entries in one range of hashes that is counted at once, and shingles in one vectorised step.
+BLOCK_BYTES, RANGE_ENTRIES, STEP_SHINGLES = 1 << 20, 1 << 22, 1 << 17
 #: Counters in one piece of that table, as it travels.
 _PIECE = 1 << 12
 #: Bits of a shingle's hash that are kept, and rows of a run (their product fills 64 bits).
@@ -132,34 +137,136 @@ def weighted_samples(h: np.ndarray, w: np.ndarray, begin: np.ndarray) -> np.ndar
     return out
 
 
+def blocks(docs: DataFrame) -> DataFrame:
+    """Texts in blocks, compressed: block, size (bytes of text), ids of its documents, off (where their texts begin), text."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for t in text_runs(b.column("text"), limit=BLOCK_BYTES, rows=_ROWS):
+                ids = b.column("doc_id").slice(t.lo, t.hi - t.lo)
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        pa.array([uuid.uuid4().int >> 65], pa.int64()),
+                        pa.array([len(t.buf)], pa.int64()),
+                        pa.ListArray.from_arrays(pa.array([0, len(ids)], pa.int32()), pa.concat_arrays([ids])),
+                        pa.array([t.off.tobytes()], pa.binary()),
+                        pa.array([pa.compress(t.buf.tobytes(), "zstd", asbytes=True)], pa.binary()),
+                    ],
+                    names=["block", "size", "ids", "off", "text"],
+                )
+
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where(F.col("text").isNotNull())
+    return texts.mapInArrow(run, "block long, size long, ids array<long>, off binary, text binary")
+
+
+def _unpacked(size: int, off: bytes, text: bytes) -> Texts:
+    at = np.frombuffer(off, np.int64)
+    return Texts(np.frombuffer(pa.decompress(text, size, "zstd"), np.uint8) if size else np.zeros(0, np.uint8), at, 0, len(at) - 1)
+
+
+def block_frequencies(laid: DataFrame, entries: int, shingle: int) -> DataFrame:
+    """block, df: the document frequencies of each block's distinct hashes in their order, a list of (range, counts)."""
+    bits = max(0, (max(1, entries // RANGE_ENTRIES) - 1).bit_length())
+
+    def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for block, *packed in zip(*(b.column(c).to_pylist() for c in ("block", "size", "off", "text")), strict=True):
+                distinct, here = np.unique(shingles(_unpacked(*packed), shingle)[1], return_counts=True)
+                if not len(distinct):
+                    continue
+                part = (distinct >> U64(_KEEP - bits)).astype(np.int64)
+                at = np.append(np.flatnonzero(np.append(True, part[1:] != part[:-1])), len(part))
+                cols = [[x[i:j].tobytes() for i, j in zip(at[:-1], at[1:], strict=True)] for x in (distinct, here.astype(np.int32))]
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array([block] * (len(at) - 1), pa.int64()), pa.array(part[at[:-1]]), *[pa.array(c, pa.binary()) for c in cols]], names=["block", "part", "h", "here"]
+                )
+        tidy()
+
+    def count(table: pa.Table) -> pa.Table:
+        h, here = (np.frombuffer(b"".join(table.column(c).to_pylist()), kind) for c, kind in (("h", U64), ("here", np.int32)))
+        _, at = np.unique(h, return_inverse=True)
+        df = np.bincount(at, here)[at].astype(np.int32)
+        ends = np.cumsum([len(x.as_buffer()) // 8 for x in table.column("h")])
+        return pa.table({"block": table.column("block"), "part": table.column("part"), "df": pa.array([x.tobytes() for x in np.split(df, ends[:-1])], pa.binary())})
+
+    sent = laid.select("block", "size", "off", "text").mapInArrow(split, "block long, part long, h binary, here binary")
+    return sent.groupBy("part").applyInArrow(count, "block long, part long, df binary").groupBy("block").agg(F.sort_array(F.collect_list(F.struct("part", "df"))).alias("df"))
+
+
+def frequencies(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
+    """One row per document with an id and words: doc_id, h, times, df (its shingles' hashes, occurrences in it, and exact document frequencies over all rows of docs)."""
+    spark = docs.sparkSession
+    path = table_path(spark, "near-blocks")
+    # small row groups, so that as many tasks as texts need read the blocks
+    blocks(docs).write.option("parquet.block.size", str(4 << 20)).parquet(path)
+    laid = spark.read.parquet(path)
+    # a word, and so a shingle, has some six bytes
+    entries = (laid.agg(F.sum("size")).first()[0] or 0) // 6
+    found = cut(block_frequencies(laid, entries, shingle), "near-frequencies", clean=True)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for ids, df, *packed in zip(b.column("ids"), b.column("df"), *(b.column(c).to_pylist() for c in ("size", "off", "text")), strict=True):
+                row, h, times = shingles(_unpacked(*packed), shingle)
+                ends = np.append(np.flatnonzero(row[1:] != row[:-1]) + 1, len(row))
+                counts = np.frombuffer(b"".join(x["df"] for x in df.as_py()), np.int32)
+                df = counts[np.unique(h, return_inverse=True)[1]]
+                edge = pa.array(np.append(0, ends).astype(np.int32) * 4, pa.int32()).buffers()[1]
+                wide = pa.array(np.append(0, ends).astype(np.int32) * 8, pa.int32()).buffers()[1]
+                flat = lambda x, at, n=len(ends): pa.Array.from_buffers(pa.binary(), n, [None, at, pa.py_buffer(x.tobytes())])
+                yield pa.RecordBatch.from_arrays([ids.values.take(pa.array(row[ends - 1])), flat(h, wide), flat(times.astype(np.int32), edge), flat(df, edge)], names=["doc_id", "h", "times", "df"])
+        tidy()
+
+    out = laid.join(found, "block").select("ids", "df", "size", "off", "text").mapInArrow(run, "doc_id long, h binary, times binary, df binary").where("doc_id is not null")
+    out = cut(out, "near-shingles", clean=True)
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+    return out
+
+
+def _flat(column: pa.Array, kind: type) -> tuple[np.ndarray, np.ndarray]:
+    """A binary column's numbers one after another, and where each row's begin."""
+    _, offsets, data = column.buffers()
+    off = np.frombuffer(offsets, np.int32)[column.offset : column.offset + len(column) + 1].astype(np.int64)
+    return np.frombuffer(data, np.uint8)[off[0] : off[-1]].view(kind), (off - off[0]) // np.dtype(kind).itemsize
+
+
+def _sets(b: pa.RecordBatch, n: int) -> Iterator[tuple[int, int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """(first row, row behind the last, hashes, occurrences, idf, where each row begins) of runs of rows of frequencies() over n documents."""
+    if not b.num_rows:
+        return
+    (h, off), (times, _), (df, _) = (_flat(b.column(c), kind) for c, kind in (("h", U64), ("times", np.int32), ("df", np.int32)))
+    lo = 0
+    while lo < b.num_rows:
+        hi = max(lo + 1, int(np.searchsorted(off, off[lo] + STEP_SHINGLES, side="right")) - 1)
+        i, j = off[lo], off[hi]
+        yield lo, hi, h[i:j], times[i:j].astype(np.int64), idf_table(df[i:j], n), off[lo:hi] - i
+        lo = hi
+
+
 _SKETCH = "doc_id long, sig1 long, sig2 long, bands array<long>, samples array<int>, bits long, total double"
 
 
-def sketches(docs: DataFrame, idf: np.ndarray, shingle: int = SHINGLE) -> DataFrame:
-    """doc_id, a signature of the weighted shingles, the keys of the bands, the samples (low 32 bits, and one bit of each). No row for texts without words."""
-    shared = docs.sparkSession.sparkContext.broadcast(idf)
+def sketches(sets: DataFrame, n: int) -> DataFrame:
+    """doc_id, a signature of the weighted shingles, the keys of the bands, the samples (low 32 bits, and one bit of each) for frequencies() over n documents."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for t in text_runs(b.column("text"), limit=1 << 19, rows=_ROWS):
-                row, h, times = shingles(t, shingle)
-                if not len(row):
-                    continue
-                begin = np.flatnonzero(np.append(True, row[1:] != row[:-1]))
-                w = weights(h, times, shared.value)
+            for lo, hi, h, times, idf, begin in _sets(b, n):
+                w = times * idf
                 s = weighted_samples(h, w, begin)
                 element = mix(h * U64(0x9E3779B97F4A7C15) + times.astype(U64))
                 sig1, sig2 = np.add.reduceat(element, begin), np.add.reduceat(mix(element ^ U64(0xA5A5A5A5A5A5A5A5)), begin)
                 bands = np.stack([Rolling(s[:, i : i + BAND_ROWS].reshape(-1)).every(BAND_ROWS)[::BAND_ROWS] for i in range(0, SAMPLES, BAND_ROWS)], axis=1)
                 bit = ((s & U64(1)) << np.arange(SAMPLES, dtype=U64)).sum(axis=1, dtype=U64)
-                n = len(begin)
+                k = hi - lo
                 yield pa.RecordBatch.from_arrays(
                     [
-                        b.column("doc_id").take(pa.array(row[begin] + t.lo)),
+                        b.column("doc_id").slice(lo, k),
                         pa.array(sig1.view(np.int64)),
                         pa.array(sig2.view(np.int64)),
-                        pa.ListArray.from_arrays(pa.array(np.arange(0, n * BANDS + 1, BANDS, dtype=np.int32)), pa.array(np.ascontiguousarray(bands).view(np.int64).reshape(-1))),
-                        pa.ListArray.from_arrays(pa.array(np.arange(0, n * SAMPLES + 1, SAMPLES, dtype=np.int32)), pa.array((s.reshape(-1) & U64(0xFFFFFFFF)).astype(np.uint32).view(np.int32))),
+                        pa.ListArray.from_arrays(pa.array(np.arange(0, k * BANDS + 1, BANDS, dtype=np.int32)), pa.array(np.ascontiguousarray(bands).view(np.int64).reshape(-1))),
+                        pa.ListArray.from_arrays(pa.array(np.arange(0, k * SAMPLES + 1, SAMPLES, dtype=np.int32)), pa.array((s.reshape(-1) & U64(0xFFFFFFFF)).astype(np.uint32).view(np.int32))),
                         pa.array(bit.view(np.int64)),
                         pa.array(np.add.reduceat(w.astype(np.float64), begin)),
                     ],
@@ -167,23 +274,20 @@ def sketches(docs: DataFrame, idf: np.ndarray, shingle: int = SHINGLE) -> DataFr
                 )
         tidy()
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where(F.col("text").isNotNull() & F.col("doc_id").isNotNull()).mapInArrow(run, _SKETCH)
+    return sets.mapInArrow(run, _SKETCH)
 
 
-def heads(docs: DataFrame, idf: np.ndarray, shingle: int = SHINGLE, k: int = HEAD) -> DataFrame:
-    """rep, ids, top, mass: of each text's elements (a shingle that occurs n times is n elements of its idf's weight) the k with the lowest ranks
+def heads(sets: DataFrame, n: int, k: int = HEAD) -> DataFrame:
+    """rep, ids, top, mass: of each document's elements (a shingle that occurs n times is n elements of its idf's weight) the k with the lowest ranks
     -ln(u) / weight, where u is the element's hash as a number from 0 to 1; top is the highest rank, or infinity if these are
-    all; mass is what these estimate of the text's total weight. An id is 26 bits of hash over 6 bits that tell the weight in steps of a tenth."""
-    shared = docs.sparkSession.sparkContext.broadcast(idf)
+    all; mass is what these estimate of the document's total weight. An id is 26 bits of hash over 6 bits that tell the weight in steps of a tenth."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for t in text_runs(b.column("text"), limit=1 << 19, rows=_ROWS):
-                row, h, times = shingles(t, shingle)
-                if not len(row):
-                    continue
+            for lo, hi, h, times, idf, first in _sets(b, n):
+                row = np.repeat(np.arange(hi - lo), np.diff(np.append(first, len(h))))
                 at = np.repeat(np.arange(len(h)), times)
-                w = weights(h, np.ones(len(h)), shared.value).astype(np.float64)[at]
+                w = idf.astype(np.float64)[at]
                 nth = np.arange(len(at)) - np.repeat(np.cumsum(times) - times, times)
                 e = mix(h[at] * U64(0x9E3779B97F4A7C15) + nth.astype(U64))
                 rank = -np.log(((e >> U64(11)).astype(np.float64) + 1) / (1 << 53)) / w
@@ -199,11 +303,11 @@ def heads(docs: DataFrame, idf: np.ndarray, shingle: int = SHINGLE, k: int = HEA
                 rounded = LIGHTEST * STEP ** step.astype(np.float64)
                 mass = np.add.reduceat(rounded / -np.expm1(-rounded * np.repeat(top, np.diff(edge))), edge[:-1])
                 yield pa.RecordBatch.from_arrays(
-                    [b.column("rep").take(pa.array(r[begin] + t.lo)), pa.ListArray.from_arrays(pa.array(edge), pa.array(ids)), pa.array(top), pa.array(mass)],
+                    [b.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(pa.array(edge), pa.array(ids)), pa.array(top), pa.array(mass)],
                     names=["rep", "ids", "top", "mass"],
                 )
 
-    return docs.select(F.col("doc_id").cast("long").alias("rep"), "text").where(F.col("text").isNotNull()).mapInArrow(run, "rep long, ids array<int>, top double, mass double")
+    return sets.mapInArrow(run, "rep long, ids array<int>, top double, mass double")
 
 
 def weighted_jaccard(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> float:
@@ -221,36 +325,38 @@ def vector(text: str, idf: np.ndarray, shingle: int = SHINGLE) -> tuple[np.ndarr
     return np.zeros(0, U64), np.zeros(0)
 
 
-def verified(docs: DataFrame, pairs: DataFrame, idf: np.ndarray, threshold: float, shingle: int = SHINGLE) -> DataFrame:
-    """(a, b, similarity) of the pairs (a, b) that reach the threshold.
+def verified(weighted: DataFrame, n: int, pairs: DataFrame, threshold: float) -> DataFrame:
+    """(a, b, similarity) of the pairs (a, b) that reach the threshold, from frequencies() over n documents.
 
-    A star of pairs about one a is dealt out in groups of about 256 members, each with the centre's text in front; a task
+    A star of pairs about one a is dealt out in groups of about 256 members, each with the centre's shingles in front; a task
     reads its groups as a stream and holds one centre at a time.
     """
-    shared = docs.sparkSession.sparkContext.broadcast(idf)
     stars = pairs.groupBy("a").agg((F.floor(F.count("*") / _STAR) + 1).alias("parts"))
     dealt = pairs.join(stars, "a").withColumn("part", F.pmod(F.xxhash64("b"), F.col("parts"))).select("a", "part", F.col("b").alias("id"))
     sides = dealt.withColumn("member", F.lit(True)).unionAll(dealt.select("a", "part", F.col("a").alias("id")).distinct().withColumn("member", F.lit(False)))
     sides = cut(sides, "near-sides")
-    texts = concerned(docs.select(F.col("doc_id").cast("long").alias("id"), "text"), [F.col("id")], sides, ["id"]).join(sides, "id")
-    dealt_out = texts.repartition("a", "part").sortWithinPartitions("a", "part", "member", "id")
+    rows = concerned(weighted.withColumnRenamed("doc_id", "id"), [F.col("id")], sides, ["id"]).join(sides, "id")
+    dealt_out = rows.repartition("a", "part").sortWithinPartitions("a", "part", "member", "id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         centre, at = None, None
         for b in batches:
             out: list[tuple[int, int, float]] = []
-            for a, part, i, member, text in zip(*(b.column(c).to_pylist() for c in ("a", "part", "id", "member", "text")), strict=True):
+            for a, part, i, member, h, times, df in zip(*(b.column(c).to_pylist() for c in ("a", "part", "id", "member", "h", "times", "df")), strict=True):
+                if not member and at == (a, part):
+                    continue
+                w = np.frombuffer(times, np.int32) * idf_table(np.frombuffer(df, np.int32), n)
+                side = (np.frombuffer(h, U64), w.astype(np.float64))
                 if not member:
-                    if at != (a, part):
-                        centre, at = vector(text, shared.value, shingle), (a, part)
+                    centre, at = side, (a, part)
                     continue
-                s = weighted_jaccard(centre, vector(text, shared.value, shingle))
+                s = weighted_jaccard(centre, side)
                 if s >= threshold:
                     out.append((a, i, s))
             cols = list(zip(*out, strict=True)) or [[], [], []]
             yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.float64())], names=["a", "b", "similarity"])
 
-    return dealt_out.select("a", "part", "id", "member", "text").mapInArrow(run, "a long, b long, similarity double")
+    return dealt_out.select("a", "part", "id", "member", "h", "times", "df").mapInArrow(run, "a long, b long, similarity double")
 
 
 def _agree(x: str, y: str, least: int = AGREE) -> F.Column:
@@ -291,8 +397,9 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     """
     spark: SparkSession = docs.sparkSession
     n = docs.count()
-    idf = idf_table(document_frequencies(docs, shingle=shingle), n)
-    sketch = cut(sketches(docs, idf, shingle), "near-sketches", clean=True)
+    bounded_batches(spark)
+    sets = frequencies(docs, shingle)
+    sketch = cut(sketches(sets, n), "near-sketches", clean=True)
     classes = cut(
         sketch.groupBy("sig1", "sig2").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("samples").alias("samples"), F.first("bits").alias("bits"), F.first("total").alias("total")),
         "near-classes",
@@ -305,13 +412,13 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     members = cut(placed.join(buckets.drop("size"), ["band", "value"]), "near-buckets")
     stars = members.where("rep <> centre").select(F.col("centre").alias("a"), F.col("rep").alias("b")).distinct()
     first = cut(_screened(stars, small), "near-stars")
-    links = cut(verified(docs, first, idf, threshold, shingle).select("a", "b"), "near-links", clean=True)
+    links = cut(verified(sets, n, first, threshold).select("a", "b"), "near-links", clean=True)
 
     label = cut(components(links), "near-labels")
     named = members.join(label.select(F.col("id").alias("rep"), "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
     mixed = named.groupBy("band", "value").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("band", "value")
     left = cut(named.join(mixed, ["band", "value"]).select("band", "value", "rep", "component"), "near-left")
-    fine = cut(heads(concerned(docs, [F.col("doc_id").cast("long")], left, ["rep"]), idf, shingle), "near-heads")
+    fine = cut(heads(concerned(sets, [F.col("doc_id")], left, ["rep"]), n), "near-heads")
     detail = left.join(fine, "rep").join(classes.select("rep", "bands", "samples", "bits", "total"), "rep")
     columns = ("rep", "component", "bands", "samples", "bits", "total", "ids", "top", "mass")
     x = detail.select("band", "value", *[F.col(c).alias(f"x{c}") for c in columns])
@@ -320,7 +427,7 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     second = across.select(F.least("xrep", "yrep").alias("a"), F.greatest("xrep", "yrep").alias("b")).distinct()
     second = cut(second.join(first.select("a", "b"), ["a", "b"], "left_anti"), "near-across")
     if not second.isEmpty():
-        links = cut(links.unionAll(verified(docs, second, idf, threshold, shingle).select("a", "b")), "near-links", clean=True)
+        links = cut(links.unionAll(verified(sets, n, second, threshold).select("a", "b")), "near-links", clean=True)
         label = cut(components(links), "near-labels")
 
     everyone = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where("doc_id is not null").distinct()

@@ -59,6 +59,27 @@ def test_near_duplicates_equal_brute_force(spark):
     assert near_duplicates.groups(df.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("entries", [1 << 22, 64])
+def test_document_frequencies_are_exact(spark, monkeypatch, entries):
+    monkeypatch.setattr(near_duplicates, "RANGE_ENTRIES", entries)
+    monkeypatch.setattr(near_duplicates, "BLOCK_BYTES", 4000)
+    rng = random.Random(21)
+    base = words(rng, 80, 3000)
+    texts = [base + " " + words(rng, 60, 3000) for _ in range(40)] + [words(rng, 100, 3000) for _ in range(40)] + ["one", "a b c d e a b c d e a b c d e", None, ""]
+    df = Counter()
+    sets = []
+    for t in texts:
+        w = (t or "").split()
+        sets.append(Counter(tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))) if w else Counter())
+        df.update(sets[-1].keys())
+    docs = docs_of(spark, texts)
+    got = {r.doc_id: r for r in near_duplicates.frequencies(docs).collect()}
+    assert set(got) == {k for k, s in enumerate(sets) if s}
+    for k, r in got.items():
+        seen = sorted(zip(np.frombuffer(r.times, np.int32).tolist(), np.frombuffer(r.df, np.int32).tolist(), strict=True))
+        assert seen == sorted((n, df[x]) for x, n in sets[k].items())
+
+
 def test_samples_estimate_similarity():
     rng = np.random.default_rng(4)
     h = np.sort(rng.choice(1 << 50, 900, replace=False)).astype(np.uint64)
