@@ -119,11 +119,61 @@ def test_embeddings_equal_brute_force(spark, shard):
     one = rows[0][1]
     rows += [(k + j, one, 0) for j in range(40)] + [(k + 50, [2 * v for v in one], 0), (k + 51, one, None), (k + 52, None, 0), (k + 53, [0.0] * 16, 0), (k + 54, [float("nan")] + one[1:], 0), (k + 55, [None] + one[1:], 0), (k + 56, [], 0), (k + 57, one[:8], 0)]
     df = spark.createDataFrame([(*r, "x") for r in rows], "vec_id long, embedding array<double>, label int, vector string")
-    got = {r.vec_id: tuple(r)[1:] for r in embedding_duplicates.duplicates(df, shard=shard, block=shard).collect()}
+    got = {r.vec_id: tuple(r)[1:] for r in embedding_duplicates.duplicates(df, shard=shard).collect()}
     assert got == brute_embeddings(rows)
     assert embedding_duplicates.duplicates(df.limit(0)).count() == 0
 
 
+def test_ten_thousand_embeddings_with_planted_links(spark):
+    """Groups of near copies, single pairs on both sides of the threshold, and noise: every link is found, none is added."""
+    rng = np.random.default_rng(9)
+    n, dim = 9000, 32
+    x = rng.normal(size=(n, dim))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    away = rng.normal(size=(1000, dim))
+    away -= (away * x[:1000]).sum(1)[:, None] * x[:1000]
+    away /= np.linalg.norm(away, axis=1, keepdims=True)
+    cos = rng.uniform(0.97, 0.99, 1000)[:, None]
+    x = np.concatenate((x, cos * x[:1000] + np.sqrt(1 - cos**2) * away, x[2000] + 0.03 * rng.normal(size=(300, dim)))).astype(np.float32)
+    label = rng.integers(0, 2, len(x))
+    label[n : n + 1000], label[n + 1000 :] = label[:1000], label[2000]
+    u = x.astype(float) / np.linalg.norm(x.astype(float), axis=1, keepdims=True)
+    near = np.concatenate([(u[k : k + 1000] @ u.T >= 0.98) & (label[k : k + 1000, None] == label) for k in range(0, len(u), 1000)])
+    np.fill_diagonal(near, False)
+    a, b = np.nonzero(np.tril(near))
+    want = forest(range(len(x)), zip(a.tolist(), b.tolist(), strict=True))
+    assert len(a) > 5000
+    df = spark.createDataFrame([(k, v.tolist(), int(p)) for k, (v, p) in enumerate(zip(x, label, strict=True))], "vec_id long, embedding array<float>, label int").repartition(8)
+    got = {r.vec_id: r for r in embedding_duplicates.duplicates(df, shard=700).collect()}
+    assert {k: r.n_links for k, r in got.items()} == dict(enumerate(near.sum(1).tolist()))
+    assert {k: r.component_id for k, r in got.items()} == want
+
+
+def test_rows_that_repeat_a_vec_id(spark):
+    one, other = [1.0, 0.0, 0.0], [0.0, 1.0, 0.0]
+    rows = [(1, one, 0), (1, other, 0), (1, None, 0), (2, one, 0), (3, [0.0, 2.0, 0.0], 0), (4, other, 1), (None, one, 0)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
+    got = sorted((tuple(r) for r in embedding_duplicates.duplicates(df).collect()), key=str)
+    assert got == sorted([(1, 1, 1, True), (1, 1, 1, True), (1, 0, 1, True), (2, 1, 1, False), (3, 1, 1, False), (4, 0, 4, True), (None, 0, None, True)], key=str)
+
+
+def test_skipped_cells_hold_nothing_near():
+    """The bounds of angles and middles never rule out a cell with a near point, and do rule out most cells of clustered points."""
+    rng = np.random.default_rng(3)
+    centres = rng.normal(size=(12, 24))
+    x = np.concatenate([c + 0.15 * rng.normal(size=(80, 24)) for c in centres])
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    pivots = x[rng.choice(len(x), 16, replace=False)]
+    cos = x @ pivots.T
+    cell = np.argmax(cos, axis=1)
+    angle = np.arccos(np.clip(cos, -1, 1))[np.arange(len(x)), cell]
+    low, high = (np.array([f(angle[cell == c]) for c in range(16)]) for f in (min, max))
+    between = np.sqrt(np.maximum(0, 2 - 2 * pivots @ pivots.T))
+    to = embedding_duplicates._wanted(cos, between, cell, low, high, 0.98)
+    i, j = np.nonzero(x @ x.T >= 0.98)
+    assert to[i, cell[j]].all() and to.mean() < 0.5
+
+
 def test_graph_search_finds_neighbours():
     x = np.random.default_rng(6).normal(size=(600, 24))
     x /= np.linalg.norm(x, axis=1, keepdims=True)
