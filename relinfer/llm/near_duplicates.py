@@ -26,8 +26,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .components import components
-from .decontaminate import SMALL_CODES, WORD_BYTES
-from .shared import U64, Rolling, Texts, bounded_batches, codes, concerned, cut, mix, table_path, text_runs, tidy, without, word_bounds
+from .decontaminate import SMALL, WORD_BYTES
+from .shared import U64, Rolling, Texts, bounded_batches, codes, concerned, cut, mix, table_path, text_runs, tidy, without, word_bounds, word_codes
 
 SHINGLE = 5
 THRESHOLD = 0.8
@@ -65,7 +65,7 @@ def shingles(t: Texts, shingle: int = SHINGLE) -> tuple[np.ndarray, np.ndarray,
     if not len(starts):
         z = np.zeros(0, np.int64)
         return z, z.astype(U64), z
-    words = Rolling(Rolling(SMALL_CODES[t.buf]).at(starts, ends))
+    words = Rolling(word_codes(SMALL[t.buf], starts, ends))
     h = words.every(shingle)
     row = np.repeat(np.arange(len(first) - 1), np.diff(first))
     inside = row[: len(h)] == row[shingle - 1 :] if len(h) else np.zeros(0, bool)
@@ -138,25 +138,31 @@ def weighted_samples(h: np.ndarray, w: np.ndarray, begin: np.ndarray) -> np.ndar
 
 
 def blocks(docs: DataFrame) -> DataFrame:
-    """Texts in blocks, compressed: block, size (bytes of text), ids of its documents, off (where their texts begin), text."""
+    """Texts in blocks, compressed: block, size (bytes of text), ids and tags (text hashes) of its documents, off (where their texts begin), text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for t in text_runs(b.column("text"), limit=BLOCK_BYTES, rows=_ROWS):
-                ids = b.column("doc_id").slice(t.lo, t.hi - t.lo)
+                n = t.hi - t.lo
+                one = lambda c, t=t, n=n, b=b: pa.ListArray.from_arrays(pa.array([0, n], pa.int32()), pa.concat_arrays([b.column(c).slice(t.lo, n)]))
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array([uuid.uuid4().int >> 65], pa.int64()),
                         pa.array([len(t.buf)], pa.int64()),
-                        pa.ListArray.from_arrays(pa.array([0, len(ids)], pa.int32()), pa.concat_arrays([ids])),
+                        one("doc_id"),
+                        one("tag"),
                         pa.array([t.off.tobytes()], pa.binary()),
                         pa.array([pa.compress(t.buf.tobytes(), "zstd", asbytes=True)], pa.binary()),
                     ],
-                    names=["block", "size", "ids", "off", "text"],
+                    names=["block", "size", "ids", "tags", "off", "text"],
                 )
 
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where(F.col("text").isNotNull())
-    return texts.mapInArrow(run, "block long, size long, ids array<long>, off binary, text binary")
+    return tagged(docs).mapInArrow(run, "block long, size long, ids array<long>, tags array<long>, off binary, text binary")
+
+
+def tagged(docs: DataFrame) -> DataFrame:
+    """doc_id, tag and text of documents with a text; rows that share an id but not the text differ in tag."""
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("tag"), "text").where(F.col("text").isNotNull())
 
 
 def _unpacked(size: int, off: bytes, text: bytes) -> Texts:
@@ -193,8 +199,8 @@ def block_frequencies(laid: DataFrame, entries: int, shingle: int) -> DataFrame:
     return sent.groupBy("part").applyInArrow(count, "block long, part long, df binary").groupBy("block").agg(F.sort_array(F.collect_list(F.struct("part", "df"))).alias("df"))
 
 
-def frequencies(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
-    """One row per document with an id and words: doc_id, h, times, df (its shingles' hashes, occurrences in it, and exact document frequencies over all rows of docs)."""
+def _counted(docs: DataFrame, shingle: int) -> tuple[DataFrame, str]:
+    """Blocks with the document frequencies of their distinct hashes, and the folder of the blocks, which the caller drops."""
     spark = docs.sparkSession
     path = table_path(spark, "near-blocks")
     # small row groups, so that as many tasks as texts need read the blocks
@@ -203,24 +209,42 @@ def frequencies(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
     # a word, and so a shingle, has some six bytes
     entries = (laid.agg(F.sum("size")).first()[0] or 0) // 6
     found = cut(block_frequencies(laid, entries, shingle), "near-frequencies", clean=True)
+    return laid.join(found, "block").select("ids", "tags", "df", "size", "off", "text"), path
+
+
+def _dropped(spark: SparkSession, path: str) -> None:
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+
+
+def _block_sets(b: pa.RecordBatch, shingle: int) -> Iterator[tuple[pa.Array, pa.Array, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """(doc_id, tag, where each document's entries end, hashes, occurrences, document frequencies) of each block's documents with words."""
+    for ids, tags, df, *packed in zip(*(b.column(c) for c in ("ids", "tags", "df")), *(b.column(c).to_pylist() for c in ("size", "off", "text")), strict=True):
+        row, h, times = shingles(_unpacked(*packed), shingle)
+        ends = np.append(np.flatnonzero(row[1:] != row[:-1]) + 1, len(row))
+        counts = np.frombuffer(b"".join(x["df"] for x in df.as_py()), np.int32)
+        which = pa.array(row[ends - 1])
+        yield ids.values.take(which), tags.values.take(which), ends, h, times, counts[np.unique(h, return_inverse=True)[1]]
+
+
+def _packed(x: np.ndarray, ends: np.ndarray) -> pa.Array:
+    """Numbers as one binary value for each document."""
+    edge = np.append(0, ends).astype(np.int32) * x.itemsize
+    return pa.Array.from_buffers(pa.binary(), len(ends), [None, pa.py_buffer(edge.tobytes()), pa.py_buffer(x.tobytes())])
+
+
+def frequencies(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
+    """One row per document with an id and words: doc_id, h, times, df (its shingles' hashes, occurrences in it, and exact document frequencies over all rows of docs)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for ids, df, *packed in zip(b.column("ids"), b.column("df"), *(b.column(c).to_pylist() for c in ("size", "off", "text")), strict=True):
-                row, h, times = shingles(_unpacked(*packed), shingle)
-                ends = np.append(np.flatnonzero(row[1:] != row[:-1]) + 1, len(row))
-                counts = np.frombuffer(b"".join(x["df"] for x in df.as_py()), np.int32)
-                df = counts[np.unique(h, return_inverse=True)[1]]
-                edge = pa.array(np.append(0, ends).astype(np.int32) * 4, pa.int32()).buffers()[1]
-                wide = pa.array(np.append(0, ends).astype(np.int32) * 8, pa.int32()).buffers()[1]
-                flat = lambda x, at, n=len(ends): pa.Array.from_buffers(pa.binary(), n, [None, at, pa.py_buffer(x.tobytes())])
-                yield pa.RecordBatch.from_arrays([ids.values.take(pa.array(row[ends - 1])), flat(h, wide), flat(times.astype(np.int32), edge), flat(df, edge)], names=["doc_id", "h", "times", "df"])
+            for ids, _, ends, h, times, df in _block_sets(b, shingle):
+                yield pa.RecordBatch.from_arrays([ids, _packed(h, ends), _packed(times.astype(np.int32), ends), _packed(df, ends)], names=["doc_id", "h", "times", "df"])
         tidy()
 
-    out = laid.join(found, "block").select("ids", "df", "size", "off", "text").mapInArrow(run, "doc_id long, h binary, times binary, df binary").where("doc_id is not null")
-    out = cut(out, "near-shingles", clean=True)
-    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+    joined, path = _counted(docs, shingle)
+    out = cut(joined.mapInArrow(run, "doc_id long, h binary, times binary, df binary").where("doc_id is not null"), "near-shingles", clean=True)
+    _dropped(docs.sparkSession, path)
     return out
 
 
@@ -231,38 +255,43 @@ def _flat(column: pa.Array, kind: type) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(data, np.uint8)[off[0] : off[-1]].view(kind), (off - off[0]) // np.dtype(kind).itemsize
 
 
-def _sets(b: pa.RecordBatch, n: int) -> Iterator[tuple[int, int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
-    """(first row, row behind the last, hashes, occurrences, idf, where each row begins) of runs of rows of frequencies() over n documents."""
+def _sets(b: pa.RecordBatch, n: int, shingle: int) -> Iterator[tuple[int, int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """(first row, row behind the last, hashes, occurrences, idf, where each row begins) of runs of rows of weighed_texts() over n documents."""
     if not b.num_rows:
         return
-    (h, off), (times, _), (df, _) = (_flat(b.column(c), kind) for c, kind in (("h", U64), ("times", np.int32), ("df", np.int32)))
-    lo = 0
-    while lo < b.num_rows:
-        hi = max(lo + 1, int(np.searchsorted(off, off[lo] + STEP_SHINGLES, side="right")) - 1)
-        i, j = off[lo], off[hi]
-        yield lo, hi, h[i:j], times[i:j].astype(np.int64), idf_table(df[i:j], n), off[lo:hi] - i
-        lo = hi
+    df, off = _flat(b.column("df"), np.int32)
+    for t in text_runs(b.column("text"), limit=STEP_SHINGLES * 6, rows=_ROWS):
+        _, h, times = shingles(t, shingle)
+        yield t.lo, t.hi, h, times, idf_table(df[off[t.lo] : off[t.hi]], n), off[t.lo : t.hi] - off[t.lo]
+
 
+_SKETCH = "doc_id long, tag long, df binary, sig1 long, sig2 long, bands array<long>, samples array<int>, bits long, total double"
 
-_SKETCH = "doc_id long, sig1 long, sig2 long, bands array<long>, samples array<int>, bits long, total double"
 
+def sketches(docs: DataFrame, n: int, shingle: int = SHINGLE) -> DataFrame:
+    """One row per document with an id and words, of n: doc_id, tag, df (of its shingles, in the order of their hashes), a signature
+    of the weighted shingles, the keys of the bands, the samples (low 32 bits, and one bit of each), the total weight.
 
-def sketches(sets: DataFrame, n: int) -> DataFrame:
-    """doc_id, a signature of the weighted shingles, the keys of the bands, the samples (low 32 bits, and one bit of each) for frequencies() over n documents."""
+    Shingles themselves are not kept: they are eight bytes for each word, and come again from a text when they are needed.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for lo, hi, h, times, idf, begin in _sets(b, n):
-                w = times * idf
+            for ids, tags, ends, h, times, df in _block_sets(b, shingle):
+                if not len(h):
+                    continue
+                begin, k = np.append(0, ends[:-1]), len(ends)
+                w = times * idf_table(df, n)
                 s = weighted_samples(h, w, begin)
                 element = mix(h * U64(0x9E3779B97F4A7C15) + times.astype(U64))
                 sig1, sig2 = np.add.reduceat(element, begin), np.add.reduceat(mix(element ^ U64(0xA5A5A5A5A5A5A5A5)), begin)
                 bands = np.stack([Rolling(s[:, i : i + BAND_ROWS].reshape(-1)).every(BAND_ROWS)[::BAND_ROWS] for i in range(0, SAMPLES, BAND_ROWS)], axis=1)
                 bit = ((s & U64(1)) << np.arange(SAMPLES, dtype=U64)).sum(axis=1, dtype=U64)
-                k = hi - lo
                 yield pa.RecordBatch.from_arrays(
                     [
-                        b.column("doc_id").slice(lo, k),
+                        ids,
+                        tags,
+                        _packed(df, ends),
                         pa.array(sig1.view(np.int64)),
                         pa.array(sig2.view(np.int64)),
                         pa.ListArray.from_arrays(pa.array(np.arange(0, k * BANDS + 1, BANDS, dtype=np.int32)), pa.array(np.ascontiguousarray(bands).view(np.int64).reshape(-1))),
@@ -270,21 +299,31 @@ def sketches(sets: DataFrame, n: int) -> DataFrame:
                         pa.array(bit.view(np.int64)),
                         pa.array(np.add.reduceat(w.astype(np.float64), begin)),
                     ],
-                    names=["doc_id", "sig1", "sig2", "bands", "samples", "bits", "total"],
+                    names=["doc_id", "tag", "df", "sig1", "sig2", "bands", "samples", "bits", "total"],
                 )
         tidy()
 
-    return sets.mapInArrow(run, _SKETCH)
+    joined, path = _counted(docs, shingle)
+    out = cut(joined.mapInArrow(run, _SKETCH).where("doc_id is not null"), "near-sketches", clean=True)
+    _dropped(docs.sparkSession, path)
+    return out
+
+
+def weighed_texts(docs: DataFrame, sketch: DataFrame, which: DataFrame) -> DataFrame:
+    """which (a column id, and others) with the text of that document and df, the document frequencies of its shingles."""
+    some = concerned(sketch.select(F.col("doc_id").alias("id"), "tag", "df"), [F.col("id")], which, ["id"]).dropDuplicates(["id", "tag"])
+    texts = concerned(tagged(docs), [F.col("doc_id")], which, ["id"]).withColumnsRenamed({"doc_id": "t_id", "tag": "t_tag"})
+    return which.join(some, "id").join(texts, (F.col("id") == F.col("t_id")) & (F.col("tag") == F.col("t_tag"))).drop("t_id", "t_tag", "tag")
 
 
-def heads(sets: DataFrame, n: int, k: int = HEAD) -> DataFrame:
+def heads(weighed: DataFrame, n: int, k: int = HEAD, shingle: int = SHINGLE) -> DataFrame:
     """rep, ids, top, mass: of each document's elements (a shingle that occurs n times is n elements of its idf's weight) the k with the lowest ranks
     -ln(u) / weight, where u is the element's hash as a number from 0 to 1; top is the highest rank, or infinity if these are
     all; mass is what these estimate of the document's total weight. An id is 26 bits of hash over 6 bits that tell the weight in steps of a tenth."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for lo, hi, h, times, idf, first in _sets(b, n):
+            for lo, hi, h, times, idf, first in _sets(b, n, shingle):
                 row = np.repeat(np.arange(hi - lo), np.diff(np.append(first, len(h))))
                 at = np.repeat(np.arange(len(h)), times)
                 w = idf.astype(np.float64)[at]
@@ -303,17 +342,20 @@ def heads(sets: DataFrame, n: int, k: int = HEAD) -> DataFrame:
                 rounded = LIGHTEST * STEP ** step.astype(np.float64)
                 mass = np.add.reduceat(rounded / -np.expm1(-rounded * np.repeat(top, np.diff(edge))), edge[:-1])
                 yield pa.RecordBatch.from_arrays(
-                    [b.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(pa.array(edge), pa.array(ids)), pa.array(top), pa.array(mass)],
+                    [b.column("id").slice(lo, hi - lo), pa.ListArray.from_arrays(pa.array(edge), pa.array(ids)), pa.array(top), pa.array(mass)],
                     names=["rep", "ids", "top", "mass"],
                 )
 
-    return sets.mapInArrow(run, "rep long, ids array<int>, top double, mass double")
+    return weighed.select("id", "text", "df").mapInArrow(run, "rep long, ids array<int>, top double, mass double")
 
 
 def weighted_jaccard(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> float:
     """Sum of lesser over sum of greater weights; each side is (sorted hashes, weights)."""
-    common, i, j = np.intersect1d(a[0], b[0], assume_unique=True, return_indices=True)
-    low = np.minimum(a[1][i], b[1][j]).sum()
+    if not len(a[0]) or not len(b[0]):
+        return float(len(a[0]) == len(b[0]))
+    at = np.minimum(np.searchsorted(a[0], b[0]), len(a[0]) - 1)
+    same = a[0][at] == b[0]
+    low = np.minimum(a[1][at[same]], b[1][same]).sum()
     high = a[1].sum() + b[1].sum() - low
     return float(low / high) if high > 0 else 1.0
 
@@ -325,38 +367,38 @@ def vector(text: str, idf: np.ndarray, shingle: int = SHINGLE) -> tuple[np.ndarr
     return np.zeros(0, U64), np.zeros(0)
 
 
-def verified(weighted: DataFrame, n: int, pairs: DataFrame, threshold: float) -> DataFrame:
-    """(a, b, similarity) of the pairs (a, b) that reach the threshold, from frequencies() over n documents.
+def verified(docs: DataFrame, sketch: DataFrame, n: int, pairs: DataFrame, threshold: float, shingle: int = SHINGLE) -> DataFrame:
+    """(a, b, similarity) of the pairs (a, b) that reach the threshold, from the texts of docs and sketches() of its n rows.
 
-    A star of pairs about one a is dealt out in groups of about 256 members, each with the centre's shingles in front; a task
+    A star of pairs about one a is dealt out in groups of about 256 members, each with the centre's text in front; a task
     reads its groups as a stream and holds one centre at a time.
     """
     stars = pairs.groupBy("a").agg((F.floor(F.count("*") / _STAR) + 1).alias("parts"))
     dealt = pairs.join(stars, "a").withColumn("part", F.pmod(F.xxhash64("b"), F.col("parts"))).select("a", "part", F.col("b").alias("id"))
     sides = dealt.withColumn("member", F.lit(True)).unionAll(dealt.select("a", "part", F.col("a").alias("id")).distinct().withColumn("member", F.lit(False)))
     sides = cut(sides, "near-sides")
-    rows = concerned(weighted.withColumnRenamed("doc_id", "id"), [F.col("id")], sides, ["id"]).join(sides, "id")
-    dealt_out = rows.repartition("a", "part").sortWithinPartitions("a", "part", "member", "id")
+    dealt_out = weighed_texts(docs, sketch, sides).repartition("a", "part").sortWithinPartitions("a", "part", "member", "id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         centre, at = None, None
         for b in batches:
             out: list[tuple[int, int, float]] = []
-            for a, part, i, member, h, times, df in zip(*(b.column(c).to_pylist() for c in ("a", "part", "id", "member", "h", "times", "df")), strict=True):
-                if not member and at == (a, part):
-                    continue
-                w = np.frombuffer(times, np.int32) * idf_table(np.frombuffer(df, np.int32), n)
-                side = (np.frombuffer(h, U64), w.astype(np.float64))
-                if not member:
-                    centre, at = side, (a, part)
-                    continue
-                s = weighted_jaccard(centre, side)
-                if s >= threshold:
-                    out.append((a, i, s))
+            keys = list(zip(*(b.column(c).to_pylist() for c in ("a", "part", "id", "member")), strict=True))
+            for lo, hi, h, times, idf, begin in _sets(b, n, shingle):
+                w, ends = (times * idf).astype(np.float64), np.append(begin, len(h))
+                for (a, part, i, member), x, y in zip(keys[lo:hi], ends[:-1].tolist(), ends[1:].tolist(), strict=True):
+                    if not member:
+                        if at != (a, part):
+                            centre, at = (h[x:y], w[x:y]), (a, part)
+                        continue
+                    s = weighted_jaccard(centre, (h[x:y], w[x:y]))
+                    if s >= threshold:
+                        out.append((a, i, s))
             cols = list(zip(*out, strict=True)) or [[], [], []]
             yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.float64())], names=["a", "b", "similarity"])
+        tidy()
 
-    return dealt_out.select("a", "part", "id", "member", "h", "times", "df").mapInArrow(run, "a long, b long, similarity double")
+    return dealt_out.select("a", "part", "id", "member", "text", "df").mapInArrow(run, "a long, b long, similarity double")
 
 
 def _agree(x: str, y: str, least: int = AGREE) -> F.Column:
@@ -398,8 +440,7 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     spark: SparkSession = docs.sparkSession
     n = docs.count()
     bounded_batches(spark)
-    sets = frequencies(docs, shingle)
-    sketch = cut(sketches(sets, n), "near-sketches", clean=True)
+    sketch = sketches(docs, n, shingle)
     classes = cut(
         sketch.groupBy("sig1", "sig2").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("samples").alias("samples"), F.first("bits").alias("bits"), F.first("total").alias("total")),
         "near-classes",
@@ -412,13 +453,13 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     members = cut(placed.join(buckets.drop("size"), ["band", "value"]), "near-buckets")
     stars = members.where("rep <> centre").select(F.col("centre").alias("a"), F.col("rep").alias("b")).distinct()
     first = cut(_screened(stars, small), "near-stars")
-    links = cut(verified(sets, n, first, threshold).select("a", "b"), "near-links", clean=True)
+    links = cut(verified(docs, sketch, n, first, threshold, shingle).select("a", "b"), "near-links", clean=True)
 
     label = cut(components(links), "near-labels")
     named = members.join(label.select(F.col("id").alias("rep"), "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
     mixed = named.groupBy("band", "value").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("band", "value")
     left = cut(named.join(mixed, ["band", "value"]).select("band", "value", "rep", "component"), "near-left")
-    fine = cut(heads(concerned(sets, [F.col("doc_id")], left, ["rep"]), n), "near-heads")
+    fine = cut(heads(weighed_texts(docs, sketch, left.select(F.col("rep").alias("id")).distinct()), n, shingle=shingle), "near-heads")
     detail = left.join(fine, "rep").join(classes.select("rep", "bands", "samples", "bits", "total"), "rep")
     columns = ("rep", "component", "bands", "samples", "bits", "total", "ids", "top", "mass")
     x = detail.select("band", "value", *[F.col(c).alias(f"x{c}") for c in columns])
@@ -427,7 +468,7 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     second = across.select(F.least("xrep", "yrep").alias("a"), F.greatest("xrep", "yrep").alias("b")).distinct()
     second = cut(second.join(first.select("a", "b"), ["a", "b"], "left_anti"), "near-across")
     if not second.isEmpty():
-        links = cut(links.unionAll(verified(sets, n, second, threshold).select("a", "b")), "near-links", clean=True)
+        links = cut(links.unionAll(verified(docs, sketch, n, second, threshold, shingle).select("a", "b")), "near-links", clean=True)
         label = cut(components(links), "near-labels")
 
     everyone = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where("doc_id is not null").distinct()

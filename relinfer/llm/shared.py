@@ -224,6 +224,34 @@ def word_bounds(t: Texts, is_word: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     return starts, np.flatnonzero(end) + 1, np.searchsorted(starts, t.off)
 
 
+#: Codes of a byte by its place in a word, for the first places; later ones are mixed with the number of places gone by.
+_PLACES = 64
+_AT_PLACE = codes(_PLACES * 256, 31)
+
+
+def word_codes(buf: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """64-bit hashes of words: sums over their bytes of codes that are drawn for each pair of place and byte.
+
+    Unlike a polynomial modulo a power of two, whose value agrees for certain pairs of long words whatever the base, no pattern of
+    letters favours a collision.
+    """
+    if not len(starts):
+        return np.zeros(0, U64)
+    place = np.arange(len(buf), dtype=np.int32)
+    place -= np.repeat(starts.astype(np.int32), np.diff(np.append(starts, len(buf)))) if starts[0] == 0 else np.repeat(np.append(0, starts).astype(np.int32), np.diff(np.concatenate(([0], starts, [len(buf)]))))
+    far = np.flatnonzero(place >= _PLACES)
+    turns = (place[far] >> 6).astype(U64)
+    place &= _PLACES - 1
+    place <<= 8
+    place |= buf
+    terms = _AT_PLACE[place]
+    if len(far):
+        terms[far] = mix(terms[far] ^ (turns * U64(0x9E3779B97F4A7C15)))
+    sums = np.zeros(len(buf) + 1, U64)
+    np.cumsum(terms, out=sums[1:])
+    return mix(sums[ends] - sums[starts])
+
+
 def spaces_excluded() -> np.ndarray:
     """Bytes of words that white space parts: all but 0x20 and 0x09 to 0x0D."""
     w = np.ones(256, bool)
