@@ -50,6 +50,8 @@ _PIECE = 1 << 12
 _KEEP, _ROWS = 50, 1 << 14
 #: Members that one group of verification holds beside its centre.
 _STAR = 256
+#: Classes of one bucket that a task compares with the whole bucket.
+_DEAL = 512
 
 _TABLE = 1 << 16
 _rng = np.random.default_rng(20)
@@ -408,17 +410,20 @@ def _agree(x: str, y: str, least: int = AGREE) -> F.Column:
     return (apart <= SAMPLES - least) & (same >= least)
 
 
+def _apart(x: str, y: str) -> F.Column:
+    """Whether total weights and bits allow that a pair reaches the threshold. Cheap: nearly all pairs of a bucket end here."""
+    c = lambda side, name: F.col(f"{side}{name}")
+    light = F.least(c(x, "total"), c(y, "total")) >= F.greatest(c(x, "total"), c(y, "total")) * (THRESHOLD - 1e-6)
+    return light & (F.bit_count(c(x, "bits").bitwiseXOR(c(y, "bits"))) <= APART)
+
+
 def _near(x: str, y: str) -> F.Column:
-    """Whether a pair, met in the first band that it shares, may reach the threshold: by bits, by total weights, by samples, and last by the
-    weight of what both share among their lowest ranked elements.
+    """Whether a pair may reach the threshold: by samples, and by the weight of what both share among their lowest ranked elements.
 
     An element of weight w is among the lowest ranked of both with probability 1 - exp(-w * top), the lesser top. Its share in
     the elements of the side with that top estimates the share in that side's total.
     """
     c = lambda side, name: F.col(f"{side}{name}")
-    apart = F.bit_count(c(x, "bits").bitwiseXOR(c(y, "bits")))
-    earlier = F.exists(F.slice(F.zip_with(c(x, "bands"), c(y, "bands"), lambda p, q: p == q), F.lit(1), F.col("band")), lambda same: same)
-    light = F.least(c(x, "total"), c(y, "total")) >= F.greatest(c(x, "total"), c(y, "total")) * (THRESHOLD - 1e-6)
     top = F.least(c(x, "top"), c(y, "top"))
     weight = lambda v: F.exp(v.bitwiseAND(F.lit(63)) * float(np.log(STEP))) * LIGHTEST
     common = F.array_intersect(c(x, "ids"), c(y, "ids"))
@@ -427,8 +432,7 @@ def _near(x: str, y: str) -> F.Column:
     lead = lambda name: F.when(c(x, "top") <= c(y, "top"), c(x, name)).otherwise(c(y, name))
     both = F.when(top == float("inf"), plain).otherwise(scaled) / lead("mass") * lead("total")
     least = F.when(top == float("inf"), WHOLE_LEAST).otherwise(HEAD_LEAST)
-    # the cheapest first: most pairs end before arrays are looked at
-    return light & (apart <= APART) & ~earlier & _agree(x, y, AGREE_ACROSS) & (both >= (c(x, "total") + c(y, "total") - both) * least)
+    return both >= (c(x, "total") + c(y, "total") - both) * least
 
 
 def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE) -> DataFrame:
@@ -457,15 +461,19 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
 
     label = cut(components(links), "near-labels")
     named = members.join(label.select(F.col("id").alias("rep"), "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    mixed = named.groupBy("band", "value").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("band", "value")
-    left = cut(named.join(mixed, ["band", "value"]).select("band", "value", "rep", "component"), "near-left")
-    fine = cut(heads(weighed_texts(docs, sketch, left.select(F.col("rep").alias("id")).distinct()), n, shingle=shingle), "near-heads")
-    detail = left.join(fine, "rep").join(classes.select("rep", "bands", "samples", "bits", "total"), "rep")
-    columns = ("rep", "component", "bands", "samples", "bits", "total", "ids", "top", "mass")
-    x = detail.select("band", "value", *[F.col(c).alias(f"x{c}") for c in columns])
-    y = detail.select("band", "value", *[F.col(c).alias(f"y{c}") for c in columns])
-    across = x.join(y, ["band", "value"]).where((F.col("xcomponent") < F.col("ycomponent")) & _near("x", "y"))
-    second = across.select(F.least("xrep", "yrep").alias("a"), F.greatest("xrep", "yrep").alias("b")).distinct()
+    mixed = named.groupBy("band", "value").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).where("lo < hi")
+    mixed = mixed.select("band", "value", F.ceil(F.col("size") / _DEAL).cast("int").alias("deals"))
+    left = cut(named.join(mixed, ["band", "value"]).join(classes.select("rep", "bits", "total"), "rep"), "near-left")
+    # narrow rows first; a large bucket is dealt to several tasks, each of which has one part of it against the whole
+    side = lambda c, deal: left.select("band", "value", deal.alias("deal"), *[F.col(v).alias(f"{c}{v}") for v in ("rep", "component", "bits", "total")])
+    x, y = side("x", F.pmod(F.xxhash64("rep"), F.col("deals")).cast("int")), side("y", F.explode(F.sequence(F.lit(0), F.col("deals") - 1)))
+    met = x.join(y, ["band", "value", "deal"]).where((F.col("xcomponent") < F.col("ycomponent")) & _apart("x", "y")).select(F.col("xrep").alias("a"), F.col("yrep").alias("b")).distinct()
+    met = cut(_screened(met, small, AGREE_ACROSS), "near-met", clean=True)
+    ends = met.select(F.col("a").alias("id")).unionAll(met.select("b")).distinct()
+    fine = cut(heads(weighed_texts(docs, sketch, ends), n, shingle=shingle).join(classes.select("rep", "total"), "rep"), "near-heads")
+    detail = lambda c, key: fine.select(F.col("rep").alias(key), *[F.col(v).alias(f"{c}{v}") for v in ("total", "ids", "top", "mass")])
+    across = met.join(detail("x", "a"), "a").join(detail("y", "b"), "b").where(_near("x", "y"))
+    second = across.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     second = cut(second.join(first.select("a", "b"), ["a", "b"], "left_anti"), "near-across")
     if not second.isEmpty():
         links = cut(links.unionAll(verified(docs, sketch, n, second, threshold, shingle).select("a", "b")), "near-links", clean=True)
@@ -477,10 +485,10 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     return out.select("doc_id", "class_id", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
 
 
-def _screened(pairs: DataFrame, small: DataFrame) -> DataFrame:
+def _screened(pairs: DataFrame, small: DataFrame, least: int = AGREE) -> DataFrame:
     x = small.select(F.col("rep").alias("a"), F.col("samples").alias("xsamples"), F.col("bits").alias("xbits"))
     y = small.select(F.col("rep").alias("b"), F.col("samples").alias("ysamples"), F.col("bits").alias("ybits"))
-    return pairs.join(x, "a").join(y, "b").where(_agree("x", "y")).select("a", "b")
+    return pairs.join(x, "a").join(y, "b").where(_agree("x", "y", least)).select("a", "b")
 
 
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
