@@ -4,10 +4,11 @@ Shared by the byte-level index (`substring_index`) and the word-level trees (`su
 
 A window's anchor is the lowest hash among its short grams, the leftmost on a tie. Equal windows have equal anchors, and
 neighbouring windows mostly share one, so a text falls into segments: runs of windows with one anchor. Round one moves only
-hashes: an anchor that occurs once cannot lie in a repeat and ends here; segments that are equal as a whole need no closer
-look. Round two fetches the text of the distinct segments of each anchor that has several, deals them out by anchor into
-groups of a bounded size and hands each group to an exact index. An anchor whose segments exceed a group is split further,
-by whole windows, down to rows that are counted where they are made, so no anchor is too frequent.
+hashes: an anchor that occurs once cannot lie in a repeat and ends here; of segments that are equal as a whole, by a hash of
+their text and by that of their anchor, one is looked at further. Round two fetches the text of the distinct segments of each
+anchor that has several, deals them out by anchor into groups of a bounded size and hands each group to an exact index. An
+anchor whose segments exceed a group is parted by longer grams, as often as it takes (at last by the whole window, which has
+no two distinct segments): whatever is compared, is compared in the index.
 """
 
 from __future__ import annotations
@@ -17,17 +18,18 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import U64, Rolling, concerned, cut, mix, text_runs
+from .shared import U64, Rolling, Texts, concerned, cut, text_runs
 
 #: Text bytes in a group that one task indexes at a time.
 GROUP_BYTES = 1 << 19
 #: Text bytes that are cut into segments at a time; some twenty arrays of eight bytes a symbol live meanwhile.
 RUN_BYTES = 1 << 19
+#: Bits of a place in a run, where a run has fewer symbols; a longer one takes as many as it needs from its hashes.
 _PLACE_BITS = 28
-_PLACE = U64((1 << _PLACE_BITS) - 1)
 _NO_ID = -(1 << 63)
 
 
@@ -48,7 +50,9 @@ class Segments:
     start: np.ndarray
     n: np.ndarray
     anchor: np.ndarray
-    content: np.ndarray
+    #: First symbol in the run, and the one behind the last.
+    begin: np.ndarray
+    end: np.ndarray
 
 
 def segments(symbols: np.ndarray, first: np.ndarray, window: int, gram: int, sides: bool) -> Segments:
@@ -60,12 +64,13 @@ def segments(symbols: np.ndarray, first: np.ndarray, window: int, gram: int, sid
     count = len(symbols) - window + 1
     if count <= 0:
         z = np.zeros(0, np.int64)
-        return Segments(z, z, z, z, z)
+        return Segments(z, z, z, z, z, z)
     rolled = Rolling(symbols)
     grams = rolled.every(gram)
-    place = np.arange(len(grams), dtype=U64)
-    lowest = sliding_min((grams & ~_PLACE) | place, window - gram + 1)
-    at = (lowest & _PLACE).astype(np.int64)
+    bits = max(_PLACE_BITS, len(grams).bit_length())
+    mask = U64((1 << bits) - 1)
+    lowest = sliding_min((grams & ~mask) | np.arange(len(grams), dtype=U64), window - gram + 1)
+    at = (lowest & mask).astype(np.int64)
     end = np.repeat(first[1:], np.diff(first))[:count]
     valid = np.arange(window, window + count) <= end
     change = np.empty(count, bool)
@@ -85,24 +90,35 @@ def segments(symbols: np.ndarray, first: np.ndarray, window: int, gram: int, sid
         anchor = np.concatenate((rolled.at(a[i] - half, a[i] + gram), rolled.at(a[j], a[j] + window - half)))
         s, e = np.concatenate((s[i], (s + left)[j])), np.concatenate(((s + left)[i], e[j]))
     row = np.searchsorted(first, s, side="right") - 1
-    return Segments(row, s - first[row], e - s, anchor.view(np.int64), rolled.at(s, e - 1 + window).view(np.int64))
+    return Segments(row, s - first[row], e - s, anchor.view(np.int64), s, e - 1 + window)
 
 
 @dataclass
 class Unit:
-    """What a window is made of. symbols: codes of a run's symbols and where each text begins; pieces: the bytes of stretches
-    of one text's symbols; symbol_bytes: a symbol's usual size; sides: see
-    `segments`."""
+    """What a window is made of. grams: lengths of the prefixes that anchors are told by, each longer, the last a window;
+    symbols: codes of a run's symbols and where each text begins; plain: a run's bytes with nothing but symbols and what parts
+    them, and where each symbol begins and ends; pieces: the bytes of stretches of one text's symbols; symbol_bytes: a symbol's
+    usual size; sides: see `segments`."""
 
     name: str
     window: int
-    gram: int
+    grams: tuple[int, ...]
     symbols: Callable
+    plain: Callable
     pieces: Callable
     symbol_bytes: int
     sides: bool
 
 
+def contents(t: Texts, s: Segments, unit: Unit) -> np.ndarray:
+    """Hashes of the segments' texts."""
+    buf, begin, end = unit.plain(t)
+    raw, digest = memoryview(buf), xxhash.xxh3_64_intdigest
+    if begin is None:
+        return np.fromiter((digest(raw[i:j]) for i, j in zip(s.begin.tolist(), s.end.tolist(), strict=True)), U64, len(s.begin)).view(np.int64)
+    return np.fromiter((digest(raw[i:j]) for i, j in zip(begin[s.begin].tolist(), end[s.end - 1].tolist(), strict=True)), U64, len(s.begin)).view(np.int64)
+
+
 def keyed(docs: DataFrame) -> DataFrame:
     """Documents under a key of id and text hash: rows with one id and different texts are different documents."""
     return docs.select(
@@ -110,7 +126,16 @@ def keyed(docs: DataFrame) -> DataFrame:
     )
 
 
-_SEG = "anchor long, content long, k long, tag int, start int, n int"
+_SEG = "anchor long, content long, k long, tag int, start int, n int, judged boolean"
+
+
+def anchors(docs: DataFrame, unit: Unit) -> DataFrame:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for t in text_runs(b.column("text"), limit=RUN_BYTES):
+                yield pa.RecordBatch.from_arrays([pa.array(segments(*unit.symbols(t), unit.window, unit.grams[0], unit.sides).anchor)], names=["anchor"])
+
+    return docs.where(F.col("text").isNotNull()).select("text").mapInArrow(run, "anchor long")
 
 
 def segment_rows(docs: DataFrame, unit: Unit) -> DataFrame:
@@ -118,73 +143,66 @@ def segment_rows(docs: DataFrame, unit: Unit) -> DataFrame:
         for b in batches:
             ids, tags = b.column("k").to_numpy(), b.column("tag").to_numpy()
             for t in text_runs(b.column("text"), limit=RUN_BYTES):
-                s = segments(*unit.symbols(t), unit.window, unit.gram, unit.sides)
+                s = segments(*unit.symbols(t), unit.window, unit.grams[0], unit.sides)
                 row = s.row + t.lo
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(s.anchor), pa.array(s.content), pa.array(ids[row]), pa.array(tags[row]), pa.array(s.start.astype(np.int32)), pa.array(s.n.astype(np.int32))],
-                    names=["anchor", "content", "k", "tag", "start", "n"],
-                )
+                    [
+                        pa.array(s.anchor), pa.array(contents(t, s, unit)), pa.array(ids[row]), pa.array(tags[row]),
+                        pa.array(s.start.astype(np.int32)), pa.array(s.n.astype(np.int32)), pa.array(np.ones(len(row), bool)),
+                    ],
+                    names=["anchor", "content", "k", "tag", "start", "n", "judged"],
+                )
 
     return docs.where(F.col("text").isNotNull()).select("k", "tag", "text").mapInArrow(run, _SEG)
 
 
-def _second_codes(symbols: np.ndarray) -> np.ndarray:
-    return mix(symbols ^ U64(0xD6E8FEB86659FD93))
+def fetched(docs: DataFrame, which: DataFrame, unit: Unit) -> DataFrame:
+    """The text of segments: anchor, k, tag, start, n, judged, piece. A document that is given twice gives its pieces twice."""
 
-
-def marks(docs: DataFrame, unit: Unit, index: Callable, keep_first: bool) -> DataFrame:
-    """Runs of windows to remove: k, tag, start, n, where docs come from `keyed`.
-
-    keep_first: the earliest window of equals (by k, tag, start) stays; else all of them go.
-    index(pieces, order, judged, unit, keep_first): yields (piece number, first window, number of windows) of windows that repeat.
-    """
-    rows = segment_rows(docs, unit)
-    repeated = rows.groupBy("anchor").agg(F.count("*").alias("times")).where("times > 1").select("anchor")
-    live = cut(rows.join(repeated, "anchor"), f"{unit.name}-live", clean=True)
-
-    kinds = live.groupBy("anchor", "content").agg(F.count("*").alias("times"), F.min(F.struct("k", "tag", "start")).alias("first"), F.max("n").alias("n"))
-    kinds = cut(kinds, f"{unit.name}-kinds")
-    copies = kinds.where("times > 1").select("anchor", "content", "first")
-    whole = live.join(copies, ["anchor", "content"])
-    if keep_first:
-        whole = whole.where(F.struct("k", "tag", "start") != F.col("first"))
-    whole = whole.select("k", "tag", "start", "n")
-
-    per_anchor = kinds.groupBy("anchor").agg(F.count("*").alias("distinct"), F.min("times").alias("least"), F.sum(F.col("n") + (unit.window - 1)).alias("symbols"))
-    per_anchor = per_anchor.where("distinct > 1" if keep_first else "distinct > 1 and least = 1")
-    # a segment of which there are copies is a partner for others; with keep_first its first copy may go as well
-    open_ = kinds.join(per_anchor.select("anchor", "symbols"), "anchor").select(
-        "anchor", "first.k", "first.tag", "first.start", "n", (F.lit(keep_first) | (F.col("times") == 1)).alias("judged"), F.col("symbols") * unit.symbol_bytes > GROUP_BYTES, "symbols"
-    ).toDF("anchor", "k", "tag", "start", "n", "judged", "hot", "symbols")
-    open_ = cut(open_, f"{unit.name}-open")
-    sums = open_.agg(F.sum(F.col("n") + (unit.window - 1)).alias("symbols"), F.max(F.col("hot").cast("int")).alias("hot")).first()
-    if not sums["symbols"]:
-        return whole
-    groups = max(1, -(-int(sums["symbols"]) * unit.symbol_bytes // GROUP_BYTES))
-
-    def fetched(which: DataFrame) -> DataFrame:
-        wanted = which.groupBy("k", "tag").agg(F.collect_list(F.struct("anchor", "start", "n", "judged")).alias("wanted"))  # within one document
-        # documents are told apart before their text is shuffled
-        return concerned(docs, [F.col("k"), F.col("tag")], which, ["k", "tag"]).join(wanted, ["k", "tag"]).select("k", "tag", "text", "wanted")
-
-    window = unit.window
-
-    def pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             out: list[tuple] = []
             for i in range(b.num_rows):
                 w = b.column("wanted")[i].as_py()
                 k, tag = b.column("k")[i].as_py(), b.column("tag")[i].as_py()
-                got = unit.pieces(b.column("text")[i].as_py().encode(), [(x["start"], x["start"] + x["n"] + window - 1) for x in w])
+                got = unit.pieces(b.column("text")[i].as_py().encode(), [(x["start"], x["start"] + x["n"] + unit.window - 1) for x in w])
                 out += [(x["anchor"], k, tag, x["start"], x["n"], x["judged"], p) for x, p in zip(w, got, strict=True)]
             if out:
                 cols = list(zip(*out, strict=True))
-                kinds_ = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.bool_(), pa.binary())
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds_, strict=True)], names=["anchor", "k", "tag", "start", "n", "judged", "piece"])
+                kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.bool_(), pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["anchor", "k", "tag", "start", "n", "judged", "piece"])
+
+    wanted = which.groupBy("k", "tag").agg(F.collect_list(F.struct("anchor", "start", "n", "judged")).alias("wanted"))  # within one document
+    # documents are told apart before their text is shuffled
+    some = concerned(docs, [F.col("k"), F.col("tag")], which, ["k", "tag"]).join(wanted, ["k", "tag"]).select("k", "tag", "text", "wanted")
+    return some.mapInArrow(run, "anchor long, k long, tag int, start int, n int, judged boolean, piece binary")
 
-    piece_type = "anchor long, k long, tag int, start int, n int, judged boolean, piece binary"
 
-    def grouped(part: pa.Table) -> pa.Table:
+def parted(pieces: DataFrame, unit: Unit, gram: int) -> DataFrame:
+    """Segments of the pieces by anchors of a longer gram."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            names = ("k", "tag", "start", "judged")
+            k, tag, start, judged = (b.column(c).to_numpy(zero_copy_only=False) for c in names)
+            for t in text_runs(b.column("piece"), limit=RUN_BYTES):
+                s = segments(*unit.symbols(t), unit.window, gram, unit.sides)
+                row = s.row + t.lo
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        pa.array(s.anchor), pa.array(contents(t, s, unit)), pa.array(k[row]), pa.array(tag[row]),
+                        pa.array((start[row] + s.start).astype(np.int32)), pa.array(s.n.astype(np.int32)), pa.array(judged[row]),
+                    ],
+                    names=["anchor", "content", "k", "tag", "start", "n", "judged"],
+                )
+
+    return pieces.select("k", "tag", "start", "judged", "piece").mapInArrow(run, _SEG).dropDuplicates(["anchor", "k", "tag", "start"])
+
+
+def indexed(pieces: DataFrame, unit: Unit, index: Callable, keep_first: bool, groups: int) -> DataFrame:
+    """Runs of windows to remove (k, tag, start, n) that the index finds, anchor by anchor, in groups of a bounded size."""
+
+    def run(part: pa.Table) -> pa.Table:
         # rows that repeat (one document given twice) are one piece
         part = part.sort_by([("anchor", "ascending"), ("k", "ascending"), ("tag", "ascending"), ("start", "ascending")])
         seen, keep = None, []
@@ -209,31 +227,47 @@ def marks(docs: DataFrame, unit: Unit, index: Callable, keep_first: bool) -> Dat
             }
         )
 
-    got = fetched(open_.where(~F.col("hot"))).mapInArrow(pieces, piece_type)
-    near = got.withColumn("grp", F.pmod(F.xxhash64("anchor"), F.lit(groups))).groupBy("grp").applyInArrow(grouped, "k long, tag int, start int, n int")
-    near = cut(near, f"{unit.name}-near", clean=True)
-    out = whole.unionAll(near)
-    if sums["hot"]:
-
-        def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
-                for i in range(b.num_rows):
-                    w = b.column("wanted")[i].as_py()
-                    raw = b.column("text")[i].as_py().encode()
-                    sym = unit.symbols(next(text_runs(pa.array([raw], pa.binary()))))[0]
-                    one, two = Rolling(sym).every(window), Rolling(_second_codes(sym)).every(window)
-                    at = np.concatenate([np.arange(x["start"], x["start"] + x["n"]) for x in w])
-                    n = len(at)
-                    judged = np.repeat(np.array([x["judged"] for x in w]), [x["n"] for x in w])
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array(one[at].view(np.int64)), pa.array(two[at].view(np.int64)), pa.array(np.full(n, b.column("k")[i].as_py(), np.int64)), pa.array(np.full(n, b.column("tag")[i].as_py(), np.int32)), pa.array(at.astype(np.int32)), pa.array(judged)],
-                        names=["h1", "h2", "k", "tag", "start", "judged"],
-                    )
-
-        each = cut(fetched(open_.where("hot")).mapInArrow(windows, "h1 long, h2 long, k long, tag int, start int, judged boolean").distinct(), f"{unit.name}-hot")
-        equal = each.groupBy("h1", "h2").agg(F.count("*").alias("times"), F.min(F.struct("k", "tag", "start")).alias("first")).where("times > 1")
-        far = each.join(equal, ["h1", "h2"]).where(F.col("judged") & (F.lit(not keep_first) | (F.struct("k", "tag", "start") != F.col("first"))))
-        out = out.unionAll(far.select("k", "tag", "start", F.lit(1).alias("n")))
+    grp = F.pmod(F.xxhash64("anchor"), F.lit(groups)).alias("grp")
+    # some groups a task, so that tasks stay even
+    tasks = max(1, min(groups // 4, 8 * int(pieces.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
+    return pieces.select("*", grp).repartition(tasks, "grp").groupBy("grp").applyInArrow(run, "k long, tag int, start int, n int")
+
+
+def marks(docs: DataFrame, unit: Unit, index: Callable, keep_first: bool) -> DataFrame:
+    """Runs of windows to remove: k, tag, start, n, where docs come from `keyed`.
+
+    keep_first: the earliest window of equals (by k, tag, start) stays; else all of them go.
+    index(pieces, order, judged, unit, keep_first): yields (piece number, first window, number of windows) of windows that repeat.
+    """
+    # written, so that a join with it can be split where an anchor is common
+    repeated = cut(anchors(docs, unit).groupBy("anchor").agg(F.count("*").alias("times")).where("times > 1").select("anchor"), f"{unit.name}-anchors")
+    live, out = cut(segment_rows(docs, unit).join(repeated, "anchor"), f"{unit.name}-live", clean=True), None
+    for level in range(len(unit.grams)):
+        kinds = live.groupBy("anchor", "content").agg(F.count("*").alias("times"), F.min(F.struct("k", "tag", "start")).alias("first"), F.max("n").alias("n"), F.max("judged").alias("judged"))
+        kinds = cut(kinds, f"{unit.name}-kinds")
+        copies = kinds.where("times > 1").select("anchor", "content", "first")
+        whole = live.where("judged").join(copies, ["anchor", "content"])
+        if keep_first:
+            whole = whole.where(F.struct("k", "tag", "start") != F.col("first"))
+        whole = whole.select("k", "tag", "start", "n")
+        out = whole if out is None else out.unionAll(whole)
+
+        # a segment of which there are copies is a partner for others; with keep_first its first copy may go as well
+        judged = F.lit(True) if keep_first else (F.col("times") == 1) & F.col("judged")
+        kinds = kinds.withColumn("judged", judged)
+        per_anchor = kinds.groupBy("anchor").agg(F.count("*").alias("distinct"), F.max("judged").alias("any"), F.sum(F.col("n") + (unit.window - 1)).alias("symbols"))
+        hot = (F.col("symbols") * unit.symbol_bytes > GROUP_BYTES) if level + 1 < len(unit.grams) else F.lit(False)
+        some = per_anchor.where("distinct > 1 and any").select("anchor", hot.alias("hot"))
+        open_ = cut(kinds.join(some, "anchor").select("anchor", "first.k", "first.tag", "first.start", "n", "judged", "hot"), f"{unit.name}-open")
+        size = F.sum(F.when(~F.col("hot"), F.col("n") + (unit.window - 1)))
+        sums = open_.agg(size.alias("symbols"), F.max("hot").alias("hot")).first()
+        if sums["symbols"]:
+            groups = max(1, -(-int(sums["symbols"]) * unit.symbol_bytes // GROUP_BYTES))
+            found = indexed(fetched(docs, open_.where(~F.col("hot")), unit), unit, index, keep_first, groups)
+            out = out.unionAll(cut(found, f"{unit.name}-near", clean=True))
+        if not sums["hot"]:
+            break
+        live = cut(parted(fetched(docs, open_.where("hot"), unit), unit, unit.grams[level + 1]), f"{unit.name}-live", clean=True)
     return out
 
 
@@ -313,6 +347,20 @@ def sort_suffixes(symbols: np.ndarray, depth: int | None = None) -> tuple[np.nda
     return rank[:n], levels
 
 
+def common_prefixes(a: np.ndarray, b: np.ndarray, levels: list[tuple[int, np.ndarray]], n: int) -> np.ndarray:
+    """Lengths of the common prefixes of suffix pairs of n symbols, from the ranks by prefix length that `sort_suffixes` gives."""
+    a, b, total = a.copy(), b.copy(), np.zeros(len(a), np.int64)
+    for d, rank in reversed(levels):
+        while True:
+            same = (rank[np.minimum(a, n)] == rank[np.minimum(b, n)]) & (a < n) & (b < n)
+            if not same.any():
+                break
+            a[same] += d
+            b[same] += d
+            total[same] += d
+    return total
+
+
 def joined(pieces: list[np.ndarray], top: int) -> tuple[np.ndarray, np.ndarray]:
     """Pieces one after another, each followed by an end symbol of its own (top and above), and where each begins."""
     size = sum(len(p) + 1 for p in pieces)

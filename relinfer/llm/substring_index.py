@@ -16,13 +16,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .repeats import Unit, cover, joined, removals, runs_of, sort_suffixes
+from .repeats import Unit, common_prefixes, cover, joined, removals, runs_of, sort_suffixes
 from .shared import BYTE_CODES, Texts
 
 #: Bytes of a window.
 WINDOW = 400
-#: Bytes of an anchor's gram.
-GRAM = 32
+#: Bytes of an anchor's gram, and of those that part an anchor which is too common.
+GRAMS = (32, 128, 256, WINDOW)
 
 
 class RunIndex:
@@ -45,7 +45,7 @@ class RunIndex:
         # samples: at a run's head against the suffix before it, at its tail against the one behind it
         at = self.run_starts[1:]
         before, here = suffix[at - 1], suffix[at]
-        common = self._common(before, here, levels, n)
+        common = common_prefixes(before, here, levels, n)
         self.head_places, self.head_lengths = self._sorted(np.append(here, suffix[:1]), np.append(common, 0))
         self.tail_places, self.tail_lengths = self._sorted(np.append(before, suffix[-1:]), np.append(common, 0))
 
@@ -54,20 +54,6 @@ class RunIndex:
         o = np.argsort(places)
         return places[o], lengths[o]
 
-    @staticmethod
-    def _common(a: np.ndarray, b: np.ndarray, levels: list[tuple[int, np.ndarray]], n: int) -> np.ndarray:
-        """Lengths of the common prefixes of suffix pairs, from the ranks by prefix length."""
-        a, b, total = a.copy(), b.copy(), np.zeros(len(a), np.int64)
-        for d, rank in reversed(levels):
-            while True:
-                same = (rank[np.minimum(a, n)] == rank[np.minimum(b, n)]) & (a < n) & (b < n)
-                if not same.any():
-                    break
-                a[same] += d
-                b[same] += d
-                total[same] += d
-        return total
-
     @property
     def runs(self) -> int:
         return len(self.run_starts)
@@ -96,11 +82,15 @@ def _symbols(t: Texts) -> tuple[np.ndarray, np.ndarray]:
     return BYTE_CODES[t.buf], t.off
 
 
+def _plain(t: Texts) -> tuple[np.ndarray, None, None]:
+    return t.buf, None, None
+
+
 def _pieces(text: bytes, spans: list[tuple[int, int]]) -> list[bytes]:
     return [text[a:b] for a, b in spans]
 
 
-BYTES = Unit("bytes", WINDOW, GRAM, _symbols, _pieces, 1, True)
+BYTES = Unit("bytes", WINDOW, GRAMS, _symbols, _plain, _pieces, 1, True)
 
 
 def digest(docs: DataFrame, unit: Unit = BYTES) -> DataFrame:

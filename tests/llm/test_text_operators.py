@@ -113,6 +113,60 @@ def test_run_index_statistics():
             assert got[p] == best
 
 
+def parity_words():
+    """Two different long words that any polynomial hash modulo a power of two takes for one."""
+    bits = [bin(k).count("1") % 2 for k in range(1024)]
+    return "".join("ab"[b] for b in bits), "".join("ba"[b] for b in bits)
+
+
+def test_words_alike_in_polynomial_hashes_are_told_apart(spark):
+    one, other = parity_words()
+    rng = random.Random(8)
+    w = words(rng, 23).split()
+    texts = [" ".join([*w[:12], x, *w[12:]]) for x in (one, other)]
+    df = docs_of(spark, texts)
+    assert [r.n_removed for r in substring_trees.digest(df).collect()] == [0, 0]
+    assert [r.n_removed for r in substring_trees.digest(docs_of(spark, [texts[0]] * 2)).orderBy("doc_id").collect()] == [0, 24]
+    filler = "".join(rng.choice("xyz") for _ in range(150))
+    strings = [f"{filler}{x[:512]}{filler}" for x in (one, other)]
+    assert [tuple(r)[1:] for r in substring_index.digest(docs_of(spark, strings)).orderBy("doc_id").collect()] == removed_bytes(strings, 400)
+
+
+def test_common_anchors_are_parted(spark, monkeypatch):
+    """One passage in every document and much repetition: groups are split by longer and longer prefixes."""
+    monkeypatch.setattr(repeats, "GROUP_BYTES", 600)
+    rng = random.Random(14)
+    passage = words(rng, 45, 9000)
+    texts = [f"{words(rng, 15, 40)} {passage} {words(rng, 15, 40)}" for _ in range(40)] + ["go on " * k for k in range(30, 60)] + [passage * 2, passage.upper(), words(rng, 400, 3)]
+    df = docs_of(spark, texts)
+    got = {r.doc_id: tuple(r)[1:] for r in substring_index.digest(df).collect()}
+    assert [got[k] for k in range(len(texts))] == removed_bytes(texts, 400)
+    got = {r.doc_id: tuple(r)[1:] for r in substring_trees.digest(df).collect()}
+    assert [got[k] for k in range(len(texts))] == removed_words(texts, 20)
+
+
+def test_suffix_tree_nodes_and_maximal_repeats():
+    rng = np.random.default_rng(1)
+    for depth in (1, 2, 4):
+        for _ in range(15):
+            text, begin = repeats.joined([rng.integers(0, 3, rng.integers(1, 30)) for _ in range(4)], 3)
+            t, n = text.tolist(), len(text)
+            places = {}
+            for p in range(n):
+                for q in range(p + 1, n + 1):
+                    places.setdefault(tuple(t[p:q]), []).append(p)
+            after = lambda s: {tuple(t[p + len(s) : p + len(s) + 1]) for p in places[s]}
+            before = lambda s: {tuple(t[p - 1 : p]) if p else None for p in places[s]}
+            inner = {s: v for s, v in places.items() if len(s) >= depth and len(v) > 1 and len(after(s)) > 1}
+            tree = substring_trees.SuffixTree(text, depth)
+            got = {(d.depth, *sorted(tree.suffix[d.lo : d.hi].tolist())) for d in tree.nodes()}
+            assert got == {(len(s), *v) for s, v in inner.items()}
+            assert {(d, *v.tolist()) for d, v in tree.maximal_repeats()} == {(len(s), *v) for s, v in inner.items() if len(before(s)) > 1}
+            leaves, node = tree.topmost()
+            want = {tuple(v) for s, v in places.items() if len(s) == depth and len(v) > 1}
+            assert {tuple(sorted(leaves[node == k].tolist())) for k in np.unique(node)} == want
+
+
 # ---- decontamination
 
 
