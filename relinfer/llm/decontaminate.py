@@ -7,7 +7,8 @@ itself, and each test suffix is searched in it by bisection. The longest verbati
 neighbours, and from them come the windows that occur, the words they cover and the items they belong to.
 
 Test items come to the shards in blocks of a fixed size in bytes, so what is broadcast has a bound whatever the size of
-the test set; with more than one block a document's results are merged by its id.
+the test set; with more than one block a row's results are merged by its id and its text, and rows that are alike in both
+come out as often as they went in.
 """
 
 from __future__ import annotations
@@ -56,11 +57,11 @@ def words_of(text: bytes) -> list[bytes]:
 class Tests:
     """A block of test items: their suffixes as texts, and the screens of window hashes by window length."""
 
-    items: list[tuple[str, list[bytes]]]
+    items: list[tuple[str | None, list[bytes]]]
     screens: dict[int, np.ndarray]
 
     @classmethod
-    def build(cls, rows: list[tuple[str, str | None]], window: int) -> Tests:
+    def build(cls, rows: list[tuple[str | None, str | None]], window: int) -> Tests:
         items = [(i, w) for i, t in rows if (w := words_of((t or "").encode()))]
         screens: dict[int, np.ndarray] = {}
         for _, w in items:
@@ -74,7 +75,7 @@ class Tests:
         return cls(items, screens)
 
 
-_OUT = "doc_id long, n_words long, items array<string>, starts array<int>, lengths array<int>"
+_OUT = "doc_id long, tag long, n_words long, items array<string>, starts array<int>, lengths array<int>"
 
 
 class SuffixArray:
@@ -147,23 +148,24 @@ def _scan(batch: pa.RecordBatch, tests: Tests, window: int) -> Iterator[tuple[in
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES, finish: Callable | None = None, schema: str = _OUT) -> DataFrame:
-    """Per document: doc_id, n_words and the windows of test items that occur in it (items, starts, lengths), side by side.
+    """Per row: doc_id, tag (a hash of the text), n_words and the windows of test items that occur in it (items, starts, lengths), side by side.
 
     finish: makes other rows, of this schema, from batches of those; it runs in the scan itself if there is one block.
 
-    Null text has no words, null or wordless items never match, an empty table on either side gives no match. Rows that
-    repeat a doc_id stay rows of their own while one block of items suffices; they are merged by id beyond it.
+    Null text has no words, an item without text or words never matches, an item without an id matches under a null name, an
+    empty table on either side gives no match. Rows that repeat a doc_id, or have none, are rows of their own.
     """
     spark = docs.sparkSession
     bounded_batches(spark)
     tests = benchmark.select(F.col("item_id").cast("string").alias("item_id"), F.col("text"))
     total = tests.agg(F.sum(F.octet_length("text")).alias("n")).first()["n"] or 0
     blocks = max(1, -(-int(total) // block_bytes))
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("tag"), "text")
     found = None
     for k in range(blocks):
         # a block's expected size is at most block_bytes; items of one block only are on the driver at a time
         part = tests if blocks == 1 else tests.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == k)
-        rows = [(r["item_id"], r["text"]) for r in part.collect() if r["item_id"] is not None]
+        rows = [(r["item_id"], r["text"]) for r in part.collect()]
         shared = spark.sparkContext.broadcast(Tests.build(rows, window))
 
         def scan(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
@@ -172,24 +174,32 @@ def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_b
                 ids = b.column("doc_id")
                 yield pa.RecordBatch.from_arrays(
                     [
-                        ids.take(pa.array([r for r, _, _ in out], pa.int64())),
+                        ids.take(rows := pa.array([r for r, _, _ in out], pa.int64())),
+                        b.column("tag").take(rows),
                         pa.array([n for _, n, _ in out], pa.int64()),
                         pa.array([[h[0] for h in hs] for _, _, hs in out], pa.list_(pa.string())),
                         pa.array([[h[1] for h in hs] for _, _, hs in out], pa.list_(pa.int32())),
                         pa.array([[h[2] for h in hs] for _, _, hs in out], pa.list_(pa.int32())),
                     ],
-                    names=["doc_id", "n_words", "items", "starts", "lengths"],
+                    names=["doc_id", "tag", "n_words", "items", "starts", "lengths"],
                 )
 
         if finish is not None and blocks == 1:
             step = lambda batches, scan=scan: finish(scan(batches))
         else:
             step = scan
-        got = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(step, schema if step is not scan else _OUT)
+        got = texts.mapInArrow(step, schema if step is not scan else _OUT)
+        got = got if blocks == 1 else got.withColumn("test_block", F.lit(k))
         found = got if found is None else found.unionAll(got)
     if blocks > 1:
-        flat = lambda c: F.flatten(F.collect_list(c)).alias(c)  # noqa: E731  bounded by one document's matches
-        found = found.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), flat("items"), flat("starts"), flat("lengths"))
+        lists = ("items", "starts", "lengths")
+        # rows alike are counted before lists meet
+        once = found.groupBy("doc_id", "tag", "test_block").agg(F.count("*").alias("copies"), F.first(F.struct("n_words", *lists)).alias("m"))
+        flat = lambda c: F.flatten(F.transform("ms", lambda m: m[c])).alias(c)  # noqa: E731  bounded by one document's matches
+        merged = once.groupBy("doc_id", "tag").agg(F.max("copies").alias("copies"), F.collect_list("m").alias("ms")).select("doc_id", "tag", "copies", F.col("ms")[0]["n_words"].alias("n_words"), *map(flat, lists))
+        hundreds = merged.withColumn("hundred", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("copies") - 1) / 100))))
+        every = hundreds.withColumn("nth", F.explode(F.sequence(F.lit(1).cast("long"), F.least(F.lit(100).cast("long"), F.col("copies") - F.col("hundred") * 100))))
+        found = every.select("doc_id", "tag", "n_words", *lists)
         if finish is not None:
             found = found.mapInArrow(finish, schema)
     return found
@@ -202,32 +212,38 @@ def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             covered: set[int] = set()
             for s, n in zip(starts, lengths, strict=True):
                 covered.update(range(s, s + n))
-            names = sorted(set(items), key=lambda x: x.encode())
+            kinds = set(items)
+            names = sorted((x for x in kinds if x is not None), key=lambda x: x.encode())
             n_hit.append(len(covered))
-            n_items.append(len(names))
+            n_items.append(len(kinds))
             sha.append(hashlib.sha256(",".join(names).encode()).hexdigest())
         words = b.column("n_words").to_pylist()
         bad = [h > 0 and 20 * h >= w for h, w in zip(n_hit, words, strict=True)]
         yield pa.RecordBatch.from_arrays(
-            [b.column("doc_id"), b.column("n_words"), pa.array(n_hit, pa.int64()), pa.array(n_items, pa.int64()), pa.array(sha, pa.string()), pa.array(bad, pa.bool_())],
-            names=["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"],
+            [b.column("doc_id"), b.column("tag"), b.column("n_words"), pa.array(n_hit, pa.int64()), pa.array(n_items, pa.int64()), pa.array(sha, pa.string()), pa.array(bad, pa.bool_())],
+            names=["doc_id", "tag", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"],
         )
 
 
+def _verdicts(docs: DataFrame, benchmark: DataFrame, window: int, block_bytes: int) -> DataFrame:
+    return matches(docs, benchmark, window, block_bytes, _digest, "doc_id long, tag long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean")
+
+
 def report(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """Per document: doc_id, n_words, n_hit, n_items, items_sha256, contaminated (a twentieth of its words or more are hit)."""
-    return matches(
-        docs, benchmark, window, block_bytes, _digest, "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"
-    )
+    """Per row: doc_id, n_words, n_hit, n_items, items_sha256, contaminated (a twentieth of its words or more are hit).
+
+    Items that have no id count as one item, and are left out of the digest.
+    """
+    return _verdicts(docs, benchmark, window, block_bytes).drop("tag")
 
 
-def clean(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
-    """docs without the contaminated ones; all its columns are kept.
+def clean(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """docs without the contaminated rows; all columns are kept.
 
-    Bad documents' ids are written and taken out again; only text of documents that a screen of ids tells moves.
+    Bad rows' ids and text hashes are written and taken out again; only text of rows that a screen of these tells moves.
     """
-    bad = cut(report(docs, benchmark, window).where("contaminated").select(F.col("doc_id").alias("bad_id")), "contaminated")
-    return without(docs, "doc_id", bad)
+    bad = cut(_verdicts(docs, benchmark, window, block_bytes).where("contaminated").select(F.col("doc_id").alias("bad_id"), F.col("tag").alias("bad_tag")).distinct(), "contaminated")
+    return without(docs, [F.col("doc_id").cast("long"), F.xxhash64("text")], bad)
 
 
 SQL = r"""

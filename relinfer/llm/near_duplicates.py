@@ -494,4 +494,4 @@ def _screened(pairs: DataFrame, small: DataFrame, least: int = AGREE) -> DataFra
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """docs with one document of each near-duplicate group, the one of the lowest id; all columns stay. Of rows that repeat an id all stay or go."""
     gone = groups(docs, threshold).where(~F.col("kept")).select(F.col("doc_id").alias("gone_id"))
-    return without(docs, "doc_id", cut(gone, "near-gone"))
+    return without(docs, [F.col("doc_id").cast("long")], cut(gone, "near-gone"))

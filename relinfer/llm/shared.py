@@ -31,10 +31,12 @@ def bounded_batches(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share. A temporary one is made only where none is configured (tests)."""
+    """The folder that driver and executors share. A temporary one is made only where none is configured and all run in one process (tests)."""
     bounded_batches(spark)
     at = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not at:
+        if not spark.sparkContext.master.partition("[")[0] == "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         at = getattr(spark.sparkContext, "_llm_shared", None) or f"file://{tempfile.mkdtemp(prefix='llm-')}"
         spark.sparkContext._llm_shared = at
     return at.rstrip("/")
@@ -82,11 +84,23 @@ def concerned(df: DataFrame, on: list[Column], keys: DataFrame, columns: list[st
     return df.join(values, screen_value(*on) == values["screen"], "left_anti" if anti else "left_semi")
 
 
-def without(df: DataFrame, key: str, gone: DataFrame) -> DataFrame:
-    """Rows of df whose key is not in gone (one column, written already); only those that the screen tells are shuffled."""
-    c = gone.columns[0]
-    some = concerned(df, [F.col(key)], gone, [c])
-    return concerned(df, [F.col(key)], gone, [c], anti=True).unionByName(some.join(gone, some[key] == gone[c], "left_anti"))
+def without(df: DataFrame, keys: list[Column], gone: DataFrame) -> DataFrame:
+    """Rows of df whose keys are not in gone (as many columns, written already); nulls are equal. Only those that the screen tells are shuffled."""
+    columns = gone.columns
+    some = concerned(df, keys, gone, columns)
+    same = [k.eqNullSafe(F.col(c)) for k, c in zip(keys, columns, strict=True)]
+    on = same[0]
+    for x in same[1:]:
+        on = on & x
+    return concerned(df, keys, gone, columns, anti=True).unionByName(some.join(gone, on, "left_anti"))
+
+
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """Column names like these that df does not have."""
+    mark = "_"
+    while any(c.lower() in {f"{mark}{n}".lower() for n in names} for c in df.columns):
+        mark += "_"
+    return [f"{mark}{n}" for n in names]
 
 
 def tidy() -> None:
