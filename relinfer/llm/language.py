@@ -159,17 +159,18 @@ def held_out(doc_id: Column) -> Column:
 def fit(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE, families: dict[str, tuple[str, ...]] | None = None) -> Model | None:
     """Trains on at most per_language rows of each language that are not held out; None if there is none to learn from.
 
-    The sample is those rows whose id hashes lowest among a share of the table that holds twice as many rows on average.
+    The sample is those rows whose id and text hash lowest among a share of the table that holds twice as many distinct rows on
+    average; a row that repeats counts once.
     """
     bounded_batches(docs.sparkSession)
     labelled = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
-    counts = labelled.groupBy("lang").count().collect()  # a row for each language
+    chance = F.xxhash64("doc_id", "text", F.lit("language"))
+    counts = labelled.groupBy("lang").agg(F.approx_count_distinct(chance).alias("n")).collect()  # a row for each language
     if not counts:
         return None
-    chance = F.xxhash64("doc_id", F.lit("language"))
     wanted = F.lit(False)
     for r in counts:
-        below = int(min(1.0, 2 * per_language / r["count"]) * (1 << 64)) - (1 << 63)
+        below = int(min(1.0, 2 * per_language / max(1, r["n"])) * (1 << 64)) - (1 << 63)
         wanted = wanted | ((F.col("lang") == r["lang"]) & (chance <= F.lit(min(below, (1 << 63) - 1))))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -179,7 +180,8 @@ def fit(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE, families: dict
                 part = b.slice(t.lo, t.hi - t.lo)
                 yield pa.RecordBatch.from_arrays([part.column("lang"), part.column("chance"), pa.array([v.tobytes() for v in x], pa.binary())], names=["lang", "chance", "x"])
 
-    got = labelled.where(wanted).select("lang", "text", chance.alias("chance")).mapInArrow(run, "lang string, chance long, x binary").toArrow()
+    some = labelled.where(wanted).groupBy("lang", chance.alias("chance")).agg(F.first("text").alias("text"))
+    got = some.select("lang", "text", "chance").mapInArrow(run, "lang string, chance long, x binary").toArrow()
     langs, order = got.column("lang").to_pylist(), np.argsort(got.column("chance").to_numpy(), kind="stable")
     taken: dict[str, list[int]] = {}
     for i in order.tolist():
@@ -218,17 +220,19 @@ def identify(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE) -> DataFr
 
 
 def accepted(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE) -> DataFrame:
-    """docs without those whose language is undetermined; all columns stay. The check is made row by row, without a join."""
+    """docs without those whose language is undetermined; all columns stay. The check is made row by row, without a join.
+
+    Where no row has a label, no language can be told from another: then only rows without a letter go.
+    """
     model = fit(docs, per_language)
-    if model is None:
-        return docs.limit(0)
     schema, names = docs.schema, docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for t in text_runs(b.column("text"), rows=RUN_ROWS):
-                lang, _ = shared.value.predict(features(t))
-                ok = has_letter(t) & (lang != UNKNOWN)
+                ok = has_letter(t)
+                if shared.value is not None:
+                    ok &= shared.value.predict(features(t))[0] != UNKNOWN
                 yield pa.RecordBatch.from_arrays(b.slice(t.lo, t.hi - t.lo).filter(pa.array(ok)).columns, names=names)
         tidy()
 
