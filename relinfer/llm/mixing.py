@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .shared import cut
+from .shared import cut, fresh
 
 #: Rows that one slice of a source should hold.
 SLICE_ROWS = 4096
@@ -117,18 +117,19 @@ def apply_mix(docs: DataFrame, decisions: DataFrame) -> DataFrame:
     """
     # told apart by two columns without nulls; the numbering and the join then deal rows out alike
     who = lambda key: (F.coalesce(F.concat(F.lit("="), F.col("doc_id").cast("string")), F.concat(F.lit("-"), key)), _named(F.col("source")))
+    i, source, size, n, w, taken, piece = fresh(docs, "id", "source", "size", "nth", "decisions", "taken", "piece")
     w_id, w_source = who(F.col("text_key"))
     # a list for each, almost always of one
-    lists = decisions.where("size > 0").groupBy(w_id.alias("w_id"), w_source.alias("w_source")).agg(F.sort_array(F.collect_list(F.struct("size", "taken"))).alias("w"))
-    nth = F.row_number().over(Window.partitionBy("w_id", "w_source").orderBy("w_size"))
+    lists = decisions.where("size > 0").groupBy(w_id.alias(i), w_source.alias(source)).agg(F.sort_array(F.collect_list(F.struct("size", "taken"))).alias(w))
+    nth = F.row_number().over(Window.partitionBy(i, source).orderBy(size))
     w_id, w_source = who(_text_key(F.col("doc_id"), F.col("text")))
-    numbered = docs.withColumns({"w_size": word_count(F.col("text")), "w_id": w_id, "w_source": w_source}).where("w_size > 0").withColumn("w_nth", nth)
-    both = numbered.join(lists, ["w_id", "w_source"]).withColumn("w_taken", F.element_at("w", F.col("w_nth"))["taken"])
-    full = F.when(F.col("w_size") > 0, F.floor(F.col("w_taken") / F.col("w_size"))).otherwise(F.lit(0)).cast("int")
-    rest = (F.col("w_taken") - full * F.col("w_size")).cast("int")
+    numbered = docs.withColumns({size: word_count(F.col("text")), i: w_id, source: w_source}).where(F.col(size) > 0).withColumn(n, nth)
+    both = numbered.join(lists, [i, source]).withColumn(taken, F.element_at(w, F.col(n))["taken"])
+    full = F.when(F.col(size) > 0, F.floor(F.col(taken) / F.col(size))).otherwise(F.lit(0)).cast("int")
+    rest = (F.col(taken) - full * F.col(size)).cast("int")
     pieces = F.explode(F.sequence(F.lit(0), full + F.when(rest > 0, 0).otherwise(-1)))
     cut_text = head_words(F.col("text"), rest)
-    out = both.where("w_taken > 0").withColumn("w_piece", pieces).withColumn("text", F.when(F.col("w_piece") < full, F.col("text")).otherwise(cut_text))
+    out = both.where(F.col(taken) > 0).withColumn(piece, pieces).withColumn("text", F.when(F.col(piece) < full, F.col("text")).otherwise(cut_text))
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
     return out.select(*docs.columns)
