@@ -44,8 +44,8 @@ def op7_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     from relinfer import _tokenizer_assets
 
     path = table_path(spark, "token-files")
-    of_rank = tokens.write(table(spark, sf_dir, "documents"), str(_tokenizer_assets.path("word_bpe_49k.json")), path)
-    return tokens.read(spark, path, of_rank)
+    tokens.write(table(spark, sf_dir, "documents"), str(_tokenizer_assets.path("word_bpe_49k.json")), path)
+    return tokens.read(spark, path)
 
 
 def op8_embedding_graphs(spark: SparkSession, sf_dir: str) -> DataFrame:

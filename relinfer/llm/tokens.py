@@ -33,6 +33,8 @@ MEMO = 600_000
 RUN_BYTES = 4 << 20
 #: Ids in a block, about.
 BLOCK_IDS = 1 << 20
+#: Ids in a part at most on average, and at least where that makes fewer parts than the session's shuffles have.
+PART_IDS, LEAST_PART_IDS = 1 << 24, 1 << 20
 
 _LENGTHS = np.array([[(c >> (2 * k) & 3) + 1 for k in range(4)] for c in range(256)], dtype=np.uint8)
 
@@ -268,10 +270,10 @@ def id_counts(tokens: DataFrame) -> DataFrame:
 
 
 def write(docs: DataFrame, tokenizer_path: str, path: str, end: int = END, parts: int | None = None, memo: int = MEMO, keep: bool = True) -> np.ndarray:
-    """Encodes docs into the binary format under path; returns the id of each rank (bounded by the vocabulary).
+    """Encodes docs into the binary format under path: `blocks`, and `ranks`, the table that gives each rank's id. Returns the latter.
 
-    Blocks are in ascending doc_id order: part by part, and within a part by block number. Rows that repeat a doc_id stand
-    one after another. An empty table gives no block.
+    Blocks are in ascending doc_id order: part by part, and within a part by block number. Rows that repeat a doc_id (or have
+    none; these come first) stand one after another, over as many parts as it takes. An empty table gives no block.
     """
     spark = docs.sparkSession
     tokens = cut(encoded(docs, tokenizer_path, end, memo, keep), "token-ids")
@@ -310,21 +312,37 @@ def write(docs: DataFrame, tokenizer_path: str, path: str, end: int = END, parts
         if ids:
             yield block()
 
-    n = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    ordered = tokens.where(F.col("kind") == DOCUMENT).select("doc_id", "wide", "ids").repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id")
+    total = sum(r["n"] for r in counts)
+    n = parts or max(1, -(-total // PART_IDS), min(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-total // LEAST_PART_IDS)))
+    # tokens are written already, so a row's place in them is fixed; it parts the rows of one doc_id
+    placed = tokens.where(F.col("kind") == DOCUMENT).select("doc_id", "wide", "ids", F.monotonically_increasing_id().alias("place"))
+    ordered = placed.repartitionByRange(n, "doc_id", "place").sortWithinPartitions("doc_id", "place")
     blocks = ordered.mapInArrow(run, "block int, start long, doc_ids array<long>, n_tokens long, data binary")
-    # doc_ids of parts do not overlap, so a block's first id orders the blocks of all parts
-    blocks.withColumn("first_id", F.element_at("doc_ids", 1)).withColumn("part", F.spark_partition_id()).write.parquet(path)
+    # parts are ranges, so their numbers are in the order of ids
+    blocks.withColumn("part", F.spark_partition_id()).write.parquet(f"{path}/blocks")
+    table = pa.table({"rank": pa.array(np.arange(len(of_rank))), "id": pa.array(of_rank.astype(np.int64))})
+    spark.createDataFrame(table).coalesce(1).write.parquet(f"{path}/ranks")
     return of_rank
 
 
-def read(spark: SparkSession, path: str, of_rank: np.ndarray, with_ids: bool = False) -> DataFrame:
-    """Documents of written blocks: doc_id, start (ids of all documents before), n_tokens, ids_crc32, and if asked ids (binary, 32-bit little-endian)."""
-    blocks = spark.read.parquet(path)
+def ranks(spark: SparkSession, path: str) -> np.ndarray:
+    """The id of each rank, from written files: one row for each id in use, at most the vocabulary."""
+    rows = spark.read.schema("rank long, id long").parquet(f"{path}/ranks").collect()
+    out = np.zeros(len(rows), np.uint32)
+    for r in rows:
+        out[r["rank"]] = r["id"]
+    return out
+
+
+def read(spark: SparkSession, path: str, of_rank: np.ndarray | None = None, with_ids: bool = False) -> DataFrame:
+    """Documents of written blocks: doc_id, start (ids of all documents before), n_tokens, ids_crc32, and if asked ids (binary,
+    32-bit little-endian). of_rank: the table of ranks if it is at hand; else it is read."""
+    of_rank = ranks(spark, path) if of_rank is None else of_rank
+    blocks = spark.read.parquet(f"{path}/blocks")
     shared = spark.sparkContext.broadcast(of_rank)
     # one row for each part that was written: at most as many as the write had partitions
-    sizes = blocks.groupBy("part").agg(F.min("first_id").alias("first_id"), F.sum("n_tokens").alias("n"))
-    upto = Window.orderBy(F.col("first_id").asc_nulls_first(), "part").rowsBetween(Window.unboundedPreceding, -1)
+    sizes = blocks.groupBy("part").agg(F.sum("n_tokens").alias("n"))
+    upto = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     begins = sizes.select("part", F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("part_start"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -1,4 +1,5 @@
 import hashlib
+import os
 import random
 import zlib
 from collections import Counter
@@ -197,6 +198,24 @@ def test_decontamination_equals_brute_force(spark, block):
     assert left == {k for k in got if not got[k][4]}
 
 
+@pytest.mark.parametrize("block", [decontaminate.BLOCK_BYTES, 200])
+def test_decontamination_keeps_rows_apart(spark, block):
+    """Rows that share an id or have none, copies of rows, and items without an id."""
+    rng = random.Random(4)
+    items = [(k if k % 2 else None, words(rng, 15, 4000)) for k in range(8)]
+    clean, bad = words(rng, 60, 9000), f"{items[0][1]} {items[1][1]}"
+    rows = [(1, clean), (1, bad), (1, clean), (None, bad), (None, clean), (None, clean), (2, items[3][1]), (2, items[3][1])]
+    docs = docs_of(spark, [t for _, t in rows], [i for i, _ in rows])
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    out = decontaminate.report(docs, bench, block_bytes=block).collect()
+    assert sorted(((r.doc_id, r.n_words, r.n_hit, r.n_items, r.contaminated) for r in out), key=str) == sorted(
+        [(1, 60, 0, 0, False)] * 2 + [(1, 30, 30, 2, True), (None, 30, 30, 2, True)] + [(None, 60, 0, 0, False)] * 2 + [(2, 15, 15, 1, True)] * 2, key=str
+    )
+    assert {r.items_sha256 for r in out if r.n_items == 2} == {hashlib.sha256(b"1").hexdigest()}
+    left = decontaminate.clean(docs, bench, block_bytes=block)
+    assert Counter((r.doc_id, r.text) for r in left.collect()) == Counter((i, t) for i, t in rows if t == clean)
+
+
 def test_decontamination_on_empty_tables(spark):
     none = spark.createDataFrame([], "item_id long, text string")
     assert decontaminate.report(docs_of(spark, ["a b"]), none).first().contaminated is False
@@ -225,6 +244,11 @@ def test_language(spark):
     assert kept.columns == df.columns and {r.doc_id for r in kept.collect()} == set(got) - {1000, 1001, 1002}
     assert {r.lang_pred for r in language.identify(df.withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
     assert language.identify(df.limit(0)).count() == 0
+    unlabelled = df.withColumn("lang", F.lit(None).cast("string"))
+    assert {r.doc_id for r in language.accepted(unlabelled).collect()} == set(got) - {1000, 1001, 1002}
+    assert language.accepted(df.limit(0)).count() == 0
+    again = df.unionByName(df.where("doc_id = 4").crossJoin(spark.range(3000)).drop("id"))
+    assert np.mean([r.lang_pred == "en" for r in language.identify(again).where("held_out and doc_id < 400 and doc_id % 4 = 0").collect()]) > 0.95
 
 
 def test_several_in_a_family():
@@ -264,6 +288,9 @@ def test_mixing(spark):
         if not free:
             break
     target |= {s: share[s] for s in free}
+    clash = df.select("*", *[F.lit(c).alias(c) for c in ("w_id", "_size", "_taken", "w", "size", "taken", "piece")])
+    assert mixing.apply_mix(clash, mixing.mix(clash)).columns == clash.columns
+    assert {r._size for r in mixing.apply_mix(clash, mixing.mix(clash)).collect()} == {"_size"}
     taken = {}
     for r in got:
         assert r.source_size == size[r.source] and r.target == pytest.approx(target[r.source]) and r.taken <= 2 * r.size
@@ -336,7 +363,9 @@ def test_token_files(spark, monkeypatch):
     df = docs_of(spark, texts, ids)
     out = table_path(spark, "test-tokens")
     ranks = tokens.write(df, path, out, parts=5)
-    got = [tuple(r) for r in tokens.read(spark, out, ranks, with_ids=True).orderBy("start").collect()]
+    assert (tokens.ranks(spark, out) == ranks).all()
+    got = [tuple(r) for r in tokens.read(spark, out, with_ids=True).orderBy("start").collect()]
+    assert got == [tuple(r) for r in tokens.read(spark, out, ranks, with_ids=True).orderBy("start").collect()]
     at, want = 0, []
     for i, x in sorted(zip(ids, texts), key=lambda r: r[0]):
         raw = np.array([*t.encode(x or "", add_special_tokens=False).ids, 1], "<u4").tobytes()
@@ -344,8 +373,34 @@ def test_token_files(spark, monkeypatch):
         at += len(raw) // 4
     assert got == want
     none = table_path(spark, "test-tokens")
-    ranks = tokens.write(df.limit(0), path, none)
-    assert tokens.read(spark, none, ranks).count() == 0
+    tokens.write(df.limit(0), path, none)
+    assert tokens.read(spark, none).count() == 0
+    # one id, and none, for very many rows: they part, and their order holds
+    many = docs_of(spark, [f"w{k}" for k in range(600)], [7] * 300 + [None] * 300)
+    at = table_path(spark, "test-tokens")
+    tokens.write(many, path, at, parts=6)
+    rows = tokens.read(spark, at, with_ids=True).orderBy("start").collect()
+    assert [r.doc_id for r in rows] == [None] * 300 + [7] * 300 and len({r.ids for r in rows[:300]}) == 300
+    assert [r.start for r in rows] == np.cumsum([0] + [r.n_tokens for r in rows])[:-1].tolist()
+    assert spark.read.parquet(f"{at}/blocks").select("part").distinct().count() > 3
+
+
+def test_token_files_are_read_by_another_process(spark):
+    """What was written is all that a reader needs."""
+    import subprocess
+    import sys
+
+    P = pytest.importorskip("relinfer._tokenizer_assets")
+    out = table_path(spark, "test-tokens")
+    tokens.write(docs_of(spark, [words(random.Random(k), 20) for k in range(30)]), str(P.path("word_bpe_49k.json")), out)
+    want = sorted(tuple(r) for r in tokens.read(spark, out).collect())
+    code = (
+        "import sys; from pyspark.sql import SparkSession; from relinfer.llm import tokens\n"
+        "s = SparkSession.builder.master('local[1]').config('spark.ui.enabled', 'false').getOrCreate()\n"
+        "print('ROWS', sorted(tuple(r) for r in tokens.read(s, sys.argv[1]).collect()))"
+    )
+    said = subprocess.run([sys.executable, "-c", code, out], capture_output=True, text=True, timeout=120, cwd=os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__)))))
+    assert said.stdout.rpartition("ROWS ")[2].strip() == str(want), said.stderr[-500:]
 
 
 def test_words_like_the_pattern():
