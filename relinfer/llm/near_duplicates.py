@@ -7,7 +7,8 @@
    fixed tables of random variates, and 14 bands of 4 samples are the keys of its candidates.
 3. Documents with equal weighted shingles form a class; from here on one row stands for a class, however large.
 4. Candidates: in each band's bucket all classes are compared with the lowest one first. What links falls into components;
-   then only pairs of a bucket in different components are left to compare. A group of copies so costs its size, no square.
+   then only pairs of a bucket in different components are left to compare, a large bucket in parts by several tasks. A group
+   of copies so costs its size, no square.
 5. A first pair that agrees in too few samples is left out (at similarity 0.8 that is five standard deviations off). The pairs
    across components are screened by total weights, which bound the similarity, and by the 256 lowest ranked elements of either
    set (exponential ranks by weight), whose estimate is four standard deviations off. Every other pair is verified from all
@@ -35,9 +36,11 @@ BANDS, BAND_ROWS = 14, 4
 SAMPLES = BANDS * BAND_ROWS
 #: Samples in which a pair must agree to be verified.
 AGREE = 30
-#: The same across components, one bit of each sample that may differ (at similarity 0.8 fewer than a tenth do), lowest ranked elements that are compared, and the least similarity that they
-#: may suggest: by estimate, and where they are all elements, so that only weights are rounded.
-AGREE_ACROSS, APART, HEAD, HEAD_LEAST, WHOLE_LEAST = 33, 15, 256, 0.68, 0.73
+#: The same across components, lowest ranked elements that are compared, and the least similarity that they may suggest: by
+#: estimate, and where they are all elements, so that only weights are rounded.
+AGREE_ACROSS, HEAD, HEAD_LEAST, WHOLE_LEAST = 33, 256, 0.68, 0.73
+#: Columns that hold four bits of each sample, and a long in which every fourth bit is set.
+SAMPLED, _EACH_FOURTH = ("s1", "s2", "s3", "s4"), 0x1111111111111111
 #: Weights in steps, from the lightest.
 LIGHTEST, STEP = 0.06, 1.1
 #: Bits of a table of hashed document frequencies, for small vocabularies.
@@ -267,12 +270,12 @@ def _sets(b: pa.RecordBatch, n: int, shingle: int) -> Iterator[tuple[int, int, n
         yield t.lo, t.hi, h, times, idf_table(df[off[t.lo] : off[t.hi]], n), off[t.lo : t.hi] - off[t.lo]
 
 
-_SKETCH = "doc_id long, tag long, df binary, sig1 long, sig2 long, bands array<long>, samples array<int>, bits long, total double"
+_SKETCH = "doc_id long, tag long, df binary, sig1 long, sig2 long, bands array<long>, s1 long, s2 long, s3 long, s4 long, total double"
 
 
 def sketches(docs: DataFrame, n: int, shingle: int = SHINGLE) -> DataFrame:
     """One row per document with an id and words, of n: doc_id, tag, df (of its shingles, in the order of their hashes), a signature
-    of the weighted shingles, the keys of the bands, the samples (low 32 bits, and one bit of each), the total weight.
+    of the weighted shingles, the keys of the bands, four bits of each sample (s1 to s4), the total weight.
 
     Shingles themselves are not kept: they are eight bytes for each word, and come again from a text when they are needed.
     """
@@ -288,7 +291,7 @@ def sketches(docs: DataFrame, n: int, shingle: int = SHINGLE) -> DataFrame:
                 element = mix(h * U64(0x9E3779B97F4A7C15) + times.astype(U64))
                 sig1, sig2 = np.add.reduceat(element, begin), np.add.reduceat(mix(element ^ U64(0xA5A5A5A5A5A5A5A5)), begin)
                 bands = np.stack([Rolling(s[:, i : i + BAND_ROWS].reshape(-1)).every(BAND_ROWS)[::BAND_ROWS] for i in range(0, SAMPLES, BAND_ROWS)], axis=1)
-                bit = ((s & U64(1)) << np.arange(SAMPLES, dtype=U64)).sum(axis=1, dtype=U64)
+                four = (s & U64(15)) << (U64(4) * (np.arange(SAMPLES, dtype=U64) & U64(15)))
                 yield pa.RecordBatch.from_arrays(
                     [
                         ids,
@@ -297,11 +300,10 @@ def sketches(docs: DataFrame, n: int, shingle: int = SHINGLE) -> DataFrame:
                         pa.array(sig1.view(np.int64)),
                         pa.array(sig2.view(np.int64)),
                         pa.ListArray.from_arrays(pa.array(np.arange(0, k * BANDS + 1, BANDS, dtype=np.int32)), pa.array(np.ascontiguousarray(bands).view(np.int64).reshape(-1))),
-                        pa.ListArray.from_arrays(pa.array(np.arange(0, k * SAMPLES + 1, SAMPLES, dtype=np.int32)), pa.array((s.reshape(-1) & U64(0xFFFFFFFF)).astype(np.uint32).view(np.int32))),
-                        pa.array(bit.view(np.int64)),
+                        *[pa.array(four[:, i : i + 16].sum(axis=1, dtype=U64).view(np.int64)) for i in range(0, SAMPLES, 16)],
                         pa.array(np.add.reduceat(w.astype(np.float64), begin)),
                     ],
-                    names=["doc_id", "tag", "df", "sig1", "sig2", "bands", "samples", "bits", "total"],
+                    names=["doc_id", "tag", "df", "sig1", "sig2", "bands", "s1", "s2", "s3", "s4", "total"],
                 )
         tidy()
 
@@ -404,35 +406,39 @@ def verified(docs: DataFrame, sketch: DataFrame, n: int, pairs: DataFrame, thres
 
 
 def _agree(x: str, y: str, least: int = AGREE) -> F.Column:
-    same = F.size(F.filter(F.zip_with(f"{x}samples", f"{y}samples", lambda p, q: p == q), lambda z: z))
-    apart = F.bit_count(F.col(f"{x}bits").bitwiseXOR(F.col(f"{y}bits")))
-    # samples that agree do so in every bit
-    return (apart <= SAMPLES - least) & (same >= least)
-
-
-def _apart(x: str, y: str) -> F.Column:
-    """Whether total weights and bits allow that a pair reaches the threshold. Cheap: nearly all pairs of a bucket end here."""
-    c = lambda side, name: F.col(f"{side}{name}")
-    light = F.least(c(x, "total"), c(y, "total")) >= F.greatest(c(x, "total"), c(y, "total")) * (THRESHOLD - 1e-6)
-    return light & (F.bit_count(c(x, "bits").bitwiseXOR(c(y, "bits"))) <= APART)
+    """Whether so many samples may agree. Those that do agree in all of their four bits; of others one in sixteen seems to."""
+    apart = F.lit(0)
+    for c in SAMPLED:
+        v = F.col(f"{x}{c}").bitwiseXOR(F.col(f"{y}{c}"))
+        v = v.bitwiseOR(F.shiftright(v, 1))
+        v = v.bitwiseOR(F.shiftright(v, 2))
+        apart = apart + F.bit_count(v.bitwiseAND(F.lit(_EACH_FOURTH)))
+    return apart <= SAMPLES - least
 
 
 def _near(x: str, y: str) -> F.Column:
-    """Whether a pair may reach the threshold: by samples, and by the weight of what both share among their lowest ranked elements.
+    """Whether a pair, met in the first band that it shares, may reach the threshold: by total weights, by samples, and last by the
+    weight of what both share among their lowest ranked elements.
 
     An element of weight w is among the lowest ranked of both with probability 1 - exp(-w * top), the lesser top. Its share in
-    the elements of the side with that top estimates the share in that side's total.
+    the elements of the side with that top estimates the share in that side's total. What few pairs need lies in a struct, which
+    the join opens for these alone.
     """
-    c = lambda side, name: F.col(f"{side}{name}")
+    total, c = (lambda side: F.col(f"{side}total")), (lambda side, name: F.col(f"{side}more")[name])
+    light = F.least(total(x), total(y)) >= F.greatest(total(x), total(y)) * (THRESHOLD - 1e-6)
+    earlier = F.lit(False)
+    for k in range(BANDS - 1):
+        earlier = earlier | ((F.col("band") > k) & (F.col(f"{x}band{k}") == F.col(f"{y}band{k}")))
     top = F.least(c(x, "top"), c(y, "top"))
     weight = lambda v: F.exp(v.bitwiseAND(F.lit(63)) * float(np.log(STEP))) * LIGHTEST
     common = F.array_intersect(c(x, "ids"), c(y, "ids"))
     plain = F.aggregate(common, F.lit(0.0), lambda sum_, v: sum_ + weight(v))
     scaled = F.aggregate(common, F.lit(0.0), lambda sum_, v: sum_ + weight(v) / (1.0 - F.exp(-weight(v) * top)))
-    lead = lambda name: F.when(c(x, "top") <= c(y, "top"), c(x, name)).otherwise(c(y, name))
-    both = F.when(top == float("inf"), plain).otherwise(scaled) / lead("mass") * lead("total")
+    lead = lambda a, b: F.when(c(x, "top") <= c(y, "top"), a).otherwise(b)
+    both = F.when(top == float("inf"), plain).otherwise(scaled) / lead(c(x, "mass"), c(y, "mass")) * lead(total(x), total(y))
     least = F.when(top == float("inf"), WHOLE_LEAST).otherwise(HEAD_LEAST)
-    return both >= (c(x, "total") + c(y, "total") - both) * least
+    # the cheapest first: most pairs end before arrays are looked at
+    return light & _agree(x, y, AGREE_ACROSS) & ~earlier & (both * (1 + least) >= (total(x) + total(y)) * least)
 
 
 def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE) -> DataFrame:
@@ -446,37 +452,33 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     bounded_batches(spark)
     sketch = sketches(docs, n, shingle)
     classes = cut(
-        sketch.groupBy("sig1", "sig2").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("samples").alias("samples"), F.first("bits").alias("bits"), F.first("total").alias("total")),
+        sketch.groupBy("sig1", "sig2").agg(F.min("doc_id").alias("rep"), *[F.first(c).alias(c) for c in ("bands", *SAMPLED, "total")]),
         "near-classes",
     )
     of = sketch.select("doc_id", "sig1", "sig2").join(classes.select("sig1", "sig2", "rep"), ["sig1", "sig2"]).groupBy("doc_id").agg(F.min("rep").alias("class_id"))
 
-    small = classes.select("rep", "samples", "bits")
+    small = classes.select("rep", *SAMPLED)
     placed = classes.select("rep", F.posexplode("bands").alias("band", "value"))
     buckets = placed.groupBy("band", "value").agg(F.min("rep").alias("centre"), F.count("*").alias("size")).where("size > 1")
     members = cut(placed.join(buckets.drop("size"), ["band", "value"]), "near-buckets")
     stars = members.where("rep <> centre").select(F.col("centre").alias("a"), F.col("rep").alias("b")).distinct()
-    first = cut(_screened(stars, small), "near-stars")
-    links = cut(verified(docs, sketch, n, first, threshold, shingle).select("a", "b"), "near-links", clean=True)
-
+    tried = cut(_screened(stars, small), "near-stars")
+    links = cut(verified(docs, sketch, n, tried, threshold, shingle).select("a", "b"), "near-links", clean=True)
     label = cut(components(links), "near-labels")
-    named = members.join(label.select(F.col("id").alias("rep"), "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    mixed = named.groupBy("band", "value").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).where("lo < hi")
-    mixed = mixed.select("band", "value", F.ceil(F.col("size") / _DEAL).cast("int").alias("deals"))
-    left = cut(named.join(mixed, ["band", "value"]).join(classes.select("rep", "bits", "total"), "rep"), "near-left")
-    # narrow rows first; a large bucket is dealt to several tasks, each of which has one part of it against the whole
-    side = lambda c, deal: left.select("band", "value", deal.alias("deal"), *[F.col(v).alias(f"{c}{v}") for v in ("rep", "component", "bits", "total")])
+    mixed = _mixed(members, label).select("band", "value", "rep", "component", F.ceil(F.col("size") / _DEAL).cast("int").alias("deals"))
+    left = cut(mixed, "near-left")
+    fine = cut(heads(weighed_texts(docs, sketch, left.select(F.col("rep").alias("id")).distinct()), n, shingle=shingle), "near-heads")
+    apart = [F.col("bands")[k].alias(f"band{k}") for k in range(BANDS - 1)]
+    more = cut(fine.join(classes, "rep").select("rep", "total", *SAMPLED, *apart, F.struct("ids", "top", "mass").alias("more")), "near-more")
+    # a large bucket is dealt to several tasks, each of which has one part of it against the whole
+    columns = ("rep", "component", *more.columns[1:])
+    side = lambda c, deal: left.join(more, "rep").select("band", "value", deal.alias("deal"), *[F.col(v).alias(f"{c}{v}") for v in columns])
     x, y = side("x", F.pmod(F.xxhash64("rep"), F.col("deals")).cast("int")), side("y", F.explode(F.sequence(F.lit(0), F.col("deals") - 1)))
-    met = x.join(y, ["band", "value", "deal"]).where((F.col("xcomponent") < F.col("ycomponent")) & _apart("x", "y")).select(F.col("xrep").alias("a"), F.col("yrep").alias("b")).distinct()
-    met = cut(_screened(met, small, AGREE_ACROSS), "near-met", clean=True)
-    ends = met.select(F.col("a").alias("id")).unionAll(met.select("b")).distinct()
-    fine = cut(heads(weighed_texts(docs, sketch, ends), n, shingle=shingle).join(classes.select("rep", "total"), "rep"), "near-heads")
-    detail = lambda c, key: fine.select(F.col("rep").alias(key), *[F.col(v).alias(f"{c}{v}") for v in ("total", "ids", "top", "mass")])
-    across = met.join(detail("x", "a"), "a").join(detail("y", "b"), "b").where(_near("x", "y"))
-    second = across.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    second = cut(second.join(first.select("a", "b"), ["a", "b"], "left_anti"), "near-across")
+    across = x.join(y, ["band", "value", "deal"]).where((F.col("xcomponent") < F.col("ycomponent")) & _near("x", "y"))
+    second = across.select(F.least("xrep", "yrep").alias("a"), F.greatest("xrep", "yrep").alias("b")).distinct()
+    second = cut(second.join(tried, ["a", "b"], "left_anti"), "near-across", clean=True)
     if not second.isEmpty():
-        links = cut(links.unionAll(verified(docs, sketch, n, second, threshold, shingle).select("a", "b")), "near-links", clean=True)
+        links = links.unionAll(cut(verified(docs, sketch, n, second, threshold, shingle).select("a", "b"), "near-links", clean=True))
         label = cut(components(links), "near-labels")
 
     everyone = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where("doc_id is not null").distinct()
@@ -485,10 +487,16 @@ def groups(docs: DataFrame, threshold: float = THRESHOLD, shingle: int = SHINGLE
     return out.select("doc_id", "class_id", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
 
 
-def _screened(pairs: DataFrame, small: DataFrame, least: int = AGREE) -> DataFrame:
-    x = small.select(F.col("rep").alias("a"), F.col("samples").alias("xsamples"), F.col("bits").alias("xbits"))
-    y = small.select(F.col("rep").alias("b"), F.col("samples").alias("ysamples"), F.col("bits").alias("ybits"))
-    return pairs.join(x, "a").join(y, "b").where(_agree("x", "y", least)).select("a", "b")
+def _mixed(members: DataFrame, label: DataFrame) -> DataFrame:
+    """band, value, rep, component, lo, size of the buckets that hold several components."""
+    named = members.join(label.select(F.col("id").alias("rep"), "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    mixed = named.groupBy("band", "value").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).where("lo < hi").drop("hi")
+    return named.join(mixed, ["band", "value"])
+
+
+def _screened(pairs: DataFrame, small: DataFrame) -> DataFrame:
+    side = lambda key, c: small.select(F.col("rep").alias(key), *[F.col(v).alias(f"{c}{v}") for v in SAMPLED])
+    return pairs.join(side("a", "x"), "a").join(side("b", "y"), "b").where(_agree("x", "y")).select("a", "b")
 
 
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
