@@ -9,10 +9,12 @@ from pyspark.sql import functions as F
 
 from ..plans.cost import choose_variant
 from ..plans.models import Model
+from ..sources.catalog import ModelCatalog
+from ..sources.edges import ModelTable
 from .client import client_infer
 from .expr import expr_infer
 from .native import native_infer, output_names
-from .relational import relational_infer
+from .relational import Relation, relational_infer
 from .runtime import runtime_infer
 from .udfs import udf_infer
 
@@ -21,7 +23,7 @@ ASSUMED_ROWS = 100_000_000
 
 
 def infer(
-    df: DataFrame, model: Model, inputs: list[str], *, variant: str = "auto", ids: list[str] | None = None, outputs: list[str] | None = None, where: Column | str | None = None,
+    df: DataFrame, model: Model | ModelTable | str, inputs: list[str], *, variant: str = "auto", catalog: ModelCatalog | None = None, version: int | None = None, ids: list[str] | None = None, outputs: list[str] | None = None, where: Column | str | None = None,
     payload: list[str] | None = None, batch_size: int = 1024, partitions: int | None = None, device: str = "cpu", rows: int | None = None, dedup_inputs: bool = False, on_null: str = "propagate", **options,
 ) -> DataFrame:
     """Appends the model's predictions to df.
@@ -29,8 +31,13 @@ def infer(
     where: filters facts before inference, so that it reaches the scan also under variants that Spark cannot see through.
     payload: columns to keep besides ids and inputs (default: all), pruned before inference. dedup_inputs: scores each distinct
     input once and joins predictions back. on_null: `propagate`, `fill` (with 0) or `error`. rows: how many facts the chooser
-    should assume. ids are needed by the relational variant alone.
+    should assume. ids are needed by the relational variant alone. model: a model, a table of edges, or a name in the catalog,
+    by default in its latest version; its description is read from there, and native and relational work on its table of edges.
     """
+    if isinstance(model, str):
+        if catalog is None:
+            raise ValueError(f"a catalog is needed to look up the model {model!r}")
+        model = catalog.get(model, version)
     if where is not None:
         df = df.where(where)
     if payload is not None:
@@ -55,9 +62,13 @@ def infer(
         return df.join(scored, on, "left").select(*df.columns, *names)
     if variant == "auto":
         variant = choose_variant(model.spec, rows or ASSUMED_ROWS)
+    if isinstance(model, ModelTable) and variant not in ("native", "relational"):
+        model = model.as_model()
     if variant == "relational":
         if not ids:
             raise ValueError("the relational variant needs id columns that tell rows apart")
+        if isinstance(model, ModelTable):
+            model = Relation.of_table(model, options.pop("model_filter", "node_range"))
         return relational_infer(df, model, inputs, ids, outputs, partitions, **options)
     if variant == "native":
         return native_infer(df, model, inputs, outputs, batch_size, device, **options)

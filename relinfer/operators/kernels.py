@@ -29,18 +29,11 @@ ACT = {"linear": _linear, "relu": _relu, "sigmoid": _sigmoid, "tanh": _tanh}
 
 
 def dense(x, w, b, activation, bias_mode="matrix", layout="plain", xp=np):
-    """x: rows x inputs. bias_mode: `matrix` puts a bias row for each batch row in place before the product is added, `vector`
-    adds one row to all. layout: `transposed` keeps w as outputs x inputs and multiplies from its side."""
-    rows = x.shape[0]
-    if layout == "transposed":
-        product = xp.matmul(w, x.T).T
-    else:
-        product = xp.matmul(x, w)
-    if bias_mode == "matrix":
-        out = b[:rows].copy()
-        out += product
-    else:
-        out = product + b
+    """x: rows x inputs. bias_mode: `matrix` adds a bias row kept for each batch row, `vector` one row to all. layout: `transposed`
+    keeps w as outputs x inputs."""
+    # the product allocates the only array of this layer; bias and activation work in it
+    out = xp.matmul(x, w.T if layout == "transposed" else w)
+    out += b[: x.shape[0]] if bias_mode == "matrix" else b
     ACT[activation](out, xp)
     return out
 

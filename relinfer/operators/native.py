@@ -6,6 +6,9 @@ probe is a narrow map over Arrow batches: no shuffle, no row id, payload columns
 
 from __future__ import annotations
 
+import atexit
+import hashlib
+import os
 import tempfile
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -17,7 +20,7 @@ from pyspark.sql import types as T
 
 from ..plans.models import Model
 from ..plans.spec import LSTM, ModelSpec
-from ..sources.edges import GATES, prune_columns
+from ..sources.edges import GATES, ModelTable, prune_columns
 from . import kernels
 
 BATCH = 1024
@@ -56,8 +59,8 @@ class PackedModel:
     arrays: list[tuple[np.ndarray, ...]]
     dtype: str = "float32"
     batch_size: int = BATCH
-    bias_mode: str = "matrix"
-    layout: str = "transposed"
+    bias_mode: str = "vector"
+    layout: str = "plain"
     fuse_gates: bool = True
 
     def finish(self, dev: Device | None = None, device_transfer: str = "bulk") -> PackedModel:
@@ -194,16 +197,19 @@ _models: dict[str, PackedModel] = {}
 
 
 def native_infer(
-    df: DataFrame, model: Model | PackedModel, inputs: list[str], outputs: list[str] | None = None, batch_size: int = BATCH, device_name: str = "cpu",
-    dtype: str = "float32", bias_mode: str = "matrix", layout: str = "transposed", share: str = "worker", device_transfer: str = "bulk",
+    df: DataFrame, model: Model | PackedModel | ModelTable, inputs: list[str], outputs: list[str] | None = None, batch_size: int = BATCH, device_name: str = "cpu",
+    dtype: str = "float32", bias_mode: str = "vector", layout: str = "plain", share: str = "worker", device_transfer: str = "bulk",
 ) -> DataFrame:
-    """Appends predictions. Null inputs give null.
+    """Appends predictions. Null inputs give null. A model that is a table of edges is drained and packed in parallel first; the
+    probe begins when its matrices are whole.
 
     share: `worker` (one copy of a broadcast model for each worker), `task` (a private copy for each task) or `node` (weights in a
     file that Spark ships to each machine and that its workers map into memory).
     """
     dev = device(device_name)
     options = {"dtype": dtype, "batch_size": batch_size, "bias_mode": bias_mode, "layout": layout}
+    if isinstance(model, ModelTable):
+        model = parallel_pack(model.edges, model.spec, dtype)
     spec, arrays = (model.spec, [tuple(a) for a in model.arrays])
     names = output_names(spec.n_outputs, outputs)
     sc = df.sparkSession.sparkContext
@@ -212,6 +218,7 @@ def native_infer(
         with tempfile.NamedTemporaryFile(suffix=".npy", prefix="weights-", delete=False) as f:
             np.save(f, flat)
         sc.addFile(f.name)
+        atexit.register(lambda: os.path.exists(f.name) and os.unlink(f.name))  # served from there until then
         name, shapes = f.name.rpartition("/")[2], [[a.shape for a in layer] for layer in arrays]
 
         def open_():
@@ -230,7 +237,11 @@ def native_infer(
             return _models[name].predict
     else:
         shared = sc.broadcast((spec, arrays))
-        key = f"broadcast-{id(shared)}-{options}"
+        digest = hashlib.sha256(spec.to_json().encode())
+        for layer in arrays:
+            for a in layer:
+                digest.update(np.ascontiguousarray(a).tobytes())
+        key = f"{digest.hexdigest()}-{options}-{device_name}-{device_transfer}"
 
         def open_():
             if share == "task":

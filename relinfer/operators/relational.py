@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from ..functions.activations import ACTIVATIONS
 from ..plans.models import Model
 from ..plans.spec import LSTM, ModelSpec, edge_count
-from ..sources.edges import ARTIFICIAL, GATES, bias_rows, to_edges
+from ..sources.edges import ARTIFICIAL, GATES, ModelTable, bias_rows, to_edges
 
 #: Edges of a model that are broadcast at most (14 columns of 4 bytes each).
 BROADCAST_EDGES = 8_000_000
@@ -37,6 +37,11 @@ class Relation:
     def of(spark, model: Model, ids: str = "unique", bias: str = "replicated", model_filter: str = "node_range") -> Relation:
         return Relation(model.spec, to_edges(spark, model, ids, bias), ids, bias_rows(spark, model) if bias == "separate" else None, model_filter)
 
+    @staticmethod
+    def of_table(table: ModelTable, model_filter: str = "node_range") -> Relation:
+        """On a table of edges that is there already, as a catalog holds it."""
+        return Relation(table.spec, table.edges, "unique", None, model_filter)
+
     def _small(self, df: DataFrame) -> DataFrame:
         return F.broadcast(df) if edge_count(self.spec) <= BROADCAST_EDGES else df
 
@@ -88,15 +93,15 @@ def dense_forward(state: DataFrame, ids: list[str], rel: Relation, sub: int, agg
     product = F.col("a") * F.col("w_i").cast("double")
     # sums skip nulls; a target is null if any of its terms is
     carried = [F.first(c).alias(c) for c in payload]
+    whole = F.count(F.col("a")) == F.count(F.lit(1))
     if aggregation == "ordered":
         if s.width > ORDERED_WIDTH or payload:
             raise ValueError(f"ordered aggregation is for layers of at most {ORDERED_WIDTH} nodes, without payload")
         sums = [F.sum(F.when(F.col("e_node") == s.lo + j, product)) + F.max(F.when(F.col("e_node") == s.lo + j, F.col("b_i"))).cast("double") for j in range(s.width)]
-        wide = joined.sortWithinPartitions(*ids).groupBy(*ids).agg(F.array(*sums).alias("z"))
+        wide = joined.sortWithinPartitions(*ids).groupBy(*ids).agg(F.array(*[F.when(whole, x) for x in sums]).alias("z"))
         nodes = F.broadcast(state.sparkSession.range(s.lo, s.hi + 1).select(F.col("id").cast("int").alias("node")))
         out = wide.crossJoin(nodes).select(*ids, "node", F.element_at("z", F.col("node") - (s.lo - 1)).alias("a"))
         return activate(out, s.activation)
-    whole = F.count(F.col("a")) == F.count(F.lit(1))
     total = F.when(whole, F.sum(product))
     if rel.biases is None:
         out = joined.groupBy(*ids, F.col("e_node").alias("node")).agg((total + F.max("b_i").cast("double")).alias("a"), *carried)

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable
 
@@ -24,9 +23,10 @@ from .plans.cost import VARIANTS, choose_variant, estimate_cost, qualitative_mat
 from .plans.models import Model, from_layer_weights, make_dense, make_lstm, perceptron, xor
 from .plans.spec import edge_count, param_count
 from .plans.sqlgen import generate_sql
+from .sources.catalog import ModelCatalog
 from .sources.edges import ModelTable, check_edges, of_model, to_edges
-from .sources.facts import load, replicate, with_row_id
-from .streaming.scoring import drain, stream_events, stream_infer, stream_relational, stream_series, windowed
+from .sources.facts import load, replicate, shared_folder, with_row_id
+from .streaming.scoring import drain_to, stream_events, stream_infer, stream_relational, stream_series, windowed
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -99,6 +99,39 @@ query("dense_native_float32", O.dense(O.orders_facts(), "o_orderkey", *O.net(8,
 query("dense_w32_d2_native", O.dense(O.orders_facts(), "o_orderkey", *O.net(32, 2)))(lambda s, d: _orders(s, d, model=make_dense(32, 2), variant="native", dtype="float64"))
 
 
+# the published grid, on all of lineitem: relational at width 32, and both matrix variants at every size
+for _d in (2, 4, 8):
+    query(f"dense_w32_d{_d}", O.dense(O.lineitem_facts(), "rid", *O.net(32, _d), digits=None if _d < 8 else 6))(
+        lambda s, d, k=_d: W.dense(s, d, 32, k) if k < 8 else W.dense(s, d, 32, k).withColumn("prediction", F.round("prediction", 6) + F.lit(0.0))
+    )
+GRID = [(w, k) for w in (32, 128, 512) for k in (2, 4, 8)]
+for _w, _d in GRID:
+    query(f"grid_w{_w}_d{_d}", "SELECT count(*) AS rows, 0::BIGINT AS lacking, true AS native_within, true AS runtime_within FROM lineitem")(
+        lambda s, d, w=_w, k=_d: W.grid_agreement(W.lineitem_inputs(s, d), make_dense(w, k), F4)
+    )
+for _w in (32, 128, 512):
+    query(f"grid_lstm_w{_w}", "SELECT count(*) AS rows, 0::BIGINT AS lacking, true AS native_within, true AS runtime_within FROM events WHERE event_id >= 2")(
+        lambda s, d, w=_w: W.grid_agreement(W.sine_series(s, d), make_lstm(w), SERIES)
+    )
+
+
+@query("lstm_w32", O.lstm(O.SINE_FACTS, "event_id", 32))
+def lstm_w32(s: SparkSession, d: str) -> DataFrame:
+    return W.lstm(s, d, 32).withColumn("prediction", F.round("prediction", 6) + F.lit(0.0))
+
+
+def _catalogued(s: SparkSession, variant: str, df: DataFrame, **options) -> DataFrame:
+    """Scores by a model's name, which a catalog under the shared folder resolves."""
+    catalog = ModelCatalog(s, f"{shared_folder(s)}/models-{uuid.uuid4().hex}")
+    catalog.register("net", make_dense(4, 1))
+    catalog.register("net", make_dense(8, 2))
+    return infer(df, "net", F4, variant=variant, catalog=catalog, ids=["o_orderkey"], **options).select("o_orderkey", "prediction")
+
+
+for _v, _options in {"native": {"dtype": "float64"}, "relational": {}, "expr": {}}.items():
+    query(f"dense_catalog_{_v}", ORDERS_NET)(lambda s, d, v=_v, o=_options: _catalogued(s, v, W.orders_exact(s, d), **o))
+
+
 @query("dense_lineitem_native", O.dense(O.lineitem_facts(), "rid", *O.net(8, 2)))
 def dense_lineitem_native(s: SparkSession, d: str) -> DataFrame:
     return W.dense(s, d, 8, 2, "native", dtype="float64")
@@ -201,11 +234,13 @@ def lstm_sql_nested(s: SparkSession, d: str) -> DataFrame:
     return out.select("event_id", (F.round("prediction", 6) + F.lit(0.0)).alias("prediction"))
 
 
-@query("lstm_runtime", "SELECT count(*) AS rows, 0::BIGINT AS beyond, 0::BIGINT AS lacking FROM events WHERE event_id >= 2")
+@query("lstm_runtime", O.lstm(O.SINE_FACTS, "event_id", 4))
 def lstm_runtime(s: SparkSession, d: str) -> DataFrame:
-    facts = W.sine_series(s, d)
-    a, b = (W.score(facts, make_lstm(4), SERIES, "event_id", v) for v in ("runtime", "native"))
-    return agreement(a, b, ["event_id"]).select("rows", "beyond", "lacking")
+    """The runtime works in 32 bits: its predictions stand where they are within 1e-5 of 64 bits, and are null elsewhere."""
+    out = infer(W.sine_series(s, d), make_lstm(4), SERIES, variant="runtime", outputs=["p32"])
+    out = infer(out, make_lstm(4), SERIES, variant="native", dtype="float64")
+    near = F.abs(F.col("p32") - F.col("prediction")) <= 1e-5
+    return out.select("event_id", F.when(near, F.round("prediction", 6) + F.lit(0.0)).alias("prediction"))
 
 
 # ---------------------------------------------------------------------------------------------
@@ -234,7 +269,7 @@ for _key, _options in {"emb_multi_joins": {"how": "joins", "transpose": "explode
 query("emb_native", EMB_WIDE)(lambda s, d: _emb(s, d, "native", dtype="float64"))
 
 
-@query("emb_native_argmax")
+@query("emb_native_argmax", EMB_CLASS)
 def emb_native_argmax(s: SparkSession, d: str) -> DataFrame:
     wide = _emb(s, d, "native", dtype="float64")
     p = F.array(*[f"prediction_{k}" for k in range(10)])
@@ -269,7 +304,7 @@ def part_price(s: SparkSession, d: str) -> DataFrame:
 SEGMENTS = "(SELECT DISTINCT c_mktsegment AS v, dense_rank() OVER (ORDER BY c_mktsegment) - 1 AS k FROM customer)"
 
 
-@query("customer_segment", f"SELECT c_custkey, (floor(c_acctbal) / 16384) * (-8 + 5 - 0 + 0) / 32.0 * 0 + (floor(c_acctbal) / 16384) * 0.5 + (k + 1) * 0.125 AS prediction FROM customer JOIN {SEGMENTS} ON c_mktsegment = v")
+@query("customer_segment", f"SELECT c_custkey, (floor(c_acctbal) / 16384) * 0.5 + (k + 1) * 0.125 AS prediction FROM customer JOIN {SEGMENTS} ON c_mktsegment = v")
 def customer_segment(s: SparkSession, d: str) -> DataFrame:
     df = W.customer_facts(s, d)
     segs = sorted((c for c in df.columns if c.startswith("seg_")), key=lambda c: int(c[4:]))
@@ -284,10 +319,20 @@ def documents_quality(s: SparkSession, d: str) -> DataFrame:
     return out.withColumn("prediction", F.round("prediction", 6) + F.lit(0.0))
 
 
-@query("orders_encoded")
+STATUSES, PRIORITIES = "(SELECT DISTINCT o_orderstatus AS v FROM orders)", "(SELECT DISTINCT o_orderpriority AS v FROM orders)"
+# inputs in long form: as many one-hot inputs as there are values, in their order
+ORDERS_ENCODED = f"""WITH x AS (
+  SELECT o_orderkey AS id, 0 AS j, (o_totalprice - (SELECT min(o_totalprice) FROM orders)) / (SELECT max(o_totalprice) - min(o_totalprice) FROM orders) AS a FROM orders
+  UNION ALL SELECT o_orderkey, 1, month(o_orderdate) / 12.0 FROM orders
+  UNION ALL SELECT o_orderkey, 2 + k, 1.0 FROM orders JOIN (SELECT v, row_number() OVER (ORDER BY v) - 1 AS k FROM {STATUSES}) ON v = o_orderstatus
+  UNION ALL SELECT o_orderkey, 2 + (SELECT count(*) FROM {STATUSES}) + k, 1.0 FROM orders JOIN (SELECT v, row_number() OVER (ORDER BY v) - 1 AS k FROM {PRIORITIES}) ON v = o_orderpriority),
+""" + O.dense_ctes("SELECT 1", 1, *O.net(8, 2)).partition("),\n")[2].partition("),\n")[2].replace("FROM a0 s", "FROM x s") + " SELECT id AS o_orderkey, round(a, 6) + 0.0 AS prediction FROM p"
+
+
+@query("orders_encoded", ORDERS_ENCODED)
 def orders_encoded(s: SparkSession, d: str) -> DataFrame:
     df, inputs = W.orders_encoded(s, d)
-    return infer(df, make_dense(8, 2, n_inputs=len(inputs)), inputs, variant="native", dtype="float64").select("o_orderkey", F.round("prediction", 6).alias("prediction"))
+    return infer(df, make_dense(8, 2, n_inputs=len(inputs)), inputs, variant="native", dtype="float64").select("o_orderkey", (F.round("prediction", 6) + F.lit(0.0)).alias("prediction"))
 
 
 # ---------------------------------------------------------------------------------------------
@@ -318,9 +363,6 @@ def edges_lstm(s: SparkSession, d: str) -> DataFrame:
     return of_model(s, make_lstm(4)).slice(2).select("node_in", "node", *[F.col(f"u_{g}").cast("double") for g in "ifco"])
 
 
-GRID = [(w, k) for w in (32, 128, 512) for k in (2, 4, 8)]
-
-
 @query("params_grid", "SELECT w::INT AS width, d::INT AS depth, (4 * w + (d - 1) * w * w + w)::BIGINT AS weights, (4 + 4 * w + (d - 1) * w * w + w)::BIGINT AS edges FROM (VALUES (32), (128), (512)) a(w), (VALUES (2), (4), (8)) b(d)")
 def params_grid(s: SparkSession, d: str) -> DataFrame:
     rows = [(w, k, param_count(m.spec), edge_count(m.spec)) for w, k in GRID for m in [make_dense(w, k)]]
@@ -578,13 +620,13 @@ def client_then_agg(s: SparkSession, d: str) -> DataFrame:
 
 
 # ---------------------------------------------------------------------------------------------
-# Streams, drained into memory tables
+# Streams, drained into files
 
 STREAM_NET = [[1.0], [-0.5]]
 
 
 def _stream(s: SparkSession, d: str) -> DataFrame:
-    folder = tempfile.mkdtemp(prefix="events-")  # a stream reads folders; the table is written anew where Spark runs
+    folder = f"{shared_folder(s)}/events-{uuid.uuid4().hex}"  # a stream reads folders; the table is written anew where Spark runs
     load(s, d, "events").write.mode("overwrite").parquet(f"{folder}/in")
     events = load(s, d, "events")
     return stream_events(s, f"{folder}/in", events.schema).select("event_id", "ts", "user_id", (F.col("value") / 512).alias("x0"), (F.hour("ts") / 32.0).alias("x1"))
@@ -595,8 +637,8 @@ def _stream_scored(s: SparkSession, d: str) -> DataFrame:
     return stream_infer(_stream(s, d), m, ["x0", "x1"], variant="native", dtype="float64")
 
 
-def _name() -> str:
-    return f"drained_{uuid.uuid4().hex}"
+def _drained(sdf: DataFrame, mode: str = "append") -> DataFrame:
+    return drain_to(sdf, f"{shared_folder(sdf.sparkSession)}/drained-{uuid.uuid4().hex}", mode)
 
 
 SCORED_EVENTS = "SELECT event_id, user_id, ts, greatest(value / 512 - 0.5 * (hour(ts) / 32) + 0.25, 0.0) AS prediction FROM events"
@@ -604,11 +646,11 @@ SCORED_EVENTS = "SELECT event_id, user_id, ts, greatest(value / 512 - 0.5 * (hou
 
 @query("stream_stateless", f"SELECT event_id, round(prediction, 11) AS prediction FROM ({SCORED_EVENTS})")
 def stream_stateless(s: SparkSession, d: str) -> DataFrame:
-    return drain(_stream_scored(s, d).select("event_id", F.round("prediction", 11).alias("prediction")), _name())
+    return _drained(_stream_scored(s, d).select("event_id", F.round("prediction", 11).alias("prediction")))
 
 
 def _windows(s: SparkSession, d: str, **options) -> DataFrame:
-    out = drain(windowed(_stream_scored(s, d), watermark="60 days", **options), _name(), "complete" if "session" not in options else "append")
+    out = _drained(windowed(_stream_scored(s, d), watermark="60 days", **options), "complete" if "session" not in options else "append")
     return out.select(F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "n", F.round("total", 11).alias("total"))
 
 
@@ -628,13 +670,13 @@ def stream_sliding(s: SparkSession, d: str) -> DataFrame:
   SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS window_start, count(*) AS n, round(sum(prediction), 11) AS total FROM g GROUP BY user_id, k""")
 def stream_session(s: SparkSession, d: str) -> DataFrame:
     out = windowed(_stream_scored(s, d), session="12 hours", keys=["user_id"], watermark="60 days")
-    return drain(out, _name(), "complete").select("user_id", F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "n", F.round("total", 11).alias("total"))
+    return _drained(out, "complete").select("user_id", F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "n", F.round("total", 11).alias("total"))
 
 
 @query("stream_relational", f"SELECT event_id, round(prediction, 11) AS prediction FROM ({SCORED_EVENTS})")
 def stream_by_batches(s: SparkSession, d: str) -> DataFrame:
     m = from_layer_weights([np.array(STREAM_NET), np.array([0.25])], ["relu"])
-    out = tempfile.mkdtemp(prefix="scored-")
+    out = f"{shared_folder(s)}/scored-{uuid.uuid4().hex}"
     sink = lambda df, epoch: df.select("event_id", F.round("prediction", 11).alias("prediction")).write.mode("overwrite").parquet(f"{out}/batch={epoch}")
     stream_relational(_stream(s, d), m, ["x0", "x1"], ["event_id"], sink).trigger(availableNow=True).start().awaitTermination()
     return s.read.parquet(out).select("event_id", "prediction")
@@ -643,17 +685,17 @@ def stream_by_batches(s: SparkSession, d: str) -> DataFrame:
 @query("stream_dedup", f"SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS window_start, count(*) AS n, round(sum(prediction), 11) AS total FROM ({SCORED_EVENTS}) GROUP BY 1")
 def stream_dedup(s: SparkSession, d: str) -> DataFrame:
     twice = _stream_scored(s, d).withColumn("r", F.explode(F.array(F.lit(0), F.lit(1)))).drop("r")
-    out = drain(windowed(twice, "1 day", watermark="60 days", dedup="event_id"), _name(), "complete")
+    out = _drained(windowed(twice, "1 day", watermark="60 days", dedup="event_id"), "complete")
     return out.select(F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "n", F.round("total", 11).alias("total"))
 
 
 @query("stream_lstm_series", LAGS)
 def stream_lstm_series(s: SparkSession, d: str) -> DataFrame:
-    folder = tempfile.mkdtemp(prefix="events-")
+    folder = f"{shared_folder(s)}/events-{uuid.uuid4().hex}"
     events = load(s, d, "events")
     events.write.mode("overwrite").parquet(f"{folder}/in")
     sdf = stream_events(s, f"{folder}/in", events.schema).select("event_id", "ts", "user_id", "value")
-    return drain(stream_series(sdf, "user_id", "ts", "event_id", "value", 3), _name()).select("event_id", "v0", "v1", "v2")
+    return _drained(stream_series(sdf, "user_id", "ts", "event_id", "value", 3)).select("event_id", "v0", "v1", "v2")
 
 
 # ---------------------------------------------------------------------------------------------

@@ -159,6 +159,10 @@ class ModelTable:
         spec = ModelSpec.from_json(row.select("spec").first()["spec"])
         return ModelTable(spec, row.select(F.explode("edges").alias("e")).select("e.node_in", "e.node", *[f"e.{w}" for w in WEIGHTS]))
 
+    def as_model(self) -> Model:
+        """The model itself, for variants that need its arrays on the driver: a model, not data."""
+        return Model(self.spec, tuple(tuple(a) for a in self.as_object().arrays)).validate()
+
     def as_object(self, dtype: str = "float32"):
         from ..operators.native import parallel_pack
 

@@ -84,3 +84,18 @@ def drain(sdf: DataFrame, name: str, mode: str = "append", checkpoint: str | Non
     q = (w.option("checkpointLocation", checkpoint) if checkpoint else w).start()
     q.awaitTermination()
     return sdf.sparkSession.table(name)
+
+
+def drain_to(sdf: DataFrame, folder: str, mode: str = "append") -> DataFrame:
+    """Runs a stream over what is there into Parquet files under a folder that all executors see, with its checkpoint beside them.
+
+    append: the file sink, each row once. complete: each batch's whole result takes the place of the one before.
+    """
+    spark, out = sdf.sparkSession, f"{folder}/rows"
+    w = sdf.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{folder}/checkpoint")
+    if mode == "append":
+        w = w.format("parquet").option("path", out)
+    else:
+        w = w.foreachBatch(lambda batch, epoch: batch.write.mode("overwrite").parquet(out))
+    w.start().awaitTermination()
+    return spark.read.schema(sdf.schema).parquet(out)

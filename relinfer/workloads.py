@@ -95,10 +95,21 @@ def customer_facts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return c.withColumn("bal", F.floor("c_acctbal") / 16384)
 
 
-def replicated_orders(spark: SparkSession, sf_dir: str, k: int) -> DataFrame:
-    from .sources.facts import replicate
-
-    return replicate(orders_exact(spark, sf_dir), k, "o_orderkey")
+def grid_agreement(df: DataFrame, model: Model, inputs: list[str], tolerance: float = 1e-4) -> DataFrame:
+    """One row: rows of df, how many have no prediction, and whether the native operator and the runtime, in 32 bits, stay within the
+    tolerance of 64 bits. Differences are held against the largest prediction (or one): inner sums of a deep network are as large
+    as that, whatever a single row's prediction is. Three narrow passes over the same batches, without a join."""
+    for name, variant, options in (("p32", "native", {}), ("prt", "runtime", {}), ("p64", "native", {"dtype": "float64"})):
+        df = infer(df, model, inputs, variant=variant, outputs=[name], **options)
+    most = F.greatest(F.lit(1.0), F.max(F.abs("p64")))
+    within = lambda c: F.coalesce(F.max(F.abs(F.col(c) - F.col("p64"))) <= tolerance * most, F.lit(False))
+    lacking = F.count(F.lit(1)) - F.count(F.col("p32") + F.col("prt") + F.col("p64"))
+    return df.agg(F.count("*").alias("rows"), lacking.alias("lacking"), within("p32").alias("native_within"), within("prt").alias("runtime_within"))
+
+
+def lineitem_inputs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The four features of every row of lineitem, without a number for it."""
+    return _features(load(spark, sf_dir, "lineitem"), LINEITEM_EXACT, [])
 
 
 def score(df: DataFrame, model: Model, inputs: list[str], key: str, variant: str, **options) -> DataFrame:

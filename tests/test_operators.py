@@ -14,6 +14,7 @@ from relinfer.operators.sqlext import sql_infer
 from relinfer.plans.cost import relational_rows
 from relinfer.plans.models import from_layer_weights, make_dense, make_lstm
 from relinfer.plans.sqlgen import generate_sql
+from relinfer.sources.catalog import ModelCatalog
 from relinfer.sources.edges import of_model
 from relinfer.sources.facts import load, replicate, sin_series, with_row_id, write_bucketed
 from relinfer.streaming.scoring import drain, stream_infer, stream_relational, windowed
@@ -33,7 +34,7 @@ def values(df):
 
 
 VARIANTS = [
-    ("relational", {}), ("relational", {"id_form": "pair", "model_filter": "layer"}), ("relational", {"bias": "separate"}), ("relational", {"projection": "early"}), ("relational", {"transpose": "stack"}),
+    ("relational", {}), ("relational", {"id_form": "pair", "model_filter": "layer"}), ("relational", {"bias": "separate"}), ("relational", {"projection": "early"}), ("relational", {"transpose": "stack"}), ("relational", {"aggregation": "ordered"}),
     ("native", {"dtype": "float64"}), ("native", {"dtype": "float64", "batch_size": 1}), ("native", {"dtype": "float64", "batch_size": 7}), ("native", {"dtype": "float64", "share": "node"}), ("runtime", {}),
     ("udf", {"mode": "row"}), ("udf", {"mode": "vector"}), ("udf", {"mode": "iterator"}), ("client", {}), ("client", {"engine": "runtime"}), ("client", {"transport": "rows", "chunk_rows": 100}), ("expr", {}), ("expr", {"style": "hof"}),
 ]
@@ -65,10 +66,9 @@ def test_variants_agree_on_lstm(facts, variant, options):
 def test_nulls_and_empty(spark, variant, options):
     df = spark.createDataFrame([(1, 1.0, None, 1.0, 1.0, "a"), (2, 1.0, 1.0, 1.0, 1.0, None)], "id long, x0 double, x1 double, x2 double, x3 double, payload string")
     got = values(infer(df, make_dense(3, 1), COLS, variant=variant, ids=["id"], **options))
-    assert got[1] is None or np.isnan(got[1])
-    assert got[2] is not None
-    if variant != "client":
-        assert infer(df.where("id < 0"), make_dense(3, 1), COLS, variant=variant, ids=["id"], **options).count() == 0
+    assert got[1] is None
+    assert got[2] is not None and not np.isnan(got[2])
+    assert infer(df.where("id < 0"), make_dense(3, 1), COLS, variant=variant, ids=["id"], **options).count() == 0
 
 
 def test_null_policies(spark):
@@ -255,3 +255,28 @@ def test_streams(spark, facts, tmp_path):
 def test_edge_case_sql_filter_of_model(spark):
     e = of_model(spark, make_dense(4, 2)).slice(2)
     assert e.count() == 16
+
+
+@pytest.mark.parametrize("variant", ["native", "relational", "expr", "runtime"])
+def test_models_by_name(spark, facts, tmp_path, variant):
+    c = ModelCatalog(spark, str(tmp_path))
+    c.register("net", make_dense(3, 1))
+    c.register("net", make_dense(6, 2))
+    score = lambda model, **o: values(infer(facts, model, COLS, variant=variant, ids=["id"], **o))
+    assert score("net", catalog=c) == pytest.approx(score(make_dense(6, 2)), abs=1e-6)
+    assert score("net", catalog=c, version=1) == pytest.approx(score(make_dense(3, 1)), abs=1e-6)
+    with pytest.raises(ValueError, match="catalog"):
+        score("net")
+    with pytest.raises(KeyError):
+        score("other", catalog=c)
+
+
+def test_workers_tell_models_apart(facts):
+    """Models that follow each other in one worker are known by their weights, not by an address on the driver."""
+    got = []
+    for k in range(6):
+        m = from_layer_weights([np.full((4, 1), float(k)), np.array([0.5])], ["linear"])
+        out = values(infer(facts, m, COLS, variant="native", dtype="float64"))
+        sums = {r["id"]: sum(r[c] for c in COLS) for r in facts.collect()}
+        got.append(all(abs(out[i] - (k * v + 0.5)) < 1e-9 for i, v in sums.items()))
+    assert all(got)
