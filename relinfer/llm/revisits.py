@@ -88,27 +88,40 @@ def resolve(records: DataFrame, parts: int | None = None) -> DataFrame:
 
 
 def captures(pages: DataFrame) -> DataFrame:
-    """A crawl's records from pages: each page's full response, then a later visit of the URL in another spelling that was not modified.
+    """A crawl's records from pages: full responses of each page's URL and visits of it, in other spellings, that were not modified.
 
-    Times follow page_id. The later visit repeats the entity tag weakly; every seventh carries one of another version. A page
-    without content leaves no full response.
+    Times follow page_id. In turn: a response with an entity tag and a modification time; visits that repeat the tag weakly
+    (every seventh another one), the time alone (every fifth another one), and neither; for every second page a newer response
+    with a time but no tag; a visit with the first tag, and for every third page the newer time. A page without content has no
+    response.
     """
-    some = pages.select("page_id", "url", F.md5(F.col("html").cast("binary")).alias("digest"), F.octet_length("html").cast("long").alias("n_bytes"))
-    text = lambda c: F.col(c).cast("string")
-    ts = F.col("page_id") * 100
-    full = some.where("n_bytes > 0").select(
-        (F.col("page_id") * 2).alias("record_id"), "url", ts.alias("ts"), F.lit(200).alias("status"),
-        F.create_map(F.lit("content-type"), F.lit("text/html"), F.lit("content-length"), text("n_bytes"), F.lit("date"), ts.cast("string"), F.lit("etag"), F.concat(F.lit('"'), "digest", F.lit('"'))).alias("headers"),
-        "digest", "n_bytes",
-    )
-    later = ts + 50
-    tag = F.when(F.col("page_id") % 7 == 0, F.lit('W/"other"')).otherwise(F.concat(F.lit('W/"'), F.coalesce("digest", F.lit("")), F.lit('"')))
-    again = some.select(
-        (F.col("page_id") * 2 + 1).alias("record_id"), F.concat(F.regexp_replace("url", "#.*$", ""), F.lit("#again")).alias("url"), later.alias("ts"), F.lit(304).alias("status"),
-        F.create_map(F.lit("cache-control"), F.lit("max-age=60"), F.lit("content-length"), F.lit("0"), F.lit("date"), later.cast("string"), F.lit("etag"), tag).alias("headers"),
-        F.lit(None).cast("string").alias("digest"), F.lit(None).cast("long").alias("n_bytes"),
-    )
-    return full.unionAll(again)
+    some = pages.select("page_id", F.regexp_replace("url", "#.*$", "").alias("url"), F.md5(F.col("html").cast("binary")).alias("md5"), F.octet_length("html").cast("long").alias("size"))
+    page, none = F.col("page_id"), F.lit(None)
+    tag, stamp = F.concat(F.lit('"'), F.coalesce("md5", F.lit("")), F.lit('"')), lambda mark: F.concat(F.lit(mark), page.cast("string"))
+
+    def record(k: int, status: int, etag: Column = none, modified: Column = none, digest: Column = none, size: Column = none) -> Column:
+        ts = page * 100 + 10 * k
+        named = {
+            "etag": etag, "last-modified": modified, "date": ts.cast("string"), "cache-control": F.lit("max-age=60" if status == 304 else None),
+            "content-type": F.lit("text/html" if status == 200 else None), "content-length": F.lit("0") if status == 304 else size.cast("string"),
+        }
+        every = F.create_map(*[x for name, v in named.items() for x in (F.lit(name), v.cast("string"))])
+        return F.struct(
+            (page * 8 + k).alias("record_id"), F.concat("url", F.lit("#again" if k else "")).alias("url"), ts.alias("ts"), F.lit(status).alias("status"),
+            F.map_filter(every, lambda _, v: v.isNotNull()).alias("headers"), digest.cast("string").alias("digest"), size.cast("long").alias("n_bytes"),
+        )
+
+    records = [
+        record(0, 200, tag, stamp("m"), F.col("md5"), F.col("size")),
+        record(1, 304, F.concat(F.lit("W/"), F.when(page % 7 == 0, F.lit('"other"')).otherwise(tag))),
+        record(2, 304, modified=F.when(page % 5 == 0, F.lit("other")).otherwise(stamp("m"))),
+        record(3, 304),
+        record(4, 200, modified=stamp("n"), digest=F.md5(F.concat("md5", F.lit("again"))), size=F.col("size") + 1),
+        record(5, 304, F.concat(F.lit("W/"), tag), F.when(page % 3 == 0, stamp("n"))),
+    ]
+    there = F.col("size") > 0
+    kept = F.filter(F.array(*records), lambda r: (r["status"] == 304) | (F.coalesce(there, F.lit(False)) & ((r["record_id"] % 8 == 0) | (page % 2 == 0))))
+    return some.select(F.explode(kept).alias("r")).select("r.*")
 
 
 def headers_text(headers: Column) -> Column:
@@ -124,13 +137,18 @@ q AS (SELECT *, regexp_replace(lower(regexp_extract(bare, '^[^/?]*')), ':(80|443
 k AS (SELECT *, list_sort(list_filter(string_split(regexp_extract(rest, '\?(.*)$', 1), '&'), lambda x: x <> '' AND NOT regexp_matches(x, '(?i)^(utm_[a-z]+|ref|fbclid|gclid)(=|$)'))) AS kept FROM q),
 url AS (SELECT page_id, digest, n_bytes, host || regexp_replace(regexp_extract(rest, '^[^?]*'), '/+$', '')
         || CASE WHEN len(kept) > 0 THEN '?' || array_to_string(kept, '&') ELSE '' END AS canonical FROM k),
-r AS (SELECT *, page_id * 100 + 50 AS ts, CASE WHEN page_id % 7 = 0 THEN '"other"' ELSE '"' || coalesce(digest, '') || '"' END AS tag FROM url),
-f AS (SELECT page_id * 2 AS source_id, canonical, page_id * 100 AS ts, digest, n_bytes FROM url WHERE n_bytes > 0),
-j AS (SELECT r.page_id, r.canonical, r.ts, r.tag, f.source_id, f.digest, f.n_bytes FROM r ASOF LEFT JOIN f ON r.canonical = f.canonical AND r.ts >= f.ts),
-o AS (SELECT *, CASE WHEN source_id IS NULL THEN 'no_earlier' WHEN tag = '"' || digest || '"' THEN 'resolved' ELSE 'mismatch' END AS outcome FROM j)
-SELECT page_id * 2 + 1 AS record_id, canonical, outcome, coalesce(source_id, -1) AS source_id,
+f AS (SELECT page_id * 8 AS source_id, canonical, page_id * 100 AS ts, digest, n_bytes, '"' || digest || '"' AS tag, 'm' || page_id AS stamp FROM url WHERE n_bytes > 0
+      UNION ALL SELECT page_id * 8 + 4, canonical, page_id * 100 + 40, md5(digest || 'again'), n_bytes + 1, NULL, 'n' || page_id FROM url WHERE n_bytes > 0 AND page_id % 2 = 0),
+r AS (SELECT page_id * 8 + k AS record_id, canonical, page_id * 100 + 10 * k AS ts,
+        CASE WHEN k = 1 AND page_id % 7 = 0 THEN '"other"' WHEN k IN (1, 5) THEN '"' || coalesce(digest, '') || '"' END AS tag,
+        CASE WHEN k = 2 AND page_id % 5 = 0 THEN 'other' WHEN k = 2 THEN 'm' || page_id WHEN k = 5 AND page_id % 3 = 0 THEN 'n' || page_id END AS stamp
+      FROM url, (VALUES (1), (2), (3), (5)) v(k)),
+j AS (SELECT r.*, f.source_id, f.digest, f.n_bytes, f.tag AS old_tag, f.stamp AS old_stamp FROM r ASOF LEFT JOIN f ON r.canonical = f.canonical AND r.ts >= f.ts),
+o AS (SELECT *, CASE WHEN source_id IS NULL THEN 'no_earlier' WHEN tag IS NOT NULL AND old_tag IS NOT NULL THEN CASE WHEN tag = old_tag THEN 'resolved' ELSE 'mismatch' END
+        WHEN stamp IS NOT NULL AND old_stamp IS NOT NULL THEN CASE WHEN stamp = old_stamp THEN 'resolved' ELSE 'mismatch' END ELSE 'unverifiable' END AS outcome FROM j)
+SELECT record_id, canonical, outcome, coalesce(source_id, -1) AS source_id,
        CASE WHEN outcome = 'resolved' THEN digest ELSE '' END AS digest, CASE WHEN outcome = 'resolved' THEN n_bytes ELSE -1 END AS n_bytes,
-       CASE WHEN outcome = 'resolved' THEN 'cache-control: max-age=60' || chr(10) || 'content-length: ' || n_bytes || chr(10) || 'content-type: text/html'
-            || chr(10) || 'date: ' || ts || chr(10) || 'etag: W/' || tag ELSE '' END AS headers
+       CASE WHEN outcome = 'resolved' THEN 'cache-control: max-age=60' || chr(10) || 'content-length: ' || n_bytes || chr(10) || 'content-type: text/html' || chr(10) || 'date: ' || ts
+            || coalesce(chr(10) || 'etag: ' || coalesce('W/' || tag, old_tag), '') || coalesce(chr(10) || 'last-modified: ' || coalesce(stamp, old_stamp), '') ELSE '' END AS headers
 FROM o
 """

@@ -17,6 +17,17 @@ def test_query_equals_its_sql(spark, sf, name):
     same(registry.queries()[name](spark, sf), registry.oracle_sql()[name], sf)
 
 
+def test_captures_reach_every_outcome(spark, sf):
+    """The records that pages stand for hold competing responses of one URL, all outcomes, and both validators."""
+    from relinfer.llm import revisits
+
+    records = revisits.captures(spark.read.parquet(f"{sf}/pages.parquet"))
+    out = {r.record_id: r for r in revisits.resolve(records, 3).collect()}
+    assert {r.outcome for r in out.values()} >= {"resolved", "mismatch", "unverifiable"}
+    assert any(r.source_id % 8 == 4 and r.outcome == "resolved" for r in out.values() if r.source_id is not None)
+    assert any(r.record_id % 8 == 2 and r.outcome == "resolved" for r in out.values())
+
+
 def test_one_query_an_operator():
     assert sorted(int(n[2:].split("_")[0]) for n in registry.queries()) == list(range(1, 11))
 
