@@ -23,15 +23,25 @@ class Run:
     extra: dict = field(default_factory=dict)
 
 
-def _rss_mb(pids: list[int]) -> float:
+def _held_mb(pids: list[int]) -> float:
+    """Memory without files, in which pages that processes share count once."""
     total = 0
     for p in pids:
         try:
-            with open(f"/proc/{p}/statm") as f:
-                total += int(f.read().split()[1]) * os.sysconf("SC_PAGE_SIZE")
+            with open(f"/proc/{p}/smaps_rollup") as f:
+                total += sum(int(line.split()[1]) for line in f if line.startswith(("Pss_Anon:", "Pss_Shmem:")))
         except OSError:
             pass
-    return total / 1e6
+    return total / 1024
+
+
+def _whose(whose: str) -> list[int]:
+    me = os.getpid()
+    return [me] if whose == "client" else [p for p in _family(me) if p != me]
+
+
+def idle_mb(whose: str = "engine") -> float:
+    return _held_mb(_whose(whose))
 
 
 def _family(pid: int) -> list[int]:
@@ -49,13 +59,12 @@ def _family(pid: int) -> list[int]:
 
 
 def measure(action: Callable[[], object], whose: str = "engine") -> Run:
-    """Seconds and peak resident memory of an action. whose: `engine` (the JVM and its Python workers) or `client` (this process)."""
-    me, peak, stop = os.getpid(), [0.0], threading.Event()
+    """Seconds and peak memory of an action, with what its processes held before (see `idle_mb`). whose: `engine` (the JVM and its Python workers) or `client` (this process)."""
+    peak, stop = [0.0], threading.Event()
 
     def watch() -> None:
         while not stop.is_set():
-            pids = [me] if whose == "client" else [p for p in _family(me) if p != me]
-            peak[0] = max(peak[0], _rss_mb(pids))
+            peak[0] = max(peak[0], _held_mb(_whose(whose)))
             time.sleep(0.01)
 
     t = threading.Thread(target=watch, daemon=True)
