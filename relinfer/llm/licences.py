@@ -18,9 +18,9 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .decontaminate import SMALL_CODES, WORD_BYTES
+from .decontaminate import SMALL, WORD_BYTES
 from .near_duplicates import _KEEP, _ROWS, document_frequencies, idf_table, shingles, weights
-from .shared import U64, Rolling, cut, text_runs, word_bounds
+from .shared import U64, Rolling, cut, text_runs, word_bounds, word_codes
 
 #: Notices of common licences, as fixed values.
 TEMPLATES = {
@@ -170,7 +170,7 @@ def notices(files: DataFrame, threshold: float = THRESHOLD, templates: dict[str,
                 if not hopeful.any():
                     continue
                 starts, ends, first = word_bounds(t, WORD_BYTES)
-                h = Rolling(Rolling(SMALL_CODES[t.buf]).at(starts, ends)).every(1) >> U64(64 - _KEEP)
+                h = Rolling(word_codes(SMALL[t.buf], starts, ends)).every(1) >> U64(64 - _KEEP)  # as shingles() has them
                 for i in np.flatnonzero(hopeful.any(axis=1)):
                     f = t.lo + i
                     hs = h[first[i] : first[i + 1]]
