@@ -33,6 +33,13 @@ FULL = os.environ.get("BENCH_FULL") == "1"
 RELATIONAL, RELATIONAL_MEMORY, REPEATED = 2 * 10**8, 4 * 10**8, 2 * 10**7
 MEMORY = [("dense", 32, 4), ("dense", 128, 4), ("dense", 512, 4), ("lstm", 128, 0)]
 SERIES = ["s0", "s1", "s2"]
+#: Seconds after which no further run begins; what is left out is listed. BENCH_FULL=1 has no limit.
+SECONDS = float(os.environ.get("BENCH_SECONDS", "inf" if FULL else "420"))
+BEGAN = time.monotonic()
+
+
+def late(share: float = 1.0) -> bool:
+    return time.monotonic() - BEGAN > SECONDS * share
 
 
 def session(memory: str) -> SparkSession:
@@ -85,6 +92,9 @@ def memory_bench(rows: int) -> tuple[dict, list[str]]:
             if v == "relational" and (n := relational_rows(model.spec, rows)["joined_rows"]) > RELATIONAL_MEMORY:
                 out.append(f"memory_{name}: {n:.2g} joined rows")
                 continue
+            if late():
+                out.append(f"memory_{name}: time")
+                continue
             said = subprocess.run([sys.executable, os.path.abspath(__file__), "--memory", kind, str(width), str(depth), v], capture_output=True, text=True, timeout=300)
             found[name] = json.loads(said.stdout.rpartition("MEMORY ")[2] or "null")
     return found, out
@@ -99,6 +109,9 @@ def main() -> None:
     skipped: list[str] = []
 
     def run(name: str, df, model, inputs: list[str], variant: str, key: str, rows: int, **options) -> None:
+        if late(0.6):
+            skipped.append(f"{name}: time")
+            return
         joined = relational_rows(model.spec, rows)["joined_rows"] if variant == "relational" else 0
         if joined > RELATIONAL:
             if not name.endswith("_tenth"):
