@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .slicing import edges_of, slice_count, with_slice
+
 
 def select_features(df: DataFrame, cols: dict[str, str], keep: list[str] = ()) -> DataFrame:
     """keep and renamed features: {new name: column}."""
@@ -31,13 +33,36 @@ def onehot_apply(df: DataFrame, col: str, values: list, prefix: str | None = Non
     return df.select("*", *[F.when(F.col(col) == v, 1.0).otherwise(0.0).alias(f"{prefix or col}_{k}") for k, v in enumerate(values)])
 
 
-def series_by_window(df: DataFrame, key: list[str], order: list[str], value: str, steps: int, names: list[str] | None = None, incomplete: str = "drop") -> DataFrame:
+def series_by_window(
+    df: DataFrame, key: list[str], order: list[str], value: str, steps: int, names: list[str] | None = None, incomplete: str = "drop", slices: int | None = None
+) -> DataFrame:
     """Adds `steps` columns: the values of the steps - 1 predecessors, oldest first, and the row's own. Rows with too few predecessors are
-    dropped, or kept with nulls."""
-    w = Window.partitionBy(*key).orderBy(*order)
+    dropped, or kept with nulls.
+
+    The first column of the order is cut into slices, so that a key with a large share of all rows is dealt to many tasks; a slice's
+    first rows find their predecessors among the last steps - 1 rows of slices before. slices: default as many as shuffles have
+    partitions; 1 sorts whole keys.
+    """
     names = names or [f"{value}_{k}" for k in range(steps)]
-    out = df.select("*", *[F.lag(value, steps - 1 - k).over(w).alias(n) for k, n in enumerate(names)], F.row_number().over(w).alias("__n"))
-    return (out.where(F.col("__n") >= steps) if incomplete == "drop" else out).drop("__n")
+    n = slice_count(df, order[0], slices) if steps > 1 else 1
+    if n == 1:
+        laid = df.withColumn("__k", F.struct(*key) if key else F.lit(0))
+    else:
+        laid = with_slice(df, edges_of(df, order[0], n), order[0], n, "__slice").withColumn("__k", F.struct(*key, "__slice")).drop("__slice")
+    w = Window.partitionBy("__k").orderBy(*order)
+    lags = [F.lag(value, steps - 1 - k).over(w) if k < steps - 1 else F.col(value) for k in range(steps)]
+    out = laid.select("*", *[x.alias(c) for x, c in zip(lags, names, strict=True)], F.row_number().over(w).alias("__n"))
+    if n > 1:
+        last = laid.select("__k", F.struct(*[F.col(c).alias(f"o{k}") for k, c in enumerate(order)], F.col(value).alias("v")).alias("__row"))
+        last = last.withColumn("__back", F.row_number().over(Window.partitionBy("__k").orderBy(F.desc("__row")))).where(F.col("__back") < steps)
+        ends = last.groupBy("__k").agg(F.transform(F.sort_array(F.collect_list("__row")), lambda r: r["v"]).alias("__end"))
+        earlier = Window.partitionBy(*[F.col("__k")[c] for c in key]).orderBy(F.col("__k")["__slice"]).rowsBetween(1 - steps, -1)
+        carried = ends.select("__k", F.flatten(F.collect_list("__end").over(earlier)).alias("__before"))
+        out = out.join(carried, "__k")
+        back = [(c, steps - 1 - k) for k, c in enumerate(names[:-1])]
+        out = out.withColumns({c: F.when(F.col("__n") > j, F.col(c)).otherwise(F.try_element_at("__before", F.col("__n") - 1 - j)) for c, j in back})
+        out = out.withColumn("__n", F.col("__n") + F.size("__before")).drop("__before")
+    return (out.where(F.col("__n") >= steps) if incomplete == "drop" else out).drop("__n", "__k")
 
 
 def series_by_join(df: DataFrame, key: list[str], seq: str, value: str, steps: int, names: list[str] | None = None) -> DataFrame:

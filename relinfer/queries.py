@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from . import oracles as O  # noqa: N812
 from . import workloads as W  # noqa: N812
 from .functions import features as X  # noqa: N812
+from .functions.slicing import exact_quantile
 from .metrics import agreement, model_table_size
 from .operators import joins
 from .operators.api import assert_same, infer
@@ -25,7 +26,7 @@ from .plans.spec import edge_count, param_count
 from .plans.sqlgen import generate_sql
 from .sources.catalog import ModelCatalog
 from .sources.edges import ModelTable, check_edges, of_model, to_edges
-from .sources.facts import load, replicate, shared_folder, with_row_id
+from .sources.facts import load, replicate, shared_folder, with_row_id, written
 from .streaming.scoring import drain_to, stream_events, stream_infer, stream_relational, stream_series, windowed
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -611,6 +612,12 @@ def infer_quantile_builtin(s: SparkSession, d: str) -> DataFrame:
     return _scored(s, d, ["o_orderstatus"]).groupBy("o_orderstatus").agg(F.round(F.percentile("prediction", 0.5), 9).alias("median"))
 
 
+@query("infer_quantile_sliced", f"{_p()} SELECT o_orderstatus, round(quantile_cont(prediction, 0.5), 9) AS median FROM o GROUP BY ALL")
+def infer_quantile_sliced(s: SparkSession, d: str) -> DataFrame:
+    scored = written(_scored(s, d, ["o_orderstatus"]).select("o_orderstatus", "prediction"), "scored")  # read three times
+    return exact_quantile(scored, ["o_orderstatus"], "prediction", 0.5).select("o_orderstatus", F.round("quantile", 9).alias("median"))
+
+
 @query("client_then_agg", f"{_p()} SELECT o_orderstatus, round(avg(prediction), 9) AS mean_prediction, count(*) AS n FROM o GROUP BY ALL")
 def client_then_agg(s: SparkSession, d: str) -> DataFrame:
     from .operators.client import client_pipeline

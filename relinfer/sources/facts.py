@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -77,3 +78,10 @@ def shared_folder(spark: SparkSession) -> str:
         at = getattr(spark.sparkContext, "_relinfer_shared", None) or f"file://{tempfile.mkdtemp(prefix='relinfer-')}"
         spark.sparkContext._relinfer_shared = at
     return at.rstrip("/")
+
+
+def written(df: DataFrame, name: str) -> DataFrame:
+    """df as a table in the shared folder: what follows reads it instead of computing it again, and no executor's loss undoes it."""
+    path = f"{shared_folder(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
