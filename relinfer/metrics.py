@@ -12,6 +12,10 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .operators.api import infer
+from .operators.client import client_pandas
+from .plans.cost import EXPR_EDGES, relational_rows
+from .plans.models import Model
 from .plans.spec import ModelSpec, edge_count
 from .sources.facts import discard
 
@@ -92,6 +96,26 @@ def slope(x: list[float], y: list[float]) -> float:
     return float(np.polyfit(np.log(x), np.log(y), 1)[0])
 
 
+def sweep(facts: DataFrame, key: str, inputs: list[str], models: list[Model], rows: list[int], variants: list[str], joined: int = 10**7) -> list[tuple[ModelSpec, int, str, float]]:
+    """(spec, rows, variant, seconds) of scoring the first `rows` keys, for `calibrate` and for growth with each parameter. Each first run is
+    a warm-up. The relational variant is left out beyond so many joined rows, expressions where they would be unrolled too far."""
+    out = []
+    for n in rows:
+        some = facts.where(F.col(key) < n).select(key, *inputs).repartition(12).cache()
+        count = some.count()
+        for m in models:
+            for v in variants:
+                if v == "relational" and relational_rows(m.spec, count)["joined_rows"] > joined or v == "expr" and edge_count(m.spec) > EXPR_EDGES:
+                    continue
+                once = (lambda m=m: client_pandas(some, m, inputs)) if v == "client" else (lambda m=m, v=v: discard(infer(some, m, inputs, variant=v, ids=[key], payload=[])))
+                once()
+                began = time.perf_counter()
+                once()
+                out.append((m.spec, count, v, time.perf_counter() - began))
+        some.unpersist()
+    return out
+
+
 def agreement(a: DataFrame, b: DataFrame, ids: list[str], column: str = "prediction", tolerance: float = 1e-5) -> DataFrame:
     """One row: rows of both, largest absolute and relative difference, rows beyond the tolerance, rows that one side lacks."""
     j = a.select(*ids, F.col(column).alias("x"), F.lit(1).alias("in_a")).join(b.select(*ids, F.col(column).alias("y"), F.lit(1).alias("in_b")), ids, "full")

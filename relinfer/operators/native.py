@@ -10,12 +10,13 @@ import atexit
 import hashlib
 import os
 import tempfile
+import time
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
 from ..plans.models import Model
@@ -179,7 +180,15 @@ def with_outputs(df: DataFrame, names: list[str]) -> T.StructType:
     return T.StructType([*df.schema.fields, *(T.StructField(n, T.DoubleType()) for n in names)])
 
 
-def map_batches(df: DataFrame, inputs: list[str], names: list[str], open_: object, batch_size: int, dtype: str) -> DataFrame:
+class Conversion:
+    """What a run spends between the engine's batches and matrices: bytes and seconds of both ways, and seconds in the model itself, over
+    all tasks. To be read after an action; a task that runs again counts again."""
+
+    def __init__(self, spark: SparkSession):
+        self.bytes, self.seconds, self.scoring = (spark.sparkContext.accumulator(zero) for zero in (0, 0.0, 0.0))
+
+
+def map_batches(df: DataFrame, inputs: list[str], names: list[str], open_: object, batch_size: int, dtype: str, conversion: Conversion | None = None) -> DataFrame:
     """Appends columns that a function of matrices gives. open_() is called once a task and returns that function."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -187,8 +196,17 @@ def map_batches(df: DataFrame, inputs: list[str], names: list[str], open_: objec
         for big in batches:
             for lo in range(0, big.num_rows, batch_size):
                 b = big.slice(lo, batch_size)
+                began = time.perf_counter()
                 x, bad = batch_to_matrix([b.column(c) for c in inputs], dtype)
-                yield pa.RecordBatch.from_arrays([*b.columns, *matrix_to_columns(predict(x), bad)], names=[*b.schema.names, *names])
+                ready = time.perf_counter()
+                y = predict(x)
+                scored = time.perf_counter()
+                columns = matrix_to_columns(y, bad)
+                if conversion is not None:
+                    conversion.bytes.add(x.nbytes + y.nbytes)
+                    conversion.seconds.add(ready - began + time.perf_counter() - scored)
+                    conversion.scoring.add(scored - ready)
+                yield pa.RecordBatch.from_arrays([*b.columns, *columns], names=[*b.schema.names, *names])
 
     return df.mapInArrow(run, with_outputs(df, names))
 
@@ -199,6 +217,7 @@ _models: dict[str, PackedModel] = {}
 def native_infer(
     df: DataFrame, model: Model | PackedModel | ModelTable, inputs: list[str], outputs: list[str] | None = None, batch_size: int = BATCH, device_name: str = "cpu",
     dtype: str = "float32", bias_mode: str = "vector", layout: str = "plain", share: str = "worker", device_transfer: str = "bulk",
+    conversion: Conversion | None = None,
 ) -> DataFrame:
     """Appends predictions. Null inputs give null. A model that is a table of edges is drained and packed in parallel first; the
     probe begins when its matrices are whole.
@@ -251,4 +270,4 @@ def native_infer(
                 _models[key] = PackedModel(*shared.value, **options).finish(dev, device_transfer)
             return _models[key].predict
 
-    return map_batches(df, inputs, names, open_, batch_size, dtype)
+    return map_batches(df, inputs, names, open_, batch_size, dtype, conversion)

@@ -3,14 +3,13 @@
 from __future__ import annotations
 
 import hashlib
-import time
 from typing import Protocol
 
 import numpy as np
 from pyspark.sql import DataFrame
 
 from ..plans.models import Model
-from .native import BATCH, map_batches, output_names
+from .native import BATCH, Conversion, map_batches, output_names
 from .wire import to_runtime_bytes
 
 
@@ -57,9 +56,9 @@ def session(adapter: RuntimeAdapter, data: bytes) -> object:
 
 def runtime_infer(
     df: DataFrame, model: Model | bytes, inputs: list[str], outputs: list[str] | None = None, batch_size: int = BATCH, device: str = "cpu",
-    adapter: RuntimeAdapter | None = None, n_outputs: int | None = None, conversion: object = None,
+    adapter: RuntimeAdapter | None = None, n_outputs: int | None = None, conversion: Conversion | None = None,
 ) -> DataFrame:
-    """Appends predictions. model: a Model, or a graph's bytes with its number of outputs. conversion: an accumulator for seconds spent in the runtime."""
+    """Appends predictions. model: a Model, or a graph's bytes with its number of outputs."""
     data, n = (model, n_outputs or 1) if isinstance(model, bytes) else (to_runtime_bytes(model), model.spec.n_outputs)
     adapter = adapter or OnnxAdapter(device)
     if device != "cpu" and isinstance(adapter, OnnxAdapter):
@@ -69,14 +68,6 @@ def runtime_infer(
 
     def open_():
         s = session(adapter, shared.value)
+        return lambda x: adapter.run(s, x)
 
-        def predict(x: np.ndarray) -> np.ndarray:
-            began = time.perf_counter()
-            y = adapter.run(s, x)
-            if conversion is not None:
-                conversion.add(time.perf_counter() - began)
-            return y
-
-        return predict
-
-    return map_batches(df, inputs, names, open_, batch_size, "float32")
+    return map_batches(df, inputs, names, open_, batch_size, "float32", conversion)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from .plans.cost import RATES, STATIC
 from .workloads import LINEITEM_EXACT, ORDERS_EXACT
 
 _W = "(((7 * {i} + 3 * {j} + 5 * {l}) % 17 - 8) / 32.0)::DOUBLE"
@@ -93,3 +94,24 @@ def embeddings_ctes() -> str:
         f"{EMBEDDINGS}, a1 AS (SELECT id, j, tanh(z) AS a FROM (SELECT s.id, t.j, sum(s.a * {w1}) + max({b1}) AS z FROM x s CROSS JOIN range(16) t(j) GROUP BY s.id, t.j)), "
         f"p AS (SELECT s.id, t.j, sum(s.a * {w2}) + max({b2}) AS a FROM a1 s CROSS JOIN range(10) t(j) GROUP BY s.id, t.j)"
     )
+
+
+def costs_ctes(rows: str, variants: tuple[str, ...], cells: str = "(VALUES (32), (128), (512)) a(w), (VALUES (2), (4), (8)) b(d)") -> str:
+    """costs(w, d, variant, seconds, memory_bytes, moved_bytes) of dense models with 4 inputs and 1 output."""
+    rates = ", ".join(f"('{v}', {per!r}::DOUBLE, {fixed!r}::DOUBLE, {byte!r}::DOUBLE)" for v in variants for per, fixed, byte in [RATES[v]])
+    return f"""cells AS (SELECT w::DOUBLE AS w, d::DOUBLE AS d, n::DOUBLE AS n, 4.0::DOUBLE * w + (d - 1) * w * w + w AS weights FROM {cells}, ({rows}) r(n)),
+  costs AS (SELECT w, d, variant, fixed + per * n * weights * CASE WHEN variant = 'relational' THEN 1 ELSE 2 END + byte * 40 * n AS seconds,
+    CASE variant WHEN 'relational' THEN 16 * n * (d * w + 1) WHEN 'client' THEN 40 * n WHEN 'expr' THEN 0 ELSE 4 * (weights + 1024 * (d * w + 1)) + 4096 * 2 * w END AS memory_bytes,
+    CASE WHEN variant = 'expr' THEN 0 ELSE 40 * n END AS moved_bytes
+    FROM cells, (VALUES {rates}) v(variant, per, fixed, byte))"""
+
+
+def grades() -> str:
+    """The qualitative matrix: costs against the least of a row of the matrix, and what follows from a variant's form."""
+    static = ", ".join(f"('{c}', '{v}', '{g}')" for v, x in STATIC.items() for c, g in x.items())
+    kinds = "(VALUES ('performance, small models', 32, 2, TRUE), ('performance, large models', 512, 8, TRUE), ('memory', 128, 4, FALSE)) k(criterion, kw, kd, timed)"
+    return f"""WITH {costs_ctes("SELECT 100000", tuple(STATIC))},
+  m AS (SELECT criterion, variant, CASE WHEN timed THEN seconds ELSE memory_bytes END AS x FROM costs, {kinds} WHERE w = kw AND d = kd),
+  r AS (SELECT criterion, variant, x / min(x) OVER (PARTITION BY criterion) AS x FROM m)
+  SELECT criterion, variant, CASE WHEN x <= 3 THEN 'good' WHEN x <= 12 THEN 'medium' ELSE 'bad' END AS grade FROM r
+  UNION ALL SELECT * FROM (VALUES {static}) s(criterion, variant, grade)"""

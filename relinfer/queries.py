@@ -716,18 +716,18 @@ def cost_estimates(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame(rows, "width int, depth int, input_rows long, joined_rows long, grouped_rows long")
 
 
-@query("variant_costs")
+@query("variant_costs", f"WITH {O.costs_ctes('SELECT count(*) FROM lineitem', VARIANTS)} SELECT w::INT AS width, d::INT AS depth, variant, round(seconds, 6) AS seconds, memory_bytes, moved_bytes FROM costs")
 def variant_costs(s: SparkSession, d: str) -> DataFrame:
     n = load(s, d, "lineitem").count()
-    rows = [(w, k, v, c.seconds, c.memory_bytes, c.moved_bytes) for w, k in GRID for v in VARIANTS for c in [estimate_cost(make_dense(w, k).spec, n, v)]]
+    rows = [(w, k, v, round(c.seconds, 6), c.memory_bytes, c.moved_bytes) for w, k in GRID for v in VARIANTS for c in [estimate_cost(make_dense(w, k).spec, n, v)]]
     return s.createDataFrame(rows, "width int, depth int, variant string, seconds double, memory_bytes double, moved_bytes double")
 
 
-@query("variant_choice", "SELECT w::INT AS width, d::INT AS depth, CASE WHEN 4 + 4 * w + (d - 1) * w * w + w <= 2000 THEN 'expr' ELSE 'runtime' END AS variant FROM (VALUES (32), (128), (512)) a(w), (VALUES (2), (4), (8)) b(d)")
+@query("variant_choice", f"WITH {O.costs_ctes('SELECT 100000000', ('native', 'runtime', 'expr'))} SELECT w::INT AS width, d::INT AS depth, arg_min(variant, seconds) AS variant FROM costs WHERE variant <> 'expr' OR 4 + 4 * w + (d - 1) * w * w + w <= 2000 GROUP BY ALL")
 def variant_choice(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame([(w, k, choose_variant(make_dense(w, k).spec, 10**8)) for w, k in GRID], "width int, depth int, variant string")
 
 
-@query("qualitative_matrix")
+@query("qualitative_matrix", O.grades())
 def qualitative(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame(qualitative_matrix(), "criterion string, variant string, grade string")

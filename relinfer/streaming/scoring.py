@@ -9,6 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.streaming import StreamingQuery
 
 from ..operators.api import infer
 from ..plans.models import Model
@@ -25,6 +26,20 @@ def stream_events(spark: SparkSession, path: str, schema: T.StructType, files_pe
     return reader.parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
+def stream_rate(spark: SparkSession, rows_per_second: int, partitions: int | None = None) -> DataFrame:
+    """A stream of (ts, value) at a steady rate, for tests of load: value counts from 0."""
+    reader = spark.readStream.format("rate").option("rowsPerSecond", rows_per_second)
+    if partitions:
+        reader = reader.option("numPartitions", partitions)
+    return reader.load().withColumnRenamed("timestamp", "ts")
+
+
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that came later than the watermark and were dropped, over the query's recent progress. Where a state operator follows a
+    partial aggregation, rows of one window and task count once."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
 def stream_infer(sdf: DataFrame, model: Model, inputs: list[str], variant: str = "native", **options) -> DataFrame:
     if variant not in NARROW:
         raise ValueError(f"{variant!r} needs whole batches: use stream_relational")

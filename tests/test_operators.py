@@ -1,3 +1,5 @@
+import time
+
 import duckdb
 import numpy as np
 import pytest
@@ -5,19 +7,20 @@ from pyspark.sql import functions as F
 from test_model import by_hand
 
 from relinfer.functions import features as X
-from relinfer.metrics import agreement, joined_rows, measure, slope
+from relinfer.metrics import agreement, joined_rows, measure, slope, sweep
 from relinfer.operators import joins
 from relinfer.operators.api import assert_same, infer, infer_join
+from relinfer.operators.native import Conversion
 from relinfer.operators.relational import Relation, relational_infer, trace
 from relinfer.operators.runtime import runtime_infer
 from relinfer.operators.sqlext import sql_infer
-from relinfer.plans.cost import relational_rows
+from relinfer.plans.cost import RATES, calibrate, choose_variant, relational_rows
 from relinfer.plans.models import from_layer_weights, make_dense, make_lstm
 from relinfer.plans.sqlgen import generate_sql
 from relinfer.sources.catalog import ModelCatalog
 from relinfer.sources.edges import of_model
 from relinfer.sources.facts import load, replicate, sin_series, with_row_id, write_bucketed
-from relinfer.streaming.scoring import drain, stream_infer, stream_relational, windowed
+from relinfer.streaming.scoring import drain, late_rows, stream_infer, stream_rate, stream_relational, windowed
 
 COLS = ["x0", "x1", "x2", "x3"]
 
@@ -232,7 +235,6 @@ def test_measures(facts):
 
 def test_streams(spark, facts, tmp_path):
     timed = facts.withColumn("ts", (F.lit(1_700_000_000) + F.col("id") * 60).cast("timestamp"))
-    late = timed.where("id = 0").withColumn("id", F.lit(1000).cast("long"))
     timed.where("id < 200").write.parquet(f"{tmp_path}/in")
     timed.where("id >= 200").write.mode("append").parquet(f"{tmp_path}/in")
     sdf = spark.readStream.schema(timed.schema).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
@@ -249,7 +251,53 @@ def test_streams(spark, facts, tmp_path):
     assert sum(seen) == 300 and len(seen) > 1
     win = drain(windowed(stream_infer(sdf, m, COLS, "expr"), "1 hour", watermark="10 days", dedup="id").select("n"), "wins", "complete")
     assert win.agg(F.sum("n")).first()[0] == 300
-    late.write.mode("append").parquet(f"{tmp_path}/in")
+
+
+def test_late_rows_are_dropped_and_counted(spark, tmp_path):
+    def arrive(rows):
+        spark.createDataFrame(rows, "m int, prediction double").select("prediction", (F.lit(1_700_000_000) + F.col("m") * 60).cast("timestamp").alias("ts")).coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+
+    def run():
+        sdf = spark.readStream.schema("prediction double, ts timestamp").parquet(f"{tmp_path}/in")
+        out = windowed(sdf, "10 minutes", watermark="1 minute").writeStream.format("parquet").option("path", f"{tmp_path}/out").option("checkpointLocation", f"{tmp_path}/at")
+        q = out.trigger(availableNow=True).start()
+        q.awaitTermination()
+        return q
+
+    arrive([(m, 1.0) for m in range(100)])
+    assert late_rows(run()) == 0
+    arrive([(0, 5.0), (200, 1.0)])
+    assert late_rows(run()) == 1
+    assert 0 < spark.read.parquet(f"{tmp_path}/out").agg(F.sum("total")).first()[0] <= 100
+
+
+def test_rate_source(spark):
+    sdf = stream_rate(spark, 200, 2).select("ts", "value", *[(F.col("value") % 7 / 8).alias(c) for c in COLS])
+    q = stream_infer(sdf, make_dense(3, 1), COLS, "expr").writeStream.format("memory").queryName("rated").start()
+    for _ in range(100):
+        if spark.table("rated").count():
+            break
+        time.sleep(0.2)
+    q.stop()
+    got = spark.table("rated")
+    assert got.count() > 0 and got.where("prediction IS NULL").count() == 0
+
+
+@pytest.mark.parametrize("variant", ["native", "runtime"])
+def test_conversion_is_accounted(spark, facts, variant):
+    m, seen = make_dense(6, 2), Conversion(spark)
+    infer(facts, m, COLS, variant=variant, conversion=seen).collect()
+    assert seen.bytes.value == 4 * facts.count() * (len(COLS) + 1)
+    assert seen.seconds.value > 0 and seen.scoring.value > 0
+
+
+def test_sweep_feeds_the_cost_model(spark, facts):
+    runs = sweep(facts, "id", COLS, [make_dense(3, 1), make_dense(64, 2)], [100, 300], ["native", "client", "expr", "relational"], joined=20_000)
+    assert [(n, v) for s, n, v, _ in runs if s.layers[0].units == 3] == [(n, v) for n in (100, 300) for v in ("native", "client", "expr", "relational")]
+    assert [v for s, n, v, _ in runs if s.layers[0].units == 64] == ["native", "client"] * 2  # too many edges, too many joined rows
+    rates = calibrate(runs)
+    assert all(x >= 0 for r in rates.values() for x in r) and rates["runtime"] == RATES["runtime"]
+    assert choose_variant(make_dense(3, 1).spec, 10**6, rates=rates) in ("expr", "runtime", "native")
 
 
 def test_edge_case_sql_filter_of_model(spark):
