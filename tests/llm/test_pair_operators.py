@@ -59,6 +59,31 @@ def test_near_duplicates_equal_brute_force(spark):
     assert near_duplicates.groups(df.limit(0)).count() == 0
 
 
+def test_near_copies_within_a_large_group_of_copies(spark):
+    """Copies with edits of their own: idf makes the edits outweigh what the group shares, tf does not."""
+    rng = random.Random(31)
+    base = [words(rng, 200, 3000) for _ in range(2)]
+    copies = [edited(rng, base[0], 0.01) for _ in range(80)] + [base[0]] * 20 + [edited(rng, base[1], 0.04) for _ in range(30)]
+    texts = copies + [words(rng, 100, 3000) for _ in range(200)]
+    df = docs_of(spark, texts)
+    kinds = [near_duplicates.idf_table(near_duplicates.document_frequencies(df), len(texts)), np.ones(2)]
+    vec = [[near_duplicates.vector(t, k) for k in kinds] for t in texts]
+    links = [(i, j) for i in range(len(texts)) for j in range(i) if max(near_duplicates.weighted_jaccard(*x) for x in zip(vec[i], vec[j])) >= 0.8]
+    want = forest(range(len(texts)), links)
+    assert {want[k] for k in range(100)} == {0}
+    assert {r.doc_id: r.component_id for r in near_duplicates.groups(df).collect()} == want
+
+
+def test_hashes_travel_in_few_bytes():
+    rng = np.random.default_rng(6)
+    for n, base in ((1, 0), (5000, 7 << 40), (3, (1 << 50) - (1 << 20))):
+        h = np.sort(rng.integers(base, base + (1 << 20), n).astype(np.uint64))
+        thin = near_duplicates._thin(h, base)
+        assert len(thin) <= 3 * n + 1 and (near_duplicates._full(thin, base) == h).all()
+    h = np.array([0, (1 << 50) - 1], np.uint64)
+    assert (near_duplicates._full(near_duplicates._thin(h, 0), 0) == h).all()
+
+
 @pytest.mark.parametrize("entries", [1 << 22, 64])
 def test_document_frequencies_are_exact(spark, monkeypatch, entries):
     monkeypatch.setattr(near_duplicates, "RANGE_ENTRIES", entries)
