@@ -4,7 +4,7 @@ import pytest
 
 from relinfer.queries import QUERIES
 
-READ = ("edges_compact", "edges_wide")
+READ = ("edges_compact", "edges_lstm", "edges_wide")
 
 
 @pytest.mark.parametrize("name", READ)
