@@ -4,7 +4,7 @@ import pytest
 
 from relinfer.queries import QUERIES
 
-READ = ("edges_compact", "edges_lstm", "edges_wide", "params_grid")
+READ = ("edge_counts", "edges_compact", "edges_lstm", "edges_wide", "params_grid")
 
 
 @pytest.mark.parametrize("name", READ)
