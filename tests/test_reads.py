@@ -4,7 +4,7 @@ import pytest
 
 from relinfer.queries import QUERIES
 
-READ = ("edge_counts", "edges_compact", "edges_lstm", "edges_wide", "layer_bounds", "model_checks", "node_range_join", "params_grid")
+READ = ("edge_counts", "edges_compact", "edges_lstm", "edges_wide", "layer_bounds", "model_checks", "model_table_sizes", "node_range_join", "params_grid")
 
 
 @pytest.mark.parametrize("name", READ)
