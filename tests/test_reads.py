@@ -4,7 +4,7 @@ import pytest
 
 from relinfer.queries import QUERIES
 
-READ = ("edge_counts", "edges_compact", "edges_lstm", "edges_wide", "layer_bounds", "model_checks", "model_table_sizes", "node_range_join", "params_grid", "variant_choice")
+READ = ("edge_counts", "edges_compact", "edges_lstm", "edges_wide", "layer_bounds", "model_checks", "model_table_sizes", "node_range_join", "params_grid", "qualitative_matrix", "variant_choice")
 
 
 @pytest.mark.parametrize("name", READ)
