@@ -74,6 +74,29 @@ def test_near_copies_within_a_large_group_of_copies(spark):
     assert {r.doc_id: r.component_id for r in near_duplicates.groups(df).collect()} == want
 
 
+def test_near_misses_of_a_large_group_are_not_verified(spark, monkeypatch):
+    """Copies of one text that are just too far from each other, some of which have twins: few pairs but the twins are verified, and all links are found."""
+    rng = random.Random(41)
+    base = words(rng, 700, 4000)
+    copies = [edited(rng, base, 0.016) for _ in range(160)]
+    texts = copies + [edited(rng, c, 0.003) for c in copies[5:25]] + [words(rng, 100, 4000) for _ in range(40)]
+    df = docs_of(spark, texts)
+    asked, true = [], near_duplicates.verified
+
+    def verified(docs, sketch, n, pairs, *more):
+        asked.append(pairs.count())
+        return true(docs, sketch, n, pairs, *more)
+
+    monkeypatch.setattr(near_duplicates, "verified", verified)
+    got = {r.doc_id: r.component_id for r in near_duplicates.groups(df).collect()}
+    kinds = [near_duplicates.idf_table(near_duplicates.document_frequencies(df), len(texts)), np.ones(2)]
+    vec = [[near_duplicates.vector(t, k) for k in kinds] for t in texts]
+    near = {(j, i): max(near_duplicates.weighted_jaccard(*x) for x in zip(vec[i], vec[j])) for i in range(180) for j in range(i)}
+    assert sum(0.7 < s < 0.8 for s in near.values()) > 8000
+    assert got == forest(range(len(texts)), [p for p, s in near.items() if s >= 0.8])
+    assert len(asked) == 2 and asked[1] < 1000
+
+
 def test_hashes_travel_in_few_bytes():
     rng = np.random.default_rng(6)
     for n, base in ((1, 0), (5000, 7 << 40), (3, (1 << 50) - (1 << 20))):
