@@ -13,7 +13,7 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .decontaminate import SMALL_CODES, WORD_BYTES
@@ -106,7 +106,7 @@ class Pairwise:
         rows = []
         for a, b in combinations(classes, 2):
             of = (labels == a) | (labels == b)
-            rows.append(train_svm(x[of], np.where(labels[of] == a, 1.0, -1.0)))
+            rows.append(train_svm(np.asarray(x[of], np.float32), np.where(labels[of] == a, 1.0, -1.0)))
         return cls(classes, np.array(rows, np.float32).reshape(len(rows), DIM + 1))
 
     def predict(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -181,17 +181,29 @@ def fit(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE, families: dict
                 yield pa.RecordBatch.from_arrays([part.column("lang"), part.column("chance"), pa.array([v.tobytes() for v in x], pa.binary())], names=["lang", "chance", "x"])
 
     some = labelled.where(wanted).groupBy("lang", chance.alias("chance")).agg(F.first("text").alias("text"))
-    got = some.select("lang", "text", "chance").mapInArrow(run, "lang string, chance long, x binary").toArrow()
-    langs, order = got.column("lang").to_pylist(), np.argsort(got.column("chance").to_numpy(), kind="stable")
-    taken: dict[str, list[int]] = {}
-    for i in order.tolist():
-        taken.setdefault(langs[i], [])
-        if len(taken[langs[i]]) < per_language:
-            taken[langs[i]].append(i)
-    rows = sorted(i for v in taken.values() for i in v)
-    raw = got.column("x").to_pylist()
-    x = np.array([np.frombuffer(raw[i], np.float16) for i in rows], np.float32).reshape(len(rows), DIM)
-    return Model.train(x, [langs[i] for i in rows], families or FAMILIES)
+    # a language's rows are twice as many as wanted, so one task can rank them
+    some = some.withColumn("nth", F.row_number().over(Window.partitionBy("lang").orderBy("chance"))).where(F.col("nth") <= per_language)
+    x, langs = _sample(some.select("lang", "text", "chance").mapInArrow(run, "lang string, chance long, x binary").toArrow())
+    tidy()
+    model = Model.train(x, langs, families or FAMILIES)
+    del x
+    tidy()
+    return model
+
+
+def _sample(got: pa.Table) -> tuple[np.ndarray, list[str]]:
+    """Features, in 16 bits as they travelled, and languages of a sample, in an order that reruns share: the driver holds them once."""
+    langs, chance = got.column("lang").to_pylist(), got.column("chance").to_pylist()
+    order = sorted(range(len(langs)), key=lambda i: (langs[i], chance[i]))
+    place = np.empty(len(order), np.int64)
+    place[order] = np.arange(len(order))
+    x, at = np.empty((len(order), DIM), np.float16), 0
+    for c in got.column("x").chunks:
+        _, offsets, data = c.buffers()
+        first = int(np.frombuffer(offsets, np.int32)[c.offset])
+        x[place[at : at + len(c)]] = np.frombuffer(data, np.float16, len(c) * DIM, first).reshape(len(c), DIM)
+        at += len(c)
+    return x, [langs[i] for i in order]
 
 
 def predict(docs: DataFrame, model: Model | None) -> DataFrame:

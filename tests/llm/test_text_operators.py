@@ -264,6 +264,24 @@ def test_several_in_a_family():
 # ---- mixing
 
 
+def test_training_holds_its_sample_once(spark):
+    """The driver keeps features as they travelled, in 16 bits, and 32 bits only of the two classes that it parts."""
+    import tracemalloc
+
+    rng = random.Random(5)
+    rows = [(k, " ".join(rng.choice(w) for _ in range(60)), lang) for lang, w in {"en": ["the", "of", "and"], "ja": ["ka", "ne", "to"], "fi": ["ja", "on", "ei"], "hu": ["az", "egy", "nem"]}.items() for k in range(300)]
+    df = spark.createDataFrame([(i, t, lang) for i, (_, t, lang) in enumerate(rows)], "doc_id long, text string, lang string")
+    language.fit(df.limit(20))
+    tracemalloc.start()
+    model = language.fit(df)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    n = 4 * 225 * language.DIM
+    assert peak < 2 * n + 2.2 * n + 10e6
+    again = language.fit(df.repartition(7))
+    assert (again.top.weights == model.top.weights).all()
+
+
 def test_mixing(spark):
     rng = random.Random(8)
     rows = [(k, words(rng, rng.randrange(0, 40)), None, s, 1, "x") for k, s in enumerate(rng.choice(["a", "b", "B", None, "c"]) for _ in range(300))]
