@@ -11,3 +11,10 @@ READ = ("edge_counts", "edges_compact", "edges_lstm", "edges_wide", "layer_bound
 def test_query_reads_a_table(spark, tmp_path, name):
     with pytest.raises(Exception, match=r"(?i)path"):
         QUERIES[name](spark, str(tmp_path)).collect()
+
+
+def test_states_of_layers_are_not_shuffled(spark, sf):
+    """dense_w8_d2: facts are dealt by id before they become rows x nodes; the plan has no exchange by id and node."""
+    plan = QUERIES["dense_w8_d2"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange hashpartitioning(rid" in plan
+    assert not [x for x in plan.splitlines() if "Exchange hashpartitioning(rid" in x and "node" in x.split("ENSURE")[0]]
