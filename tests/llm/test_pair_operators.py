@@ -97,6 +97,33 @@ def test_near_misses_of_a_large_group_are_not_verified(spark, monkeypatch):
     assert len(asked) == 2 and asked[1] < 1000
 
 
+def test_differences_of_long_texts_are_whole(spark, monkeypatch):
+    """Texts that differ from their anchor in more than 256 elements: all of these are kept, so a pair's shared weight is told without an
+    estimate, a step at most too low. Pairs are dealt to tasks by one join."""
+    rng = random.Random(43)
+    base = words(rng, 2000, 9000)
+    texts = [base, *[edited(rng, base, 0.02) for _ in range(6)]]
+    df = docs_of(spark, texts)
+    joins, cut = [], near_duplicates.cut
+
+    def counted(df, name, *more, **options):
+        if name == "near-sides":
+            joins.append(df._jdf.queryExecution().optimizedPlan().toString().count("Join Inner"))
+        return cut(df, name, *more, **options)
+
+    monkeypatch.setattr(near_duplicates, "cut", counted)
+    pairs = spark.range(1, 7).selectExpr("0L AS a", "id AS b")
+    rows = {r.rep: r for r in near_duplicates.differences(df, near_duplicates.sketches(df, 7), 7, pairs).where("kind").collect()}
+    assert sorted(rows) == [1, 2, 3, 4, 5, 6] and all(256 < r.own == len(r.ids) and r.top == np.inf for r in rows.values())
+    vec = [near_duplicates.vector(t, np.ones(2)) for t in texts]
+    for x in range(1, 7):
+        for y in range(1, x):
+            a, b = rows[x], rows[y]
+            both = a.base - a.gone - b.gone + len(set(a.ids) & set(b.ids))
+            assert abs(both / (vec[x][1].sum() + vec[y][1].sum() - both) - near_duplicates.weighted_jaccard(vec[x], vec[y])) < 0.001
+    assert joins == [1]
+
+
 def test_hashes_travel_in_few_bytes():
     rng = np.random.default_rng(6)
     for n, base in ((1, 0), (5000, 7 << 40), (3, (1 << 50) - (1 << 20))):
