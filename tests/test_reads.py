@@ -18,3 +18,11 @@ def test_states_of_layers_are_not_shuffled(spark, sf):
     plan = QUERIES["dense_w8_d2"](spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "Exchange hashpartitioning(rid" in plan
     assert not [x for x in plan.splitlines() if "Exchange hashpartitioning(rid" in x and "node" in x.split("ENSURE")[0]]
+
+
+def test_states_of_an_lstm_are_not_shuffled_or_sorted(spark, sf):
+    """lstm_w32: facts are dealt by id once, and steps group by hash tables."""
+    plan = QUERIES["lstm_w32"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    dealt = [x.split("[plan_id")[0] for x in plan.splitlines() if "Exchange hashpartitioning(event_id" in x]
+    assert dealt and all("REPARTITION_BY_NUM" in x for x in dealt)
+    assert "HashAggregate" in plan and "SortAggregate" not in plan
