@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .decontaminate import SMALL_CODES, WORD_BYTES
-from .shared import U64, Rolling, Texts, bounded_batches, text_runs, tidy, word_bounds
+from .shared import U64, Rolling, Texts, bounded_batches, text_runs, tidy, trim, word_bounds
 
 #: Families of closely related languages; a language that none lists is a family of its own.
 FAMILIES = {
@@ -71,20 +71,49 @@ def has_letter(t: Texts) -> np.ndarray:
     return found
 
 
-def train_svm(x: np.ndarray, y: np.ndarray, cost: float = 8.0, epochs: int = 30, seed: int = 7) -> np.ndarray:
-    """Weights (bias last) of a linear SVM with squared hinge loss; y is -1 or 1."""
-    n, d = x.shape
+@dataclass
+class Sample:
+    """Rows of features without their zeros: row i has value[begin[i]:begin[i + 1]] in the columns `at`, of `width`."""
+
+    at: np.ndarray
+    value: np.ndarray
+    begin: np.ndarray
+    width: int = DIM
+
+    @classmethod
+    def of(cls, x: np.ndarray) -> Sample:
+        row, at = np.nonzero(x)
+        return cls(at.astype(np.uint16), x[row, at], np.searchsorted(row, np.arange(len(x) + 1)), x.shape[1])
+
+    def row(self, i: int) -> tuple[np.ndarray, np.ndarray]:
+        lo, hi = self.begin[i], self.begin[i + 1]
+        return self.at[lo:hi], self.value[lo:hi].astype(np.float32)
+
+
+def train_svm(x: Sample, rows: np.ndarray, y: np.ndarray, cost: float = 8.0, epochs: int = 30, seed: int = 7) -> np.ndarray:
+    """Weights (bias last) of a linear SVM with squared hinge loss over these rows of a sample; y is -1 or 1. One row at a time is spread out."""
+    n, d = len(rows), x.width
     w, alpha = np.zeros(d + 1), np.zeros(n)
-    square = np.einsum("ij,ij->i", x, x) + 1 + 0.5 / cost
+    square, one = np.empty(n, np.float32), np.zeros((1, d), np.float32)
+    for i, r in enumerate(rows):
+        at, v = x.row(r)
+        one[0, at] = v
+        square[i] = np.einsum("ij,ij->i", one, one)[0]
+        one[0, at] = 0
+    square = square + 1 + 0.5 / cost
+    wide = np.zeros(d)
     rng = np.random.default_rng(seed)
     for _ in range(epochs):
         largest = 0.0
         for i in rng.permutation(n):
-            slope = y[i] * (x[i] @ w[:-1] + w[-1]) - 1 + alpha[i] * 0.5 / cost
+            at, v = x.row(rows[i])
+            wide[at] = v
+            slope = y[i] * (wide @ w[:-1] + w[-1]) - 1 + alpha[i] * 0.5 / cost
+            wide[at] = 0
             if alpha[i] > 0 or slope < 0:
                 new = max(alpha[i] - slope / square[i], 0.0)
                 step = (new - alpha[i]) * y[i]
-                w[:-1] += step * x[i]
+                w[at] += step * v
                 w[-1] += step
                 largest = max(largest, abs(step))
                 alpha[i] = new
@@ -101,12 +130,15 @@ class Pairwise:
     weights: np.ndarray = field(default_factory=lambda: np.zeros((0, DIM + 1), np.float32))
 
     @classmethod
-    def train(cls, x: np.ndarray, labels: np.ndarray) -> Pairwise:
-        classes = sorted(set(labels.tolist()))
+    def train(cls, x: np.ndarray | Sample, labels: np.ndarray, among: np.ndarray | None = None) -> Pairwise:
+        """labels: of each row of x; among: the rows to learn from, or None for all."""
+        x = x if isinstance(x, Sample) else Sample.of(x)
+        among = np.arange(len(labels)) if among is None else among
+        classes = sorted(set(labels[among].tolist()))
         rows = []
         for a, b in combinations(classes, 2):
-            of = (labels == a) | (labels == b)
-            rows.append(train_svm(np.asarray(x[of], np.float32), np.where(labels[of] == a, 1.0, -1.0)))
+            of = among[(labels[among] == a) | (labels[among] == b)]
+            rows.append(train_svm(x, of, np.where(labels[of] == a, 1.0, -1.0)))
         return cls(classes, np.array(rows, np.float32).reshape(len(rows), DIM + 1))
 
     def predict(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -132,12 +164,12 @@ class Model:
     inner: list[Pairwise]
 
     @classmethod
-    def train(cls, x: np.ndarray, langs: list[str], families: dict[str, tuple[str, ...]]) -> Model:
+    def train(cls, x: Sample, langs: list[str], families: dict[str, tuple[str, ...]]) -> Model:
         of = {lang: f for f, members in families.items() for lang in members}
         lang = np.array(langs, dtype=object)
         family = np.array([of.get(v, f"={v}") for v in langs], dtype=object)
         top = Pairwise.train(x, family)
-        return cls(top, [Pairwise.train(x[family == f], lang[family == f]) for f in top.classes])
+        return cls(top, [Pairwise.train(x, lang, np.flatnonzero(family == f)) for f in top.classes])
 
     def predict(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         family, sure = self.top.predict(x)
@@ -176,33 +208,34 @@ def fit(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE, families: dict
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for t in text_runs(b.column("text"), rows=RUN_ROWS):
-                x = features(t).astype(np.float16)
+                x = Sample.of(features(t).astype(np.float16))
                 part = b.slice(t.lo, t.hi - t.lo)
-                yield pa.RecordBatch.from_arrays([part.column("lang"), part.column("chance"), pa.array([v.tobytes() for v in x], pa.binary())], names=["lang", "chance", "x"])
+                at, value = ([c[i:j].tobytes() for i, j in zip(x.begin[:-1], x.begin[1:], strict=True)] for c in (x.at, x.value))
+                yield pa.RecordBatch.from_arrays([part.column("lang"), part.column("chance"), pa.array(at, pa.binary()), pa.array(value, pa.binary())], names=["lang", "chance", "at", "value"])
 
     some = labelled.where(wanted).groupBy("lang", chance.alias("chance")).agg(F.first("text").alias("text"))
     # a language's rows are twice as many as wanted, so one task can rank them
     some = some.withColumn("nth", F.row_number().over(Window.partitionBy("lang").orderBy("chance"))).where(F.col("nth") <= per_language)
-    x, langs = _sample(some.select("lang", "text", "chance").mapInArrow(run, "lang string, chance long, x binary").toArrow())
+    x, langs = _sample(some.select("lang", "text", "chance").mapInArrow(run, "lang string, chance long, at binary, value binary").toArrow())
     tidy()
+    trim(docs.sparkSession)
     model = Model.train(x, langs, families or FAMILIES)
     del x
     tidy()
     return model
 
 
-def _sample(got: pa.Table) -> tuple[np.ndarray, list[str]]:
-    """Features, in 16 bits as they travelled, and languages of a sample, in an order that reruns share: the driver holds them once."""
+def _sample(got: pa.Table) -> tuple[Sample, list[str]]:
+    """Features, in 16 bits and without zeros as they travelled, and languages of a sample, in an order that reruns share: the driver holds them once."""
     langs, chance = got.column("lang").to_pylist(), got.column("chance").to_pylist()
     order = sorted(range(len(langs)), key=lambda i: (langs[i], chance[i]))
-    place = np.empty(len(order), np.int64)
-    place[order] = np.arange(len(order))
-    x, at = np.empty((len(order), DIM), np.float16), 0
-    for c in got.column("x").chunks:
-        _, offsets, data = c.buffers()
-        first = int(np.frombuffer(offsets, np.int32)[c.offset])
-        x[place[at : at + len(c)]] = np.frombuffer(data, np.float16, len(c) * DIM, first).reshape(len(c), DIM)
-        at += len(c)
+    at, value = got.column("at"), got.column("value")
+    size = np.array([len(at[i].as_buffer()) // 2 for i in order], np.int64)
+    begin = np.append(0, np.cumsum(size))
+    x = Sample(np.empty(begin[-1], np.uint16), np.empty(begin[-1], np.float16), begin)
+    for i, lo, hi in zip(order, begin[:-1], begin[1:], strict=True):
+        x.at[lo:hi] = np.frombuffer(at[i].as_buffer(), np.uint16)
+        x.value[lo:hi] = np.frombuffer(value[i].as_buffer(), np.float16)
     return x, [langs[i] for i in order]
 
 

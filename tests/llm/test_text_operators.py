@@ -9,7 +9,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from relinfer.llm import decontaminate, language, mixing, repeats, substring_index, substring_trees, tokens
+from relinfer.llm import decontaminate, language, mixing, repeats, shared, substring_index, substring_trees, tokens
 from relinfer.llm.shared import table_path
 
 DOC = "doc_id long, text string, lang string, source string, n_chars long, path string"
@@ -282,6 +282,66 @@ def test_training_holds_its_sample_once(spark):
     assert (again.top.weights == model.top.weights).all()
 
 
+def test_training_sample_travels_without_zeros(spark):
+    """What the driver holds grows with the features that texts have; one row at a time is spread out to all columns."""
+    import tracemalloc
+
+    rng = random.Random(6)
+    rows = [(k * 10 + j, " ".join(rng.choice(w) for _ in range(60)), lang) for k in range(300) for j, (lang, w) in enumerate({"en": ["the", "of", "and"], "de": ["der", "und", "ist"], "fi": ["ja", "on", "ei"]}.items())]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    language.fit(df.limit(20))
+    tracemalloc.start()
+    model = language.fit(df)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 3 * 225 * language.DIM
+    assert model.top.classes == ["=fi", "germanic"] and model.inner[1].classes == ["de", "en"]
+
+
+def test_sparse_training_equals_dense():
+    rng = np.random.default_rng(4)
+    x = (rng.random((80, 500)) * (rng.random((80, 500)) < 0.1)).astype(np.float16)
+    x[7] = 0
+    y = np.where(rng.random(80) < 0.5, 1.0, -1.0)
+    rows = np.flatnonzero(rng.random(80) < 0.7)
+
+    def dense(x, y, cost=8.0):
+        w, alpha = np.zeros(x.shape[1] + 1), np.zeros(len(x))
+        square, order = (x * x).sum(axis=1) + 1 + 0.5 / cost, np.random.default_rng(7)
+        for _ in range(30):
+            largest = 0.0
+            for i in order.permutation(len(x)):
+                slope = y[i] * (x[i] @ w[:-1] + w[-1]) - 1 + alpha[i] * 0.5 / cost
+                if alpha[i] > 0 or slope < 0:
+                    new = max(alpha[i] - slope / square[i], 0.0)
+                    w += (new - alpha[i]) * y[i] * np.append(x[i], 1)
+                    largest, alpha[i] = max(largest, abs(new - alpha[i])), new
+            if largest < 1e-4:
+                break
+        return w
+
+    sample = language.Sample.of(x)
+    assert all((np.bincount(at, v, 500) == x[i]).all() for i in range(80) for at, v in [sample.row(i)])
+    np.testing.assert_allclose(language.train_svm(sample, rows, y[rows]), dense(x[rows].astype(float), y[rows]), atol=1e-5)
+
+
+def test_driver_gives_freed_native_memory_back(spark):
+    """Memory that the JVM has freed between pieces still in use stays with its C library until trim()."""
+    import psutil
+
+    java = next(p for p in psutil.Process().children(recursive=True) if "SparkSubmit" in " ".join(p.cmdline()))
+    held = [spark.sparkContext._jvm.java.util.zip.Deflater() for _ in range(400)]
+    for k, d in enumerate(held):
+        if k % 20:
+            d.end()
+    before = java.memory_info().rss
+    shared.trim(spark)
+    after = java.memory_info().rss
+    for d in held[::20]:
+        d.end()
+    assert before - after > 20e6
+
+
 def test_mixing(spark):
     rng = random.Random(8)
     rows = [(k, words(rng, rng.randrange(0, 40)), None, s, 1, "x") for k, s in enumerate(rng.choice(["a", "b", "B", None, "c"]) for _ in range(300))]
